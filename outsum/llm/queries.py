@@ -5,6 +5,7 @@ from __future__ import annotations
 import importlib
 
 _QUERIES = {
+    "op4_substring_dedup": ("substrings", None),
     "op9_mix": ("mixing", "OP9_SQL"),
     "op10_url_filter": ("urlfilter", None),
 }
