@@ -25,6 +25,19 @@ def scratch_dir(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+def bounded_batches(df: DataFrame, limit: int = 4 << 20) -> DataFrame:
+    """``df``, after limiting Arrow batches of its session to ``limit`` bytes (a runtime setting; a smaller one stays)."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    conf = df.sparkSession.conf
+    try:
+        now = int(str(conf.get(key)).rstrip("b"))
+    except ValueError:
+        now = -1
+    if now <= 0 or now > limit:
+        conf.set(key, str(limit))
+    return df
+
+
 def written(df: DataFrame, label: str) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: cuts lineage and survives lost executors."""
     spark = df.sparkSession

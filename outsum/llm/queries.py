@@ -6,6 +6,7 @@ import importlib
 
 _QUERIES = {
     "op4_substring_dedup": ("substrings", None),
+    "op6_quality_rules": ("quality", None),
     "op8_shingle_join": ("shinglejoin", None),
     "op9_mix": ("mixing", "OP9_SQL"),
     "op10_url_filter": ("urlfilter", None),

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import wordhash as wh
-from .common import row_key, table, written
+from .common import bounded_batches, row_key, table, written
 from .components import components
 
 #: Fixed values of the contract query: words of a shingle, and similarity in hundredths.
@@ -223,12 +223,13 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
             if not b.num_rows:
                 continue
             held.append(b)
-            t = pa.Table.from_batches(held)
-            tok, blk = t.column("tok").to_numpy(), t.column("blk").to_numpy()
-            cut = int(np.argmax((tok == tok[-1]) & (blk == blk[-1])))
-            if cut:
-                yield from judge(t.slice(0, cut).combine_chunks())
-                held = t.slice(cut).to_batches()
+            tok, blk = b.column("tok").to_numpy(), b.column("blk").to_numpy()
+            cut = int(np.argmax((tok == tok[-1]) & (blk == blk[-1])))  # the last tile may go on
+            last = held[-2] if len(held) > 1 else None
+            ended = last is not None and (last.column("tok")[-1].as_py(), last.column("blk")[-1].as_py()) != (tok[-1], blk[-1])
+            if cut or ended:
+                yield from judge(pa.Table.from_batches([*held[:-1], b.slice(0, cut)]).combine_chunks())
+                held = [b.slice(cut)]
         if held:
             yield from judge(pa.Table.from_batches(held).combine_chunks())
 
@@ -237,7 +238,7 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
 
 def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
     """(doc_id, rk, n, node) of every row, and (node, nid, label) of every different set."""
-    frequent = frequent_shingles(docs, k)
+    frequent = frequent_shingles(bounded_batches(docs), k)
     rows = written(_digests(docs, k, percent, frequent), "shingle-sets")
     rep = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "rk", "n", "prefix")).alias("rep")
     nodes = written(rows.filter("node is not null").groupBy("node").agg(rep).select("node", "rep.doc_id", "rep.rk", "rep.n", "rep.prefix", F.monotonically_increasing_id().alias("nid")), "shingle-nodes")

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import wordhash as wh
-from .common import row_key, table, written
+from .common import bounded_batches, row_key, table, written
 
 #: Fixed value: words of a window.
 WINDOW = 50
@@ -206,7 +206,7 @@ def repeated_stretches(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_spans: int = HOT_SPANS) -> DataFrame:
     """``docs`` (doc_id, text and any others) with sd_n_words, sd_n_removed and sd_text, the kept words joined by one space."""
-    d = docs.withColumn("rk", row_key())
+    d = bounded_batches(docs).withColumn("rk", row_key())
     gone = repeated_stretches(d, window, m, hot_spans)
     d = d.join(gone, ["doc_id", "rk"], "left")
     schema = T.StructType(docs.schema.fields + [T.StructField("sd_n_words", T.LongType()), T.StructField("sd_n_removed", T.LongType()), T.StructField("sd_text", T.StringType())])
