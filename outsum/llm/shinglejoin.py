@@ -86,7 +86,7 @@ def prefix_size(n: int, percent: int) -> int:
 
 
 def _digests(docs: DataFrame, k: int, percent: int, frequent: np.ndarray) -> DataFrame:
-    """(doc_id, rk, n, node, prefix): set size, 128-bit name of the set, and its prefix as 32-bit hashes."""
+    """(doc_id, rk, n, node, prefix): set size, 128-bit name of the set, and its prefix."""
     rank = np.arange(len(frequent), dtype=np.uint64)
     order = np.argsort(frequent)
     shared = docs.sparkSession.sparkContext.broadcast((frequent[order], rank[order]))
@@ -102,17 +102,18 @@ def _digests(docs: DataFrame, k: int, percent: int, frequent: np.ndarray) -> Dat
                 weight = np.where(often, ranks[place] + np.uint64(1), np.uint64(0)) if len(known) else np.zeros(len(h), np.uint64)
                 mixed = wh.mix(h ^ np.uint64(0x5851F42D4C957F2D))
                 sums = np.concatenate([[np.uint64(0)], np.cumsum(mixed)]), np.concatenate([[np.uint64(0)], np.cumsum(wh.mix(mixed ^ h))])
-                for lo, hi in zip(at[:-1].tolist(), at[1:].tolist()):
+                digest = np.stack([x[at[1:]] - x[at[:-1]] for x in sums], axis=1)
+                for i, (lo, hi) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
                     n = hi - lo
                     size.append(n)
-                    names.append(((sums[0][hi] - sums[0][lo]).tobytes() + (sums[1][hi] - sums[1][lo]).tobytes() + n.to_bytes(4, "little")) if n else None)
+                    names.append(digest[i].tobytes() + n.to_bytes(4, "little") if n else None)
                     if n:
                         own, p = h[lo:hi], prefix_size(n, percent)
                         rare = np.flatnonzero(weight[lo:hi] == 0)[:p]
                         if len(rare) < p:
                             rest = np.flatnonzero(weight[lo:hi])
                             rare = np.concatenate([rare, rest[np.argsort(weight[lo:hi][rest], kind="stable")][: p - len(rare)]])
-                        prefixes.append((own[rare] >> np.uint64(32)).astype(np.uint32).tobytes())
+                        prefixes.append(own[rare].tobytes())
                     else:
                         prefixes.append(None)
             yield pa.record_batch([ids, rk, pa.array(size, pa.int64()), pa.array(names, pa.binary()), pa.array(prefixes, pa.binary())], names=["doc_id", "rk", "n", "node", "prefix"])
@@ -125,11 +126,11 @@ def _prefix_rows(nodes: DataFrame) -> DataFrame:
         for b in batches:
             p = b.column("prefix")
             data, off = wh.buffers(p)
-            count = np.diff(off) // 4
+            count = np.diff(off) // 8
             take = pa.array(np.repeat(np.arange(len(count)), count))
-            yield pa.record_batch([np.frombuffer(data.tobytes(), np.int32), b.column("nid").take(take), b.column("n").take(take)], names=["tok", "nid", "n"])
+            yield pa.record_batch([np.frombuffer(data.tobytes(), np.int64), b.column("nid").take(take), b.column("n").take(take)], names=["tok", "nid", "n"])
 
-    return nodes.select("nid", "n", "prefix").mapInArrow(emit, "tok int, nid long, n long").distinct()
+    return nodes.select("nid", "n", "prefix").mapInArrow(emit, "tok long, nid long, n long")
 
 
 def bitmap(sets: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -144,7 +145,11 @@ def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
     """(nid, n, members, bits) of nodes, from the text of a row that stands for each."""
 
     def emit(batches):
+        seen: set[int] = set()  # repeated rows of a node meet in one partition
         for b in batches:
+            own = b.column("nid").to_pylist()
+            fresh = [x not in seen and not seen.add(x) for x in own]
+            b = b.filter(pa.array(fresh, pa.bool_()))
             nid, n = b.column("nid"), b.column("n")
             for i, h, at in _sets(b, k):
                 m = len(at) - 1
@@ -152,7 +157,7 @@ def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
                 yield pa.record_batch([nid.slice(i, m), n.slice(i, m), pa.array([h[x:y].tobytes() for x, y in zip(at[:-1], at[1:])], pa.binary()), pa.array([r.tobytes() for r in marks], pa.binary())], names=["nid", "n", "members", "bits"])
 
     rows = docs.select("doc_id", "rk", "text").join(nodes.select("nid", "n", "doc_id", "rk"), F.expr("true") & docs["doc_id"].eqNullSafe(nodes["doc_id"]) & (docs["rk"] == nodes["rk"]))
-    return rows.select("nid", "n", "text").dropDuplicates(["nid"]).mapInArrow(emit, "nid long, n long, members binary, bits binary")
+    return rows.select("nid", "n", "text").mapInArrow(emit, "nid long, n long, members binary, bits binary")
 
 
 def possible(n_a, n_b, differing, percent: int):
@@ -242,10 +247,14 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     rows = written(_digests(docs, k, percent, frequent), "shingle-sets")
     rep = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "rk", "n", "prefix")).alias("rep")
     nodes = written(rows.filter("node is not null").groupBy("node").agg(rep).select("node", "rep.doc_id", "rep.rk", "rep.n", "rep.prefix", F.monotonically_increasing_id().alias("nid")), "shingle-nodes")
-    toks = _prefix_rows(nodes)
-    met = toks.groupBy("tok").agg(F.min("nid").alias("lo"), F.max("nid").alias("hi")).filter("lo < hi").select("tok")
-    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(-math.log(percent / 100))).cast("int")
-    tiles = written(toks.join(met, "tok").withColumn("band", band), "shingle-tiles")
+    band = F.least(F.floor(F.log(F.col("n").cast("double")) / F.lit(-math.log(percent / 100))), F.lit(63)).cast("int")
+    toks = _prefix_rows(nodes).withColumn("band", band)
+    bit = F.expr("shiftleft(1L, band)")
+    met = toks.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.bit_or(bit).alias("bands"))
+    twice, nearby = F.col("size") > F.bit_count("bands"), F.expr("bands & shiftleft(bands, 1)") != 0
+    met = met.filter(twice | nearby)  # two nodes in one band, or in neighbouring bands
+    beside = F.expr("bands & (shiftleft(1L, least(band + 1, 63)) | shiftright(shiftleft(1L, band), 1))") != 0
+    tiles = written(toks.join(met, "tok").filter(twice | beside).select("tok", "nid", "n", "band"), "shingle-tiles")
     sets = written(_with_sets(nodes.join(tiles.select("nid").distinct(), "nid"), docs, k), "shingle-members")
     hubs = tiles.groupBy("tok", "band").agg(F.min("nid").alias("hub"))
     first = tiles.join(hubs, ["tok", "band"]).filter("hub < nid").groupBy(F.col("nid").alias("b")).agg(F.min("hub").alias("a"))
