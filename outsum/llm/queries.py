@@ -5,6 +5,7 @@ from __future__ import annotations
 import importlib
 
 _QUERIES = {
+    "op1_langid": ("langid", None),
     "op2_pii": ("pii", None),
     "op4_substring_dedup": ("substrings", None),
     "op6_quality_rules": ("quality", None),
