@@ -7,6 +7,7 @@ import importlib
 _QUERIES = {
     "op1_langid": ("langid", None),
     "op2_pii": ("pii", None),
+    "op3_html": ("wrappers", None),
     "op4_substring_dedup": ("substrings", None),
     "op6_quality_rules": ("quality", None),
     "op8_shingle_join": ("shinglejoin", None),
