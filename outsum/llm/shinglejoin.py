@@ -5,12 +5,14 @@ first.  In a fixed order of shingles (rare before frequent, then by hash) two se
 or more share one of the first ``n - ceil(t n) + 1`` members, so nodes meet in tiles named by such a
 member; only tiles of two nodes or more are kept, and only sizes within the ratio t are compared.
 
-Links are needed up to connectivity, so the join runs in two rounds.  In the first, each node meets
-the least node of its tiles in its size band; links found there fold nodes into components.  In the
-second, all pairs of a tile that are still in different components are compared: hashed parity
-bitmaps are counted first (the bits in which two bitmaps differ are at most the members in which the
-sets differ), and pairs that the count leaves possible are intersected exactly.  No pair is dropped
-for any other reason.  A tile over ``BLOCK`` nodes is dealt out as pairs of blocks.
+Links are needed up to connectivity, so the join runs in three rounds, each on pairs that are still
+in different components.  First every node goes once, with its whole set, to the largest tile it
+is in; there (in blocks of ``BLOCK_MEMBERS``) bitmaps and exact intersections grow components.  Then
+each component of a tile meets the least and the greatest node of the tile.  Last, all pairs of a
+tile in different components are compared: hashed parity bitmaps are counted first (the bits in which
+two bitmaps differ are at most the members in which the sets differ), and pairs that the count
+leaves possible are intersected exactly.  No pair is dropped for any other reason.  A tile over
+``BLOCK`` nodes is dealt out as pairs of blocks.
 
 Edge cases: null or empty texts have empty sets and link with nothing; texts shorter than a shingle
 have their whole word sequence as one shingle; repeated rows and exact copies fall into one node; a
@@ -34,9 +36,11 @@ from .components import components
 #: Fixed values of the contract query: words of a shingle, and similarity in hundredths.
 SHINGLE = 4
 PERCENT = 85
-#: Words of a parity bitmap (64 bits each).
+#: Least words of a parity bitmap (64 bits each); large sets have a bit a member.
 BITMAP = 16
 BLOCK = 4000
+#: Members of a block of whole sets.
+BLOCK_MEMBERS = 2_000_000
 #: At most so many frequent shingles are ordered last; a shingle counts from this share of a batch's texts.
 FREQUENT = 1 << 16
 FREQUENT_SHARE = 0.002
@@ -133,12 +137,30 @@ def _prefix_rows(nodes: DataFrame) -> DataFrame:
     return nodes.select("nid", "n", "prefix").mapInArrow(emit, "tok long, nid long, n long")
 
 
-def bitmap(sets: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """Parity bitmaps, one row of BITMAP 64-bit words a set."""
-    bits = BITMAP * 64
+def width_of(n: int) -> int:
+    """Words of the bitmap of a set of n: a power of two, so that a wider one folds onto a narrower."""
+    return max(BITMAP, 1 << max(0, (n - 1) // 64).bit_length())
+
+
+def bitmap(sets: np.ndarray, at: np.ndarray, width: int) -> np.ndarray:
+    """Parity bitmaps, one row of ``width`` 64-bit words a set."""
+    bits = width * 64
     rows = np.repeat(np.arange(len(at) - 1), np.diff(at))
     odd = np.bincount(rows * bits + (sets % np.uint64(bits)).astype(np.int64), minlength=(len(at) - 1) * bits) & 1
-    return np.packbits(odd.astype(np.uint8).reshape(-1, bits), axis=1).view(np.uint64)
+    return np.packbits(odd.astype(np.uint8).reshape(-1, bits), axis=1, bitorder="little").view(np.uint64)
+
+
+def fold(bits: np.ndarray, width: int) -> np.ndarray:
+    while bits.shape[-1] > width:
+        half = bits.shape[-1] // 2
+        bits = bits[..., :half] ^ bits[..., half:]
+    return bits
+
+
+def differing(one: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Bits in which a bitmap differs from each of others, at the narrower width."""
+    w = min(one.shape[-1], many.shape[-1])
+    return np.bitwise_count(fold(many, w) ^ fold(one, w)).sum(-1).astype(np.int64)
 
 
 def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
@@ -153,11 +175,11 @@ def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
             nid, n = b.column("nid"), b.column("n")
             for i, h, at in _sets(b, k):
                 m = len(at) - 1
-                marks = bitmap(h, at)
-                yield pa.record_batch([nid.slice(i, m), n.slice(i, m), pa.array([h[x:y].tobytes() for x, y in zip(at[:-1], at[1:])], pa.binary()), pa.array([r.tobytes() for r in marks], pa.binary())], names=["nid", "n", "members", "bits"])
+                marks = [bitmap(h[x:y], np.array([0, y - x]), width_of(y - x)) for x, y in zip(at[:-1].tolist(), at[1:].tolist())]
+                yield pa.record_batch([nid.slice(i, m), n.slice(i, m), b.column("home").slice(i, m), b.column("sub").slice(i, m), pa.array([h[x:y].tobytes() for x, y in zip(at[:-1], at[1:])], pa.binary()), pa.array([r.tobytes() for r in marks], pa.binary())], names=["nid", "n", "home", "sub", "members", "bits"])
 
-    rows = docs.select("doc_id", "rk", "text").join(nodes.select("nid", "n", "doc_id", "rk"), F.expr("true") & docs["doc_id"].eqNullSafe(nodes["doc_id"]) & (docs["rk"] == nodes["rk"]))
-    return rows.select("nid", "n", "text").mapInArrow(emit, "nid long, n long, members binary, bits binary")
+    rows = docs.select("doc_id", "rk", "text").join(nodes.select("nid", "n", "home", "sub", "doc_id", "rk"), F.expr("true") & docs["doc_id"].eqNullSafe(nodes["doc_id"]) & (docs["rk"] == nodes["rk"]))
+    return rows.select("nid", "n", "home", "sub", "text").mapInArrow(emit, "nid long, n long, home long, sub int, members binary, bits binary")
 
 
 def possible(n_a, n_b, differing, percent: int):
@@ -166,35 +188,86 @@ def possible(n_a, n_b, differing, percent: int):
     return 100 * both >= percent * (n_a + n_b - both)
 
 
-def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) whose sets are similar enough: bitmaps first, then exact intersections."""
+def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def _sifted(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that sizes and bitmaps leave possible."""
     small = sets.select("nid", "n", "bits")
     p = pairs.join(small.select(F.col("nid").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa")), "a").join(small.select(F.col("nid").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb")), "b")
 
-    def sift(batches):
+    def emit(batches):
         for b in batches:
-            x = wh.buffers(b.column("xa"))[0].view(np.uint64).reshape(-1, BITMAP)
-            y = wh.buffers(b.column("xb"))[0].view(np.uint64).reshape(-1, BITMAP)
-            apart = np.bitwise_count(x ^ y).sum(1).astype(np.int64)
-            ok = possible(b.column("na").to_numpy(), b.column("nb").to_numpy(), apart, percent)
-            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(ok))
+            na, nb = b.column("na").to_numpy(), b.column("nb").to_numpy()
+            apart = np.array([differing(np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)[None])[0] for x, y in zip(b.column("xa"), b.column("xb"))], np.int64)
+            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(possible(na, nb, apart, percent)))
 
-    p = p.mapInArrow(sift, "a long, b long")
+    return p.mapInArrow(emit, "a long, b long")
+
+
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) whose sets are similar enough, by exact intersection."""
     full = sets.select("nid", "members")
-    p = p.join(full.select(F.col("nid").alias("a"), F.col("members").alias("ma")), "a").join(full.select(F.col("nid").alias("b"), F.col("members").alias("mb")), "b")
+    p = pairs.join(full.select(F.col("nid").alias("a"), F.col("members").alias("ma")), "a").join(full.select(F.col("nid").alias("b"), F.col("members").alias("mb")), "b")
 
     def verify(batches):
         for b in batches:
-            keep = []
-            for x, y in zip(b.column("ma"), b.column("mb")):
-                x, y = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(100 * both >= percent * (len(x) + len(y) - both))
+            keep = [similar(np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64), percent) for x, y in zip(b.column("ma"), b.column("mb"))]
             yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return p.mapInArrow(verify, "a long, b long")
 
 
+def grow(nid: np.ndarray, members: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links that span the components of a block, sets sorted by size."""
+    n = np.array([len(x) for x in members])
+    at = np.concatenate([[0], np.cumsum(n)])
+    width = 1 << max(2, int(np.ceil(np.log2(max(1, 8 * int(np.median(n)) / 64)))))
+    bits = bitmap(np.concatenate(members), at, min(width, 1024))
+    label = np.arange(len(n))
+    out = []
+    last = np.searchsorted(n, n * 100 // percent, "right")
+    for i in range(len(n) - 1):
+        j = np.arange(i + 1, last[i])
+        j = j[label[j] != label[i]]
+        if len(j):
+            j = j[possible(n[j], n[i], differing(bits[i], bits[j]), percent)]
+        while len(j):
+            if similar(members[i], members[j[0]], percent):
+                out.append((int(nid[i]), int(nid[j[0]])))
+                label[label == label[j[0]]] = label[i]
+                j = j[label[j] != label[i]]
+            else:
+                j = j[1:]
+    return out
+
+
+def _home_links(sets: DataFrame, percent: int) -> DataFrame:
+    """Spanning links inside the blocks of the tile each node calls home."""
+
+    def emit(batches):
+        key, nid, members = None, [], []
+
+        def done():
+            links = grow(np.array(nid), members, percent) if len(nid) > 1 else []
+            return pa.record_batch([pa.array([min(x) for x in links], pa.int64()), pa.array([max(x) for x in links], pa.int64())], names=["a", "b"])
+
+        for b in batches:
+            for home, sub, i, m in zip(b.column("home").to_pylist(), b.column("sub").to_pylist(), b.column("nid").to_pylist(), b.column("members")):
+                if (home, sub) != key:
+                    if nid:
+                        yield done()
+                    key, nid, members = (home, sub), [], []
+                nid.append(i)
+                members.append(np.frombuffer(m.as_py(), np.uint64))
+        if nid:
+            yield done()
+
+    return sets.select("home", "sub", "n", "nid", "members").repartition("home", "sub").sortWithinPartitions("home", "sub", "n").mapInArrow(emit, "a long, b long")
+
+
 def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
     """Pairs of a tile in different components that sizes and bitmaps leave possible.  rows: tile, blk, side, nid, n, label, bits."""
 
@@ -202,7 +275,20 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
         tile = np.stack([t.column(c).to_numpy() for c in ("tok", "blk")])
         edge = np.flatnonzero(np.append(True, (tile[:, 1:] != tile[:, :-1]).any(0)))
         n, nid, label, side = (t.column(c).to_numpy() for c in ("n", "nid", "label", "side"))
-        bits = wh.buffers(t.column("bits"))[0].view(np.uint64).reshape(-1, BITMAP)
+        data, off = wh.buffers(t.column("bits"))
+        data, off = data.view(np.uint64), off // 8
+        width = np.diff(off)
+
+        def apart(i: int, lo: int, hi: int) -> np.ndarray:
+            """Differing bits of row i and rows lo..hi-1, whose widths rise."""
+            out, one = np.empty(hi - lo, np.int64), data[off[i] : off[i + 1]]
+            x = lo
+            while x < hi:
+                y = x + int(np.searchsorted(width[x:hi], width[x], "right"))
+                out[x - lo : y - lo] = differing(one, data[off[x] : off[y]].reshape(y - x, -1))
+                x = y
+            return out
+
         for lo, hi in zip(edge, np.append(edge[1:], t.num_rows)):
             crossing = side[lo] != side[hi - 1]  # two different blocks: only pairs across
             for i in range(lo, hi):  # sorted by n inside a tile and side
@@ -214,11 +300,9 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
                 last = first + int(np.searchsorted(n[first:hi], n[i] * 100 // percent, "right"))
                 if first >= last:
                     continue
-                j = np.arange(first, last)[label[first:last] != label[i]]
-                if len(j):
-                    apart = np.bitwise_count(bits[j] ^ bits[i]).sum(1).astype(np.int64)
-                    j = j[possible(n[j], n[i], apart, percent)]
-                if len(j):
+                crossed = label[first:last] != label[i]
+                if crossed.any():
+                    j = np.arange(first, last)[crossed & possible(n[first:last], n[i], apart(i, first, last), percent)]
                     other = nid[j]
                     yield pa.record_batch([np.minimum(other, nid[i]), np.maximum(other, nid[i])], names=["a", "b"])
 
@@ -250,17 +334,30 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     band = F.least(F.floor(F.log(F.col("n").cast("double")) / F.lit(-math.log(percent / 100))), F.lit(63)).cast("int")
     toks = _prefix_rows(nodes).withColumn("band", band)
     bit = F.expr("shiftleft(1L, band)")
-    met = toks.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.bit_or(bit).alias("bands"))
+    met = toks.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.bit_or(bit).alias("bands"), F.sum("n").alias("members"))
     twice, nearby = F.col("size") > F.bit_count("bands"), F.expr("bands & shiftleft(bands, 1)") != 0
     met = met.filter(twice | nearby)  # two nodes in one band, or in neighbouring bands
     beside = F.expr("bands & (shiftleft(1L, least(band + 1, 63)) | shiftright(shiftleft(1L, band), 1))") != 0
-    tiles = written(toks.join(met, "tok").filter(twice | beside).select("tok", "nid", "n", "band"), "shingle-tiles")
-    sets = written(_with_sets(nodes.join(tiles.select("nid").distinct(), "nid"), docs, k), "shingle-members")
-    hubs = tiles.groupBy("tok", "band").agg(F.min("nid").alias("hub"))
-    first = tiles.join(hubs, ["tok", "band"]).filter("hub < nid").groupBy(F.col("nid").alias("b")).agg(F.min("hub").alias("a"))
-    links = written(_linked(first.select("a", "b"), sets, percent), "shingle-links")
+    tiles = written(toks.join(met, "tok").filter(twice | beside).select("tok", "nid", "n", "band", "size", "members"), "shingle-tiles")
+    home = tiles.groupBy("nid").agg(F.max(F.struct("size", "tok", "members")).alias("h"))
+    blocks = F.ceil(F.col("h.members") / BLOCK_MEMBERS)
+    home = home.select("nid", F.col("h.tok").alias("home"), F.pmod(F.xxhash64("nid"), blocks).cast("int").alias("sub"))
+    sets = written(_with_sets(nodes.join(home, "nid"), docs, k), "shingle-members")
+    links = written(_home_links(sets, percent), "shingle-links")
+    label = components(links)
+
+    def labelled(t: DataFrame) -> DataFrame:
+        return t.join(label.withColumnRenamed("id", "nid"), "nid", "left").withColumn("label", F.coalesce("label", "nid"))
+
+    t = labelled(tiles.select("tok", "nid", "n", "band"))
+    heads = t.groupBy("tok", "band", "label").agg(F.min("nid").alias("nid"))
+    hubs = heads.groupBy("tok", "band").agg(F.min(F.struct("nid", "label")).alias("lo"), F.max(F.struct("nid", "label")).alias("hi")).filter("lo.nid < hi.nid")
+    meet = heads.join(hubs, ["tok", "band"]).select("nid", "label", F.explode(F.array("lo", "hi")).alias("hub")).filter("label <> hub.label")
+    meet = meet.select(F.least("nid", "hub.nid").alias("a"), F.greatest("nid", "hub.nid").alias("b"), F.least("label", "hub.label").alias("la"), F.greatest("label", "hub.label").alias("lb"))
+    meet = meet.groupBy("la", "lb").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
+    links = links.unionByName(written(_linked(_sifted(meet, sets, percent), sets, percent), "shingle-links"))
     label = components(links)
-    t = tiles.join(label.withColumnRenamed("id", "nid"), "nid", "left").withColumn("label", F.coalesce("label", "nid"))
+    t = labelled(tiles.select("tok", "nid", "n"))
     mixed = t.groupBy("tok").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo < hi").select("tok", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
     t = t.join(mixed, "tok").join(sets.select("nid", "bits"), "nid")
     own = F.when(F.col("blocks") > 1, F.pmod(F.xxhash64("nid"), F.col("blocks"))).otherwise(F.lit(0)).cast("int")
