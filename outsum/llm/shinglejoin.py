@@ -2,8 +2,9 @@
 
 Every text becomes the sorted set of its 64-bit shingle hashes.  Equal sets fold into one node
 first.  In a fixed order of shingles (rare before frequent, then by hash) two sets of similarity t
-or more share one of the first ``n - ceil(t n) + 1`` members, so nodes meet in tiles named by such a
-member; only tiles of two nodes or more are kept, and only sizes within the ratio t are compared.
+or more share c of the first ``n - ceil(t n) + c`` members, so nodes meet in tiles named by such a
+member; only tiles of two nodes or more are kept, nodes that share too few members with any other
+leave, and only sizes within the ratio t are compared.
 
 Links are needed up to connectivity, so the join runs in three rounds, each on pairs that are still
 in different components.  First every node goes once, with its whole set, to the largest tile it
@@ -39,6 +40,10 @@ PERCENT = 85
 #: Least words of a parity bitmap (64 bits each); large sets have a bit a member.
 BITMAP = 16
 BLOCK = 4000
+#: Hundredths of a set by which prefixes are longer, so that linked sets share as many prefix members and more.
+PREFIX_EXTRA = 3
+#: Bits of the filter that spares sets nobody asks for.
+FILTER_BITS = 1 << 26
 #: Members of a block of whole sets.
 BLOCK_MEMBERS = 2_000_000
 #: At most so many frequent shingles are ordered last; a shingle counts from this share of a batch's texts.
@@ -85,8 +90,18 @@ def frequent_shingles(docs: DataFrame, k: int) -> np.ndarray:
     return top["h"].to_numpy(np.int64).view(np.uint64)[::-1].copy()
 
 
+def _least_common(n: int, percent: int) -> int:
+    return (percent * n + 99) // 100
+
+
+def common_needed(n):
+    """Members that a set of n shares, at least, with the prefix of any set of its size or more that it links with."""
+    return 1 + n * PREFIX_EXTRA // 100
+
+
 def prefix_size(n: int, percent: int) -> int:
-    return n - (percent * n + 99) // 100 + 1
+    """The first c common members of two linked sets stand among the first n - ceil(t n) + c of each."""
+    return min(n, n - _least_common(n, percent) + common_needed(n))
 
 
 def _digests(docs: DataFrame, k: int, percent: int, frequent: np.ndarray) -> DataFrame:
@@ -120,9 +135,9 @@ def _digests(docs: DataFrame, k: int, percent: int, frequent: np.ndarray) -> Dat
                         prefixes.append(own[rare].tobytes())
                     else:
                         prefixes.append(None)
-            yield pa.record_batch([ids, rk, pa.array(size, pa.int64()), pa.array(names, pa.binary()), pa.array(prefixes, pa.binary())], names=["doc_id", "rk", "n", "node", "prefix"])
+            yield pa.record_batch([ids, rk, pa.array(size, pa.int32()), pa.array(names, pa.binary()), pa.array(prefixes, pa.binary())], names=["doc_id", "rk", "n", "node", "prefix"])
 
-    return docs.select("doc_id", "rk", "text").mapInArrow(emit, "doc_id long, rk long, n long, node binary, prefix binary")
+    return docs.select("doc_id", "rk", "text").mapInArrow(emit, "doc_id long, rk long, n int, node binary, prefix binary")
 
 
 def _prefix_rows(nodes: DataFrame) -> DataFrame:
@@ -134,7 +149,7 @@ def _prefix_rows(nodes: DataFrame) -> DataFrame:
             take = pa.array(np.repeat(np.arange(len(count)), count))
             yield pa.record_batch([np.frombuffer(data.tobytes(), np.int64), b.column("nid").take(take), b.column("n").take(take)], names=["tok", "nid", "n"])
 
-    return nodes.select("nid", "n", "prefix").mapInArrow(emit, "tok long, nid long, n long")
+    return nodes.select("nid", "n", "prefix").mapInArrow(emit, "tok long, nid long, n int")
 
 
 def width_of(n: int) -> int:
@@ -163,23 +178,44 @@ def differing(one: np.ndarray, many: np.ndarray) -> np.ndarray:
     return np.bitwise_count(fold(many, w) ^ fold(one, w)).sum(-1).astype(np.int64)
 
 
+def _filter_bits(nodes: DataFrame) -> np.ndarray:
+    """A filter of fixed size over the row keys of nodes: it never misses one, and lets a few others through."""
+    words, bits = FILTER_BITS // 64, FILTER_BITS - 1
+    places = F.explode(F.array(F.col("rk").bitwiseAND(bits), F.shiftrightunsigned("rk", 32).bitwiseAND(bits))).alias("at")
+    rows = nodes.select(places).groupBy((F.shiftright("at", 6)).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(at & 63 as int))")).alias("b")).toPandas()
+    out = np.zeros(words, np.uint64)
+    out[rows["w"].to_numpy(np.int64)] = rows["b"].to_numpy(np.int64).view(np.uint64)
+    return out
+
+
 def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
-    """(nid, n, members, bits) of nodes, from the text of a row that stands for each."""
+    """(nid, n, home, sub, members, bits) of nodes, from the text of a row that stands for each."""
+    shared = docs.sparkSession.sparkContext.broadcast(_filter_bits(nodes))
 
     def emit(batches):
-        seen: set[int] = set()  # repeated rows of a node meet in one partition
+        wanted, mask = shared.value, np.uint64(FILTER_BITS - 1)
         for b in batches:
-            own = b.column("nid").to_pylist()
-            fresh = [x not in seen and not seen.add(x) for x in own]
-            b = b.filter(pa.array(fresh, pa.bool_()))
-            nid, n = b.column("nid"), b.column("n")
+            rk = b.column("rk").to_numpy().view(np.uint64)
+            ok = np.ones(len(rk), bool)
+            for at in (rk & mask, (rk >> np.uint64(32)) & mask):
+                ok &= (wanted[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
+            b = b.filter(pa.array(ok))
+            ids, rk = b.column("doc_id"), b.column("rk")
             for i, h, at in _sets(b, k):
                 m = len(at) - 1
                 marks = [bitmap(h[x:y], np.array([0, y - x]), width_of(y - x)) for x, y in zip(at[:-1].tolist(), at[1:].tolist())]
-                yield pa.record_batch([nid.slice(i, m), n.slice(i, m), b.column("home").slice(i, m), b.column("sub").slice(i, m), pa.array([h[x:y].tobytes() for x, y in zip(at[:-1], at[1:])], pa.binary()), pa.array([r.tobytes() for r in marks], pa.binary())], names=["nid", "n", "home", "sub", "members", "bits"])
+                yield pa.record_batch([ids.slice(i, m), rk.slice(i, m), pa.array([h[x:y].tobytes() for x, y in zip(at[:-1], at[1:])], pa.binary()), pa.array([r.tobytes() for r in marks], pa.binary())], names=["doc_id", "rk", "members", "bits"])
 
-    rows = docs.select("doc_id", "rk", "text").join(nodes.select("nid", "n", "home", "sub", "doc_id", "rk"), F.expr("true") & docs["doc_id"].eqNullSafe(nodes["doc_id"]) & (docs["rk"] == nodes["rk"]))
-    return rows.select("nid", "n", "home", "sub", "text").mapInArrow(emit, "nid long, n long, home long, sub int, members binary, bits binary")
+    rows = docs.select("doc_id", "rk", "text").mapInArrow(emit, "doc_id long, rk long, members binary, bits binary")
+    own = nodes.select(F.col("doc_id").alias("own_id"), F.col("rk").alias("own_rk"), "nid", "n", "home", "sub")
+    rows = rows.join(own, F.col("doc_id").eqNullSafe(F.col("own_id")) & (F.col("rk") == F.col("own_rk"))).select("nid", "n", "home", "sub", "members", "bits")
+
+    def once(batches):
+        seen: set[int] = set()  # repeated rows of a node meet in one partition
+        for b in batches:
+            yield b.filter(pa.array([x not in seen and not seen.add(x) for x in b.column("nid").to_pylist()], pa.bool_()))
+
+    return rows.mapInArrow(once, rows.schema)
 
 
 def possible(n_a, n_b, differing, percent: int):
@@ -332,14 +368,20 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     rep = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "rk", "n", "prefix")).alias("rep")
     nodes = written(rows.filter("node is not null").groupBy("node").agg(rep).select("node", "rep.doc_id", "rep.rk", "rep.n", "rep.prefix", F.monotonically_increasing_id().alias("nid")), "shingle-nodes")
     band = F.least(F.floor(F.log(F.col("n").cast("double")) / F.lit(-math.log(percent / 100))), F.lit(63)).cast("int")
-    toks = _prefix_rows(nodes).withColumn("band", band)
-    bit = F.expr("shiftleft(1L, band)")
-    met = toks.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.bit_or(bit).alias("bands"), F.sum("n").alias("members"))
-    twice, nearby = F.col("size") > F.bit_count("bands"), F.expr("bands & shiftleft(bands, 1)") != 0
-    met = met.filter(twice | nearby)  # two nodes in one band, or in neighbouring bands
-    beside = F.expr("bands & (shiftleft(1L, least(band + 1, 63)) | shiftright(shiftleft(1L, band), 1))") != 0
-    tiles = written(toks.join(met, "tok").filter(twice | beside).select("tok", "nid", "n", "band", "size", "members"), "shingle-tiles")
-    home = tiles.groupBy("nid").agg(F.max(F.struct("size", "tok", "members")).alias("h"))
+
+    def meeting(t: DataFrame) -> DataFrame:
+        """Rows of tiles where a node finds another in its size band or the next."""
+        met = t.groupBy("tok").agg(F.count(F.lit(1)).cast("int").alias("size"), F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), band)).alias("bands"))
+        twice, nearby = F.col("size") > F.bit_count("bands"), F.expr("bands & shiftleft(bands, 1)") != 0
+        beside = F.expr("bands & (shiftleft(1L, least(band + 1, 63)) | shiftright(shiftleft(1L, band), 1))") != 0
+        return t.join(met.filter(twice | nearby), "tok").withColumn("band", band).filter(twice | beside).select("tok", "nid", "n")
+
+    tiles = written(meeting(_prefix_rows(nodes)), "shingle-tiles")
+    needed = 1 + F.floor(F.floor((F.col("n") * percent + 99) / 100) * PREFIX_EXTRA / 100)
+    able = tiles.groupBy("nid").agg(F.count(F.lit(1)).alias("met"), F.first("n").alias("n")).filter(F.col("met") >= needed).select("nid")
+    tiles = written(meeting(tiles.join(able, "nid")).withColumn("band", band), "shingle-tiles")
+    whole = tiles.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("members"))
+    home = tiles.select("tok", "nid").join(whole, "tok").groupBy("nid").agg(F.max(F.struct("size", "tok", "members")).alias("h"))
     blocks = F.ceil(F.col("h.members") / BLOCK_MEMBERS)
     home = home.select("nid", F.col("h.tok").alias("home"), F.pmod(F.xxhash64("nid"), blocks).cast("int").alias("sub"))
     sets = written(_with_sets(nodes.join(home, "nid"), docs, k), "shingle-members")
