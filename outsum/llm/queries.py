@@ -9,6 +9,7 @@ _QUERIES = {
     "op2_pii": ("pii", None),
     "op3_html": ("wrappers", None),
     "op4_substring_dedup": ("substrings", None),
+    "op5_decontaminate": ("decontaminate", None),
     "op6_quality_rules": ("quality", None),
     "op8_shingle_join": ("shinglejoin", None),
     "op9_mix": ("mixing", "OP9_SQL"),
