@@ -9,10 +9,11 @@ leave, and only sizes within the ratio t are compared.
 Links are needed up to connectivity, so the join runs in three rounds, each on pairs that are still
 in different components.  First every node goes once, with its whole set, to the largest tile it
 is in; there (in blocks of ``BLOCK_MEMBERS``) bitmaps and exact intersections grow components.  Then
-each component of a tile meets the least and the greatest node of the tile.  Last, all pairs of a
-tile in different components are compared: hashed parity bitmaps are counted first (the bits in which
-two bitmaps differ are at most the members in which the sets differ), and pairs that the count
-leaves possible are intersected exactly.  No pair is dropped for any other reason.  A tile over
+all pairs of a tile in different components are compared by hashed parity bitmaps (the bits in which
+two bitmaps differ are at most the members in which the sets differ): of the pairs that the count
+leaves possible, the closest of each two components is intersected exactly.  Last, in the tiles
+that had possible pairs, all those still in different components are intersected exactly.  No pair
+is dropped for any other reason.  A tile over
 ``BLOCK`` nodes is dealt out as pairs of blocks.
 
 Edge cases: null or empty texts have empty sets and link with nothing; texts shorter than a shingle
@@ -229,20 +230,6 @@ def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
     return 100 * both >= percent * (len(x) + len(y) - both)
 
 
-def _sifted(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) that sizes and bitmaps leave possible."""
-    small = sets.select("nid", "n", "bits")
-    p = pairs.join(small.select(F.col("nid").alias("a"), F.col("n").alias("na"), F.col("bits").alias("xa")), "a").join(small.select(F.col("nid").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("xb")), "b")
-
-    def emit(batches):
-        for b in batches:
-            na, nb = b.column("na").to_numpy(), b.column("nb").to_numpy()
-            apart = np.array([differing(np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)[None])[0] for x, y in zip(b.column("xa"), b.column("xb"))], np.int64)
-            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(possible(na, nb, apart, percent)))
-
-    return p.mapInArrow(emit, "a long, b long")
-
-
 def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets are similar enough, by exact intersection."""
     full = sets.select("nid", "members")
@@ -304,8 +291,11 @@ def _home_links(sets: DataFrame, percent: int) -> DataFrame:
     return sets.select("home", "sub", "n", "nid", "members").repartition("home", "sub").sortWithinPartitions("home", "sub", "n").mapInArrow(emit, "a long, b long")
 
 
-def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
-    """Pairs of a tile in different components that sizes and bitmaps leave possible.  rows: tile, blk, side, nid, n, label, bits."""
+def _tile_pairs(rows: DataFrame, percent: int, closest: bool) -> DataFrame:
+    """(tok, a, b) of pairs of a tile in different components that sizes and bitmaps leave possible.
+
+    rows: tok, blk, side, nid, n, label, bits.  closest: only the pair of each two components with the fewest differing bits.
+    """
 
     def judge(t: pa.Table):
         tile = np.stack([t.column(c).to_numpy() for c in ("tok", "blk")])
@@ -326,6 +316,7 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
             return out
 
         for lo, hi in zip(edge, np.append(edge[1:], t.num_rows)):
+            nearest: dict[tuple[int, int], tuple[int, int, int]] = {}
             crossing = side[lo] != side[hi - 1]  # two different blocks: only pairs across
             for i in range(lo, hi):  # sorted by n inside a tile and side
                 first = int(np.searchsorted(side[lo:hi], 1)) + lo if crossing else i + 1
@@ -338,9 +329,19 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
                     continue
                 crossed = label[first:last] != label[i]
                 if crossed.any():
-                    j = np.arange(first, last)[crossed & possible(n[first:last], n[i], apart(i, first, last), percent)]
-                    other = nid[j]
-                    yield pa.record_batch([np.minimum(other, nid[i]), np.maximum(other, nid[i])], names=["a", "b"])
+                    gap = apart(i, first, last)
+                    at = np.flatnonzero(crossed & possible(n[first:last], n[i], gap, percent))
+                    if not closest and len(at):
+                        other = nid[first + at]
+                        yield pa.record_batch([np.full(len(at), tile[0, lo]), np.minimum(other, nid[i]), np.maximum(other, nid[i])], names=["tok", "a", "b"])
+                    for k in at.tolist() if closest else ():
+                        two = (min(label[i], label[first + k]), max(label[i], label[first + k]))
+                        pair = (int(gap[k]), int(min(nid[i], nid[first + k])), int(max(nid[i], nid[first + k])))
+                        if two not in nearest or pair < nearest[two]:
+                            nearest[two] = pair
+            if nearest:
+                _, a, b = zip(*nearest.values())
+                yield pa.record_batch([np.full(len(a), tile[0, lo]), np.array(a), np.array(b)], names=["tok", "a", "b"])
 
     def emit(batches):
         held: list[pa.RecordBatch] = []
@@ -358,7 +359,7 @@ def _tile_pairs(rows: DataFrame, percent: int) -> DataFrame:
         if held:
             yield from judge(pa.Table.from_batches(held).combine_chunks())
 
-    return rows.repartition("tok", "blk").sortWithinPartitions("tok", "blk", "side", "n").mapInArrow(emit, "a long, b long").distinct()
+    return rows.repartition("tok", "blk").sortWithinPartitions("tok", "blk", "side", "n").mapInArrow(emit, "tok long, a long, b long")
 
 
 def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
@@ -379,7 +380,7 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     tiles = written(meeting(_prefix_rows(nodes)), "shingle-tiles")
     needed = 1 + F.floor(F.floor((F.col("n") * percent + 99) / 100) * PREFIX_EXTRA / 100)
     able = tiles.groupBy("nid").agg(F.count(F.lit(1)).alias("met"), F.first("n").alias("n")).filter(F.col("met") >= needed).select("nid")
-    tiles = written(meeting(tiles.join(able, "nid")).withColumn("band", band), "shingle-tiles")
+    tiles = written(meeting(tiles.join(able, "nid")), "shingle-tiles")
     whole = tiles.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("members"))
     home = tiles.select("tok", "nid").join(whole, "tok").groupBy("nid").agg(F.max(F.struct("size", "tok", "members")).alias("h"))
     blocks = F.ceil(F.col("h.members") / BLOCK_MEMBERS)
@@ -391,21 +392,20 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     def labelled(t: DataFrame) -> DataFrame:
         return t.join(label.withColumnRenamed("id", "nid"), "nid", "left").withColumn("label", F.coalesce("label", "nid"))
 
-    t = labelled(tiles.select("tok", "nid", "n", "band"))
-    heads = t.groupBy("tok", "band", "label").agg(F.min("nid").alias("nid"))
-    hubs = heads.groupBy("tok", "band").agg(F.min(F.struct("nid", "label")).alias("lo"), F.max(F.struct("nid", "label")).alias("hi")).filter("lo.nid < hi.nid")
-    meet = heads.join(hubs, ["tok", "band"]).select("nid", "label", F.explode(F.array("lo", "hi")).alias("hub")).filter("label <> hub.label")
-    meet = meet.select(F.least("nid", "hub.nid").alias("a"), F.greatest("nid", "hub.nid").alias("b"), F.least("label", "hub.label").alias("la"), F.greatest("label", "hub.label").alias("lb"))
-    meet = meet.groupBy("la", "lb").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
-    links = links.unionByName(written(_linked(_sifted(meet, sets, percent), sets, percent), "shingle-links"))
+    def compared(t: DataFrame, closest: bool) -> DataFrame:
+        t = labelled(t)
+        mixed = t.groupBy("tok").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo < hi").select("tok", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
+        t = t.join(mixed, "tok").join(sets.select("nid", "bits"), "nid")
+        own = F.when(F.col("blocks") > 1, F.pmod(F.xxhash64("nid"), F.col("blocks"))).otherwise(F.lit(0)).cast("int")
+        cell = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct((F.least(o, F.col("own")) * F.col("blocks") + F.greatest(o, F.col("own"))).alias("blk"), (F.col("own") > o).cast("int").alias("side")))
+        t = t.withColumn("own", own).select("tok", "nid", "n", "label", "bits", F.explode(cell).alias("cell")).select("tok", "nid", "n", "label", "bits", "cell.blk", "cell.side")
+        return _tile_pairs(t, percent, closest)
+
+    near = written(compared(tiles.select("tok", "nid", "n"), True), "shingle-pairs")
+    links = links.unionByName(written(_linked(near.select("a", "b").distinct(), sets, percent), "shingle-links"))
     label = components(links)
-    t = labelled(tiles.select("tok", "nid", "n"))
-    mixed = t.groupBy("tok").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo < hi").select("tok", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
-    t = t.join(mixed, "tok").join(sets.select("nid", "bits"), "nid")
-    own = F.when(F.col("blocks") > 1, F.pmod(F.xxhash64("nid"), F.col("blocks"))).otherwise(F.lit(0)).cast("int")
-    cell = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct((F.least(o, F.col("own")) * F.col("blocks") + F.greatest(o, F.col("own"))).alias("blk"), (F.col("own") > o).cast("int").alias("side")))
-    t = t.withColumn("own", own).select("tok", "nid", "n", "label", "bits", F.explode(cell).alias("cell")).select("tok", "nid", "n", "label", "bits", "cell.blk", "cell.side")
-    more = written(_linked(_tile_pairs(t, percent), sets, percent), "shingle-links")
+    rest = compared(tiles.select("tok", "nid", "n").join(near.select("tok").distinct(), "tok"), False)
+    more = written(_linked(rest.select("a", "b").distinct(), sets, percent), "shingle-links")
     label = components(links.unionByName(more))
     least = nodes.select("node", "nid", "doc_id").join(label.withColumnRenamed("id", "nid"), "nid", "left").withColumn("label", F.coalesce("label", "nid"))
     name = least.groupBy("label").agg(F.min("doc_id").alias("component_id"))
