@@ -2,9 +2,9 @@
 
 Words are lower-cased and stripped of outer punctuation; shingles are ``SHINGLE`` words.  Each item
 belongs to a size class (its shingle count, rounded down to a geometric ladder), and the
-fingerprints of all its stretches of that size are indexed: 64 bits in four blocks, each with a table of
+fingerprints of its first and its last stretch of that size are indexed: 64 bits in four blocks, each with a table of
 all block values within ``BLOCK_RADIUS`` bits of an indexed one.  Two fingerprints within
-``4 * (BLOCK_RADIUS + 1) - 1`` bits agree that well in some block, so no such pair is missed.
+``RADIUS`` bits agree that well in some block, so no such pair is missed.
 Every window of every document is fingerprinted for each class from running bit sums (a few
 nanoseconds a window), looked up, and compared in full; a window within ``RADIUS`` bits is lined up
 with the whole item, and the pair counts if the weighted Jaccard similarity of their shingle
@@ -32,8 +32,10 @@ from .common import bounded_batches, table
 
 #: Words of a shingle, and similarity that counts.
 SHINGLE, THRESHOLD = 5, 0.8
-BLOCK_RADIUS, RADIUS = 2, 16
-LADDER = 1.12
+BLOCK_RADIUS = 2
+#: The radius within which no fingerprint is missed.
+RADIUS = 4 * (BLOCK_RADIUS + 1) - 1
+LADDER = 1.2
 ITEMS = 2000
 STRETCH = 40_000
 _PUNCT = np.zeros(256, bool)
@@ -101,8 +103,8 @@ class Index:
         for k, x in enumerate(self.items):
             if len(x):
                 m = size_class(len(x))
-                fp = fingerprints(bit_sums(x), m)
-                by_class.setdefault(m, []).append((fp, np.full(len(fp), k), np.arange(len(fp))))
+                ends = np.unique([0, len(x) - m])
+                by_class.setdefault(m, []).append((fingerprints(bit_sums(x), m)[ends], np.full(len(ends), k), ends))
         near = _near(BLOCK_RADIUS)
         self.classes = {}
         for m, rows in sorted(by_class.items()):
