@@ -11,6 +11,7 @@ _QUERIES = {
     "op4_substring_dedup": ("substrings", None),
     "op5_decontaminate": ("decontaminate", None),
     "op6_quality_rules": ("quality", None),
+    "op7_lm_score": ("maxent", None),
     "op8_shingle_join": ("shinglejoin", None),
     "op9_mix": ("mixing", "OP9_SQL"),
     "op10_url_filter": ("urlfilter", None),
