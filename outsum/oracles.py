@@ -197,13 +197,13 @@ def fit(name: str, rules: list[dict], final: str, steps: int = 400) -> str:
     sig = ", ".join(f"({condition(r)})::INT AS b{j}" for j, r in enumerate(rules))
     bs = ", ".join(f"b{j}" for j in range(k))
     z = " + ".join(f"l.lam[{j + 1}] * b{j}" for j in range(k))
-    hit = "CASE l.at " + " ".join(f"WHEN {j} THEN b{j}" for j in range(k)) + " END"
-    lam = ", ".join(f"CASE WHEN at = {j} THEN lam[{j + 1}] + step ELSE lam[{j + 1}] END" for j in range(k))
+    hit = "CASE l.pos " + " ".join(f"WHEN {j} THEN b{j}" for j in range(k)) + " END"
+    lam = ", ".join(f"CASE WHEN pos = {j} THEN lam[{j + 1}] + step ELSE lam[{j + 1}] END" for j in range(k))
     return f"""WITH RECURSIVE {with_cells(name)}, sig AS (SELECT {bs}, sum(n)::DOUBLE AS n, sum(n1)::DOUBLE AS n1 FROM (SELECT {sig}, n, n1 FROM cells) GROUP BY {bs}),
-      l AS (SELECT 0 AS t, 0 AS at, [{', '.join(['0::DOUBLE'] * k)}] AS lam
+      l AS (SELECT 0 AS t, 0 AS pos, [{', '.join(['0::DOUBLE'] * k)}] AS lam
         UNION ALL
-        SELECT t + 1, (at + 1) % {k}, [{lam}] FROM (
-          SELECT any_value(l.t) AS t, any_value(l.at) AS at, any_value(l.lam) AS lam,
+        SELECT t + 1, (pos + 1) % {k}, [{lam}] FROM (
+          SELECT any_value(l.t) AS t, any_value(l.pos) AS pos, any_value(l.lam) AS lam,
             ln(sum(n1 * {hit}) / sum((n - n1) * {hit})) - ln(sum(n * {hit} / (1 + exp(-({z})))) / sum(n * {hit} * (1 - 1 / (1 + exp(-({z})))))) AS step
           FROM l, sig WHERE l.t < {steps} HAVING count(*) > 0)),
       f AS (SELECT lam FROM l ORDER BY t DESC LIMIT 1){final if final.startswith(",") else " " + final}"""

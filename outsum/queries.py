@@ -278,7 +278,7 @@ def q_dims_dropped(spark, sf_dir):
 def q_pivot(spark, sf_dir):
     """Rate of the outcome by turn and first class, as a pivot."""
     c, _ = cells_of(spark, sf_dir, "turn")
-    return c.groupBy("turn").pivot("first_class", ["letter", "other"]).agg(F.sum("n"))
+    return c.groupBy("turn").pivot("first_class", ["letter", "other"]).agg(F.sum("n")).fillna(0)
 
 
 def q_sql_gain(spark, sf_dir):
@@ -287,7 +287,9 @@ def q_sql_gain(spark, sf_dir):
     c, _ = cells_of(spark, sf_dir, "turn")
     name = f"turn_cells_{uuid.uuid4().hex[:8]}"
     c.createOrReplaceTempView(name)
-    return spark.sql(f"SELECT turn, sum(n) AS n, round(outsum_gain(sum(n), sum(n1), sum(n) * (SELECT sum(n1) / sum(n) FROM {name})), 6) AS gain FROM {name} GROUP BY turn")
+    by_turn = f"(SELECT turn, sum(n) AS n, sum(n1) AS ones FROM {name} GROUP BY turn)"
+    d = spark.sql(f"SELECT turn, n, outsum_gain(n, ones, n * g) AS gain FROM {by_turn} CROSS JOIN (SELECT sum(n1) / sum(n) AS g FROM {name})")
+    return d.withColumn("gain", F.round("gain", 6))
 
 
 # --- baselines, first steps ---
@@ -473,7 +475,7 @@ def oracle_sql() -> dict[str, str]:
     o["scale_rows_counts"] = f"WITH {sql.with_cells('star_planted')}, f AS (SELECT unnest(range(1, 11))::INT AS k) SELECT (k * 10)::INT AS percent, count(*)::BIGINT AS n, sum(v)::BIGINT AS ones FROM d, f WHERE k = 10 OR {unit} < k / 10.0::DOUBLE GROUP BY k"
     dims = sql.DIMS["event"]
     o["dims_dropped_counts"] = f"WITH {ev} " + " UNION ALL ".join(f"SELECT {d} AS dims, count(*)::BIGINT AS patterns FROM (SELECT {', '.join(dims[:d])}, GROUPING({', '.join(dims[:d])}) FROM cells GROUP BY CUBE ({', '.join(dims[:d])}))" for d in range(len(dims), 1, -1))
-    o["turn_pivot"] = f"WITH {sql.with_cells('turn')} SELECT turn, sum(n) FILTER (first_class = 'letter')::BIGINT AS letter, sum(n) FILTER (first_class = 'other')::BIGINT AS other FROM cells GROUP BY turn"
+    o["turn_pivot"] = f"WITH {sql.with_cells('turn')} SELECT turn, coalesce(sum(n) FILTER (first_class = 'letter'), 0)::BIGINT AS letter, coalesce(sum(n) FILTER (first_class = 'other'), 0)::BIGINT AS other FROM cells GROUP BY turn"
     o["sql_gain"] = f"WITH {sql.with_cells('turn')}, r AS (SELECT sum(n1) / sum(n)::DOUBLE AS g FROM cells), c AS (SELECT turn, sum(n)::BIGINT AS n, sum(n1)::BIGINT AS ones FROM cells GROUP BY turn) SELECT turn, n, round({sql.GAIN}, 6) AS gain FROM c, r"
     for name in ("order_planted", "event_planted"):
         c, d = sql.with_cells(name), sql.dims_of(name)
