@@ -28,6 +28,8 @@ from .common import bounded_batches, crc_mod, table
 
 BUCKETS = 1 << 15
 SAMPLE = 20_000
+#: Bytes of text whose features are held at a time.
+PIECE = 1 << 19
 #: Price of a switch of language between two words, in nats.
 SWITCH = 6.0
 SMOOTH = 0.5
@@ -93,7 +95,7 @@ def train(docs: DataFrame, sample: int = SAMPLE, lang_col: str = "lang") -> dict
         for b in batches:
             text, codes = b.column("text"), b.column("lang").dictionary_encode()
             which = codes.indices.to_numpy()
-            for i, j in wh.slices(text):
+            for i, j in wh.slices(text, PIECE):
                 w = wh.words(text.slice(i, j - i), lower=True)
                 if not len(w.h):
                     continue
@@ -190,24 +192,34 @@ def _has_letter(text: str | None) -> bool:
     return bool(text) and any(c.isalpha() for c in text)
 
 
-def label_texts(text: pa.Array, model: dict) -> tuple[list[str], np.ndarray, wh.Words, np.ndarray]:
-    """Language and score of each text, its words and their labels."""
-    w = wh.words(text, lower=True)
+def label_texts(text: pa.Array, model: dict) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
+    """Language and score of each text, bounds of its words and their labels.
+
+    Words are scored in pieces of PIECE bytes, so that only a few numbers a word are held at a time.
+    """
     n_texts, k = len(text), len(model["langs"])
+    scores, letters, counts, plain = [], [], [], []
+    for i, j in wh.slices(text, PIECE):
+        w = wh.words(text.slice(i, j - i), lower=True)
+        counts.append(w.counts)
+        ascii_letters = np.concatenate([[0], np.cumsum(_SCRIPT[:128][np.minimum(w.data, 127)] == 0)])
+        plain.append(ascii_letters[w.offsets[1:]] > ascii_letters[w.offsets[:-1]])
+        if k:
+            s, n = word_scores(w, model)
+            scores.append(s.astype(np.float32))
+            letters.append(n)
+    bounds = np.concatenate([[0], np.cumsum(np.concatenate(counts))]) if counts else np.zeros(1, np.int64)
     if not k:
-        return ["und"] * n_texts, np.zeros(n_texts), w, np.zeros(len(w.h), np.int16)
-    scores, letters = word_scores(w, model)
-    label = viterbi(scores, w.bounds)
-    doc = w.doc()
-    mass = np.bincount(doc * k + label, weights=letters, minlength=n_texts * k).reshape(n_texts, k)
-    total = mass.sum(1)
+        return ["und"] * n_texts, np.zeros(n_texts), bounds, np.zeros(int(bounds[-1]), np.int16)
+    label = viterbi(np.concatenate(scores), bounds)
+    doc = np.repeat(np.arange(n_texts), np.diff(bounds))
+    mass = np.bincount(doc * k + label, weights=np.concatenate(letters), minlength=n_texts * k).reshape(n_texts, k)
     pred = [model["langs"][i] for i in mass.argmax(1)]
-    score = mass.max(1) / np.maximum(total, 1)
-    ascii_letters = np.concatenate([[0], np.cumsum(_SCRIPT[:128][np.minimum(w.data, 127)] == 0)])
-    for i in np.flatnonzero(ascii_letters[w.offsets[1:]] == ascii_letters[w.offsets[:-1]]):
+    score = mass.max(1) / np.maximum(mass.sum(1), 1)
+    for i in np.flatnonzero(~np.concatenate(plain)):
         if not _has_letter(text[int(i)].as_py()):
             pred[i], score[i] = "und", 0.0
-    return pred, score, w, label
+    return pred, score, bounds, label
 
 
 def identify(docs: DataFrame, model: dict) -> DataFrame:
@@ -223,12 +235,12 @@ def identify(docs: DataFrame, model: dict) -> DataFrame:
             text = b.column("text")
             for i, j in wh.slices(text):
                 part = text.slice(i, j - i)
-                pred, score, w, label = label_texts(part, shared.value)
+                pred, score, bounds, label = label_texts(part, shared.value)
                 if len(label) and shared.value["langs"]:
-                    doc = w.doc()
+                    doc = np.repeat(np.arange(len(part)), np.diff(bounds))
                     new = np.flatnonzero(np.append(True, (label[1:] != label[:-1]) | (doc[1:] != doc[:-1])))
                     last = np.append(new[1:], len(label)) - 1
-                    base = w.bounds[doc[new]]
+                    base = bounds[doc[new]]
                     flat = pa.StructArray.from_arrays([pa.array(np.array(shared.value["langs"], object)[label[new]], pa.string()), pa.array(new - base), pa.array(last - base)], ["lang", "first", "last"])
                     spans = pa.ListArray.from_arrays(pa.array(np.searchsorted(doc[new], np.arange(len(part) + 1)).astype(np.int32)), flat)
                 else:
