@@ -13,8 +13,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.pattern import agreement, ancestors, joined_match, masked, meet_wild
+from ..functions.pattern import ancestors, joined_match, masked, meet_wild
 from ..spec import SummarySpec
+from .sampling import frame
 
 
 def _sums() -> list[Column]:
@@ -88,11 +89,13 @@ def corrected(wide: DataFrame, sample: DataFrame, spec: SummarySpec) -> DataFram
 def agreement_counts(cells: DataFrame, rows: list, spec: SummarySpec, u: Column) -> DataFrame:
     """(i, agree, n, ones, sum_u): for each sample row the rows by the set of dimensions they share with it.
 
-    At most |sample| * 2**d groups leave a task, however large the table is.
+    The sample is broadcast (its size is the sampler's), one mask expression is compiled whatever
+    that size, and at most |sample| * 2**d groups leave a task, however large the table is.
     """
-    masks = F.array(*[agreement(spec, [r[x] for x in spec.dims]) for r in rows])
-    d = with_belief(cells, u).select("n", "n1", "nu", F.posexplode(masks).alias("i", "agree"))
-    return d.groupBy("i", "agree").agg(*_sums())
+    s = frame(cells.sparkSession, spec, [{**{x: r[x] for x in spec.dims}, "v": 0} for r in rows], cells.schema)
+    s = s.select("i", *[F.col(x).alias("s_" + x) for x in spec.dims])
+    agree = (F.lit(spec.full).cast("long") - meet_wild(spec)).alias("agree")
+    return with_belief(cells, u).crossJoin(F.broadcast(s)).select("i", agree, "n", "n1", "nu").groupBy("i", "agree").agg(*_sums())
 
 
 def lattice_sum(counts: pd.DataFrame, rows: list, spec: SummarySpec) -> pd.DataFrame:
