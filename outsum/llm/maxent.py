@@ -40,6 +40,8 @@ ROUNDS = 2
 BATCH = 16_384
 RATE = 0.25
 END = np.uint64(0x51ED270B7A3C1F95)
+#: Feature that every history has.
+CONSTANT = np.uint64(7)
 
 
 def _context(h: np.ndarray, first: np.ndarray) -> np.ndarray:
@@ -51,7 +53,7 @@ def _context(h: np.ndarray, first: np.ndarray) -> np.ndarray:
     two[first] = start
     pair = wh.mix(one * np.uint64(0x9E3779B97F4A7C15) + two)
     skip = wh.mix(two ^ np.uint64(0xC2B2AE3D27D4EB4F))
-    return np.stack([wh.mix(one), pair, skip, np.full(len(h), 7, np.uint64)], axis=1)
+    return np.stack([wh.mix(one), pair, skip, np.full(len(h), CONSTANT)], axis=1)
 
 
 def _tokens(text: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -120,6 +122,10 @@ class Lexicon:
         mass = np.bincount(self.symbol[~own] - RARE_BASE, weights=self.counts[~own], minlength=RARE)
         kinds = np.bincount(self.symbol[~own] - RARE_BASE, minlength=RARE)
         self.room = np.log10(mass + rare[0] + 0.5 * (kinds + rare[1] + 1))
+        self.symbol_tokens = np.zeros(CLASSES * SUBS)
+        self.symbol_tokens[0] = n_texts
+        self.symbol_tokens[1 : 1 + len(rank)] = self.counts[rank]
+        self.symbol_tokens[RARE_BASE:] = mass + rare[0]
         self.log_room = np.log10(self.tokens + 0.5 * (self.types + 1))
 
     def find(self, h: np.ndarray, shape: np.ndarray):
@@ -216,7 +222,13 @@ def train_round(docs: DataFrame, lex, wide: np.ndarray, deep: np.ndarray) -> tup
 
 
 def train(docs: DataFrame, lex_shared, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
+    """Weights from symbol shares on the constant feature, and gradient rounds from there."""
     wide, deep = np.zeros((WIDE, CLASSES), np.float32), np.zeros((DEEP, SUBS), np.float32)
+    share = lex_shared.value.symbol_tokens.reshape(CLASSES, SUBS) + 0.5
+    constant = np.full((CLASSES, 1), CONSTANT, np.uint64)
+    x, y = _buckets(constant, np.arange(CLASSES))
+    wide[x[0, 0]] = np.log(share.sum(1) / share.sum())
+    deep[y[:, 0]] = np.log(share / share.sum(1, keepdims=True))
     for r in range(rounds):
         wide, deep = train_round(docs.filter(F.pmod(F.xxhash64("text"), F.lit(rounds)) == r), lex_shared, wide, deep)
     return wide, deep
