@@ -11,11 +11,11 @@ repeated in full, the second stage keeps one.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from outsum.llm import decontaminate, langid, mixing, pii, shinglejoin
-from outsum.llm.common import row_key, table, written
+from outsum.llm.common import table, written
 
 #: Share of its letters that a document's main language must have.
 MIN_LANGUAGE_SCORE = 0.4
@@ -30,16 +30,7 @@ def language_id(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the document of least doc_id of each group of linked ones; texts without words link with nothing."""
-    d = docs.withColumn("_rk", row_key())
-    rows, nodes = shinglejoin.node_components(d.select("doc_id", F.col("_rk").alias("rk"), "text"))
-    owned = rows.join(nodes.select("node", "component_id"), "node", "left").select("doc_id", "rk", "node", "component_id")
-    first = owned.filter("node is not null").groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "rk")).alias("k"))
-    stay = first.select("k.doc_id", "k.rk", F.lit(True).alias("grouped")).unionByName(owned.filter("node is null").select("doc_id", "rk", F.lit(False).alias("grouped")).distinct())
-    stay = stay.select(F.xxhash64("doc_id", "rk").alias("_key"), F.col("doc_id").alias("_id"), F.col("rk").alias("_own"), "grouped")
-    d = d.withColumn("_key", F.xxhash64("doc_id", "_rk"))
-    kept = d.join(stay, "_key").filter(F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_rk") == F.col("_own")))
-    place = F.row_number().over(Window.partitionBy("_key", "doc_id", "_rk").orderBy("_rk"))
-    return kept.withColumn("_place", place).filter("_place = 1 or not grouped").select(*docs.columns)
+    return shinglejoin.one_of_each(docs)
 
 
 def decontaminated(spark, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -28,7 +28,7 @@ import math
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import wordhash as wh
@@ -179,7 +179,7 @@ def differing(one: np.ndarray, many: np.ndarray) -> np.ndarray:
     return np.bitwise_count(fold(many, w) ^ fold(one, w)).sum(-1).astype(np.int64)
 
 
-def _filter_bits(nodes: DataFrame) -> np.ndarray:
+def filter_bits(nodes: DataFrame) -> np.ndarray:
     """A filter of fixed size over the row keys of nodes: it never misses one, and lets a few others through."""
     words, bits = FILTER_BITS // 64, FILTER_BITS - 1
     places = F.explode(F.array(F.col("rk").bitwiseAND(bits), F.shiftrightunsigned("rk", 32).bitwiseAND(bits))).alias("at")
@@ -189,18 +189,22 @@ def _filter_bits(nodes: DataFrame) -> np.ndarray:
     return out
 
 
+def let_through(rk: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Whether row keys may be among those of a filter."""
+    rk, mask = rk.view(np.uint64), np.uint64(FILTER_BITS - 1)
+    ok = np.ones(len(rk), bool)
+    for at in (rk & mask, (rk >> np.uint64(32)) & mask):
+        ok &= (wanted[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
+    return ok
+
+
 def _with_sets(nodes: DataFrame, docs: DataFrame, k: int) -> DataFrame:
     """(nid, n, home, sub, members, bits) of nodes, from the text of a row that stands for each."""
-    shared = docs.sparkSession.sparkContext.broadcast(_filter_bits(nodes))
+    shared = docs.sparkSession.sparkContext.broadcast(filter_bits(nodes))
 
     def emit(batches):
-        wanted, mask = shared.value, np.uint64(FILTER_BITS - 1)
         for b in batches:
-            rk = b.column("rk").to_numpy().view(np.uint64)
-            ok = np.ones(len(rk), bool)
-            for at in (rk & mask, (rk >> np.uint64(32)) & mask):
-                ok &= (wanted[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
-            b = b.filter(pa.array(ok))
+            b = b.filter(pa.array(let_through(b.column("rk").to_numpy(), shared.value)))
             ids, rk = b.column("doc_id"), b.column("rk")
             for i, h, at in _sets(b, k):
                 m = len(at) - 1
@@ -421,6 +425,37 @@ def shingle_join(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> D
     return out.select(*docs.columns, "sj_n_shingles", "sj_component_id")
 
 
+def one_of_each(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """The rows of ``docs`` with the least doc_id of each component; rows without shingles stay, full repeats leave.
+
+    Only rows that a fixed-size filter cannot clear are joined with the verdicts, so most texts are not shuffled.
+    """
+    spark = docs.sparkSession
+    rows, nodes = node_components(docs.withColumn("rk", row_key()).select("doc_id", "rk", "text"), k, percent)
+    owned = rows.filter("node is not null").join(nodes.select("node", "component_id"), "node").select("doc_id", "rk", "component_id")
+    first = owned.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "rk")).alias("k"))
+    stay = first.select(F.col("k.doc_id").alias("s_id"), F.col("k.rk").alias("s_rk"), F.lit(True).alias("stays"))
+    keys = owned.groupBy("doc_id", "rk").agg(F.count(F.lit(1)).alias("times"))
+    keys = keys.join(stay, keys["doc_id"].eqNullSafe(stay["s_id"]) & (keys["rk"] == stay["s_rk"]), "left")
+    keys = written(keys.filter("stays is null or times > 1").select(F.col("doc_id").alias("k_id"), F.col("rk").alias("k_rk"), F.coalesce("stays", F.lit(False)).alias("stays")), "leaving")
+    shared = spark.sparkContext.broadcast(filter_bits(keys.withColumnRenamed("k_rk", "rk")))
+    names, schema = docs.columns, docs.schema
+
+    def part(wanted: bool):
+        def emit(batches):
+            for b in batches:
+                ok = let_through(b.column("_rk").to_numpy(), shared.value)
+                yield b.filter(pa.array(ok == wanted)).select(names)
+
+        return bounded_batches(docs).withColumn("_rk", row_key()).mapInArrow(emit, schema)
+
+    doubtful = part(True).withColumn("_rk", row_key())
+    j = doubtful.join(keys, doubtful["doc_id"].eqNullSafe(keys["k_id"]) & (doubtful["_rk"] == keys["k_rk"]), "left")
+    once = F.row_number().over(Window.partitionBy("_rk", "doc_id").orderBy("k_rk"))
+    j = j.withColumn("_place", once).filter("k_rk is null or (stays and _place = 1)")
+    return part(False).unionByName(j.select(*names))
+
+
 def op8_shingle_join(spark, sf_dir) -> DataFrame:
     d = table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("rk", row_key())
     rows, nodes = node_components(d)
