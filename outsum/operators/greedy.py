@@ -82,7 +82,7 @@ class Search:
                 break
             found = None
             while found is None and idle <= self.stop.patience:
-                u = scaling.belief(spec, pats, report.lam, scaling.pinned_signatures(sigs, report))
+                u = scaling.belief(spec, pats, report.lam, report.pinned)
                 found = candidates_of(round_, u, pats)
                 round_ += 1
                 if found is not None and found[1] <= max(self.stop.min_gain, 1e-9):
@@ -94,7 +94,7 @@ class Search:
             gain.append(found[1])
         return Summary(
             spec, pats, [int(x) for x in sigs.support], [int(x) for x in sigs.ones], report.lam.tolist(), divergence, gain, method, seconds,
-            scaling.pinned_signatures(sigs, report), report.residual, self.cells.schema,
+            report.pinned, report.residual, self.cells.schema,
         )
 
     def _over(self, size: int, divergence: float, began: float) -> bool:
@@ -118,7 +118,7 @@ class Search:
             else:
                 sigs = scaling.from_rows(spec, pats, rows)
             report = scaling.fit(sigs, self.fit)
-            u = scaling.belief(spec, pats, report.lam, scaling.pinned_signatures(sigs, report))
+            u = scaling.belief(spec, pats, report.lam, report.pinned)
             sample = sampling.frame(self.spark, spec, rows, self.bound.schema)
             best = pick(candidates_of(sample, u), spec, pats)
             round_ += 1

@@ -41,7 +41,7 @@ class Summary:
             divergences.append(scaling.kl(part, report.u))
         return cls(
             spec, list(patterns), [int(x) for x in s.support], [int(x) for x in s.ones], report.lam.tolist() if report else [], divergences,
-            pinned=scaling.pinned_signatures(s, report) if report else [], residual=report.residual if report else 0.0, schema=cells.schema, **more,
+            pinned=report.pinned if report else [], residual=report.residual if report else 0.0, schema=cells.schema, **more,
         )
 
     @property

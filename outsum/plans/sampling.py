@@ -19,10 +19,16 @@ def bottom_k(bound: DataFrame, spec: SummarySpec, size: int, seed: int = 0, roun
     return bound.select(*spec.dims, "v", "id").orderBy(draw_key(seed, round_), "id").limit(size)
 
 
-def blocks(bound: DataFrame, spec: SummarySpec, sampler: Sampler) -> list[list]:
-    """Disjoint samples for all rounds from one pass."""
-    rows = bottom_k(bound, spec, sampler.size * sampler.rounds, sampler.seed, "blocks").collect()
-    return [rows[i : i + sampler.size] for i in range(0, len(rows), sampler.size)] or [[]]
+#: Rows that one pass of blocks() brings to the driver at most (a larger sample comes alone).
+BLOCK_ROWS = 100_000
+
+
+def blocks(bound: DataFrame, spec: SummarySpec, sampler: Sampler, number: int = 0) -> list[list]:
+    """Disjoint samples for many rounds from one pass; a table too small for them gives fewer."""
+    rounds = max(1, min(sampler.rounds, BLOCK_ROWS // max(sampler.size, 1)))
+    rows = bottom_k(bound, spec, sampler.size * rounds, sampler.seed, f"blocks{number}").collect()
+    cut = [rows[i : i + sampler.size] for i in range(0, len(rows), sampler.size)]
+    return (cut[:-1] if len(cut) > 1 and len(cut[-1]) < sampler.size else cut) or [[]]
 
 
 class Draws:
@@ -30,16 +36,20 @@ class Draws:
 
     def __init__(self, bound: DataFrame, spec: SummarySpec, sampler: Sampler) -> None:
         self.bound, self.spec, self.sampler = bound, spec, sampler
-        self.blocks = blocks(bound, spec, sampler) if sampler.kind == "blocks" and sampler.redraw else None
-        self.kept: list | None = None
+        self.kept: dict[int, list] = {}
 
     def rows(self, round_: int) -> list:
         s = self.sampler
-        if self.blocks is not None:
-            return self.blocks[round_ % len(self.blocks)]
-        if self.kept is None or s.redraw:
-            self.kept = bottom_k(self.bound, self.spec, s.size, s.seed, round_ if s.redraw else 0).collect()
-        return self.kept
+        if s.kind == "blocks" and s.redraw:
+            per = max(1, min(s.rounds, BLOCK_ROWS // max(s.size, 1)))
+            number = round_ // per
+            if number not in self.kept:
+                self.kept = {number: blocks(self.bound, self.spec, s, number)}
+            return self.kept[number][round_ % per % len(self.kept[number])]
+        round_ = round_ if s.redraw else 0
+        if round_ not in self.kept:
+            self.kept = {round_: bottom_k(self.bound, self.spec, s.size, s.seed, round_).collect()}
+        return self.kept[round_]
 
 
 def frame(spark, spec: SummarySpec, rows: list, schema) -> DataFrame:

@@ -83,29 +83,32 @@ def logit(p):
     return np.log(p) - np.log1p(-p)
 
 
-def pin(s: Signatures) -> np.ndarray:
-    """Belief of signatures that rates of 0 or 1 fix exactly; NaN elsewhere.  Repeats until nothing follows any more."""
-    u = np.full(len(s.n), np.nan)
+def pin(s: Signatures) -> tuple[np.ndarray, list[tuple[int, float]]]:
+    """Belief of signatures that rates of 0 or 1 fix exactly (NaN elsewhere), and what fixed them.
+
+    The second part lists (pattern, value) in order: a row's belief is that of the first listed pattern
+    it matches.  Repeats until nothing follows any more.
+    """
+    u, events = np.full(len(s.n), np.nan), []
     while True:
-        before = np.isnan(u).sum()
-        free = np.isnan(u)
+        before = len(events)
         for j in range(s.member.shape[1]):
-            rows = s.member[:, j] & free
+            rows = s.member[:, j] & np.isnan(u)
             left = s.n[rows].sum()
             if left:
                 target = s.n1[s.member[:, j]].sum() - (s.n * np.nan_to_num(u))[s.member[:, j]].sum()
                 if target <= 1e-9 or target >= left - 1e-9:
-                    u[rows] = 0.0 if target <= 1e-9 else 1.0
-                    free = np.isnan(u)
-        if np.isnan(u).sum() == before:
-            return u
+                    events.append((j, 0.0 if target <= 1e-9 else 1.0))
+                    u[rows] = events[-1][1]
+        if len(events) == before:
+            return u, events
 
 
 @dataclass
 class FitReport:
     lam: np.ndarray
     u: np.ndarray
-    pinned: np.ndarray
+    pinned: list[tuple[int, float]]
     sweeps: int
     residual: float
 
@@ -117,7 +120,7 @@ def fit(s: Signatures, options: FitOptions | None = None, warm=None) -> FitRepor
     lam = np.zeros(k)
     if warm is not None:
         lam[: len(warm)] = np.clip(warm, -LAMBDA_CAP, LAMBDA_CAP)
-    fixed = pin(s)
+    fixed, events = pin(s)
     free = np.isnan(fixed)
     member, n = s.member[free], s.n[free]
     held = (s.n * np.nan_to_num(fixed))[~free]
@@ -150,7 +153,7 @@ def fit(s: Signatures, options: FitOptions | None = None, warm=None) -> FitRepor
         residual = gap()
     u = fixed.copy()
     u[free] = sigmoid(z)
-    return FitReport(np.clip(lam, -LAMBDA_CAP, LAMBDA_CAP), u, ~free, sweeps, residual)
+    return FitReport(np.clip(lam, -LAMBDA_CAP, LAMBDA_CAP), u, events, sweeps, residual)
 
 
 def _solve(z: np.ndarray, n: np.ndarray, target: float) -> float:
@@ -195,21 +198,10 @@ def kl(s: Signatures, u: np.ndarray) -> float:
     return float(np.where(s.n1 > 0, s.n1 * -np.log(c), 0).sum() + np.where(s.n1 < s.n, (s.n - s.n1) * -np.log1p(-c), 0).sum())
 
 
-def belief(spec: SummarySpec, pats: list[Pattern], lam, pinned: list[tuple[list[int], float]] = ()) -> Column:
-    """Belief of a row as a native expression.
-
-    pinned lists (patterns of a signature, value): exact beliefs of fixed signatures; multipliers at
-    the cap give the same within 1e-12 where none is listed.
-    """
+def belief(spec: SummarySpec, pats: list[Pattern], lam, pinned=()) -> Column:
+    """Belief of a row as a native expression; pinned is that of the fit report (exact beliefs where rates are 0 or 1)."""
     z = reduce(lambda a, b: a + b, [F.when(matches(spec, p), F.lit(float(x))).otherwise(F.lit(0.0)) for p, x in zip(pats, lam)], F.lit(0.0))
     u = F.lit(1.0) / (F.lit(1.0) + F.exp(-z))
-    if pinned:
-        masks = _mask_columns(spec, pats)
-        for members, value in pinned:
-            at = [sum(1 << (i % _CHUNK) for i in members if i // _CHUNK == c) for c in range(len(masks))]
-            u = F.when(reduce(lambda a, b: a & b, [m == F.lit(x).cast("long") for m, x in zip(masks, at)]), F.lit(float(value))).otherwise(u)
+    for j, value in reversed(list(pinned)):
+        u = F.when(matches(spec, pats[j]), F.lit(float(value))).otherwise(u)
     return u
-
-
-def pinned_signatures(s: Signatures, report: FitReport) -> list[tuple[list[int], float]]:
-    return [(np.flatnonzero(s.member[i]).tolist(), float(report.u[i])) for i in np.flatnonzero(report.pinned)]

@@ -328,7 +328,7 @@ def q_greedy(spark, sf_dir, name, method, k=4, size=SIZE, **more):
 
 def q_greedy_k2(spark, sf_dir, name, method, **more):
     df, spec = log(spark, sf_dir, name)
-    s = methods.run(method, df, spec, Stop(max_patterns=2), Sampler(SIZE, SEED), **more)
+    s = methods.run(method, df, spec, Stop(max_patterns=2), Sampler(SIZE, SEED, kind="per_round"), **more)
     return shown(s.to_df(spark).filter("rank = 2"), spec, F.col("support").alias("n"), "ones", F.round("gain", 6).alias("gain"))
 
 

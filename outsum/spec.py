@@ -66,14 +66,14 @@ class Stop:
 class Sampler:
     """A uniform sample of ``size`` rows, drawn anew each round unless ``redraw`` is off.
 
-    kind: 'per_round' takes the least hashes under a salt of the round; 'blocks' draws the samples
-    of ``rounds`` rounds in one pass and cuts them apart.
+    kind: 'blocks' draws disjoint samples of many rounds in one pass over the table and cuts them
+    apart; 'per_round' takes the least hashes under a salt of the round, one pass a round.
     """
 
     size: int
     seed: int = 0
     redraw: bool = True
-    kind: str = "per_round"
+    kind: str = "blocks"
     rounds: int = 50
 
 

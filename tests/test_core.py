@@ -177,7 +177,7 @@ def test_gain_can_rise_again(spark):
 
     def gain_after(pats):
         s = scaling.signatures(cells, spec, pats)
-        u = scaling.belief(spec, pats, scaling.fit(s, TIGHT).lam, scaling.pinned_signatures(s, scaling.fit(s, TIGHT)))
+        u = scaling.belief(spec, pats, scaling.fit(s, TIGHT).lam, scaling.fit(s, TIGHT).pinned)
         return as_dict(cand.full_cube(cells, spec, u).withColumn("gain", gains.estimated()), spec, "gain")[x][0]
 
     before = gain_after([Pattern.root(spec)])
