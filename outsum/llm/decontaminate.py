@@ -6,7 +6,8 @@ fingerprints of its first and its last stretch of that size are indexed: 64 bits
 all block values within ``BLOCK_RADIUS`` bits of an indexed one.  Two fingerprints within
 ``RADIUS`` bits agree that well in some block, so no such pair is missed.
 Every window of every document is fingerprinted for each class from running bit sums (a few
-nanoseconds a window), looked up, and compared in full; a window within ``RADIUS`` bits is lined up
+nanoseconds a window) and looked up; those found that hold a shingle of some item are compared in
+full, and a window within ``RADIUS`` bits is lined up
 with the whole item, and the pair counts if the weighted Jaccard similarity of their shingle
 multisets is ``THRESHOLD`` or more.  A shingle weighs less the more items share it.
 
@@ -38,6 +39,7 @@ RADIUS = 4 * (BLOCK_RADIUS + 1) - 1
 LADDER = 1.2
 ITEMS = 2000
 STRETCH = 40_000
+MARK_BITS = 20
 _PUNCT = np.zeros(256, bool)
 _PUNCT[list(b".,;:!?\"'()[]{}<>*_#%&$|")] = True
 
@@ -105,6 +107,8 @@ class Index:
                 m = size_class(len(x))
                 ends = np.unique([0, len(x) - m])
                 by_class.setdefault(m, []).append((fingerprints(bit_sums(x), m)[ends], np.full(len(ends), k), ends))
+        self.marks = np.zeros(1 << MARK_BITS, bool)
+        self.marks[(held >> np.uint64(64 - MARK_BITS)).astype(np.int64)] = True
         near = _near(BLOCK_RADIUS)
         self.classes = {}
         for m, rows in sorted(by_class.items()):
@@ -140,6 +144,7 @@ class Index:
         seen: set[tuple[int, int]] = set()
         for lo in range(0, len(g), STRETCH):
             part = g[lo : lo + STRETCH + longest]
+            shared = np.concatenate([[0], np.cumsum(self.marks[(part >> np.uint64(64 - MARK_BITS)).astype(np.int64)])])
             sums = bit_sums(part)
             for m, (fp, item, off, blocks) in self.classes.items():
                 if len(part) < m:
@@ -147,6 +152,7 @@ class Index:
                 own = fingerprints(sums, m)[:STRETCH]
                 v = own.view(np.uint16).reshape(-1, 4)
                 hit = np.flatnonzero(blocks[0][v[:, 0]] | blocks[1][v[:, 1]] | blocks[2][v[:, 2]] | blocks[3][v[:, 3]])
+                hit = hit[shared[hit + m] > shared[hit]]  # a window without a shingle of any item is similar to none
                 if not len(hit):
                     continue
                 doc = np.searchsorted(w.bounds, hit + lo, "right") - 1
