@@ -452,6 +452,10 @@ def oracle_sql() -> dict[str, str]:
         o[f"belief_{name}"] = sql.fit(name, rules, f"SELECT {d}, n, round({u}, 4) AS u FROM cells, f")
         o[f"kl_{name}"] = sql.fit(name, rules, f"SELECT round({loss}, 3) AS kl FROM cells, f")
         o[f"info_gain_{name}"] = sql.fit(name, rules, f"SELECT round((SELECT {flat} FROM cells) - {loss}, 3) AS gain FROM cells, f")
+        prefix = " UNION ALL ".join(
+            f"SELECT {i} AS rank, kl FROM ({sql.fit(name, rules[:i], f'SELECT sum(-n1 * ln({sql.belief(rules[:i])}) - (n - n1) * ln(1 - {sql.belief(rules[:i])})) AS kl FROM cells, f')})" for i in range(1, k + 1)
+        )
+        o[f"marginal_gain_{name}"] = f"SELECT rank, count(*) OVER (ORDER BY rank)::BIGINT AS size, round(kl, 3) AS kl, round(lag(kl) OVER (ORDER BY rank) - kl, 3) AS drop FROM ({prefix})"
         o[f"coverage_{name}"] = f"WITH {sql.with_cells(name)} SELECT sum(n)::BIGINT AS n, sum(CASE WHEN {some} THEN n ELSE 0 END)::BIGINT AS covered, sum(CASE WHEN {some} THEN n1 ELSE 0 END)::BIGINT AS covered_ones FROM cells"
         o[f"uncovered_{name}"] = f"WITH {sql.with_cells(name)} SELECT * FROM cells WHERE NOT ({some})"
         pairs = " UNION ALL ".join(f"SELECT {i + 1} AS i, {j + 1} AS j, coalesce(sum(n), 0)::BIGINT AS n FROM cells WHERE ({sql.condition(rules[i])}) AND ({sql.condition(rules[j])})" for i in range(k) for j in range(i + 1, k))
