@@ -177,7 +177,7 @@ def _step(weights: np.ndarray, squares: np.ndarray, at: np.ndarray, target: np.n
     g = -_softmax(weights, at)
     g[np.arange(len(g)), target] += 1
     flat = at.ravel()
-    order = np.argsort(flat, kind="stable")
+    order = np.argsort(flat.astype(np.int16), kind="stable")  # buckets fit 15 bits, which sort by radix
     keys = flat[order]
     head = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
     sums = np.add.reduceat(g[order // at.shape[1]], head, axis=0)
