@@ -233,7 +233,7 @@ def identify(docs: DataFrame, model: dict) -> DataFrame:
     def emit(batches):
         for b in batches:
             text = b.column("text")
-            for i, j in wh.slices(text):
+            for i, j in wh.slices(text, 4 << 20):  # texts step through Viterbi together
                 part = text.slice(i, j - i)
                 pred, score, bounds, label = label_texts(part, shared.value)
                 if len(label) and shared.value["langs"]:

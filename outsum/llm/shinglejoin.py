@@ -82,10 +82,10 @@ def frequent_shingles(docs: DataFrame, k: int) -> np.ndarray:
 
     def emit(batches):
         for b in batches:
-            for _, h, at in _sets(b, k):
-                v, n = np.unique(h, return_counts=True)
-                keep = n >= max(4, FREQUENT_SHARE * (len(at) - 1))
-                yield pa.record_batch([v[keep].view(np.int64), n[keep]], names=["h", "n"])
+            parts = [h for _, h, _ in _sets(b, k)]
+            v, n = np.unique(np.concatenate(parts), return_counts=True) if parts else (_EMPTY, np.zeros(0, np.int64))
+            keep = n >= max(4, FREQUENT_SHARE * b.num_rows)
+            yield pa.record_batch([v[keep].view(np.int64), n[keep]], names=["h", "n"])
 
     top = docs.select("text").mapInArrow(emit, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "h").limit(FREQUENT).toPandas()
     return top["h"].to_numpy(np.int64).view(np.uint64)[::-1].copy()

@@ -26,7 +26,7 @@ _RINV = pow(_R, -1, 1 << 64)
 _Q = 0xD1B54A32D192ED03 | 1
 _QINV = pow(_Q, -1, 1 << 64)
 #: Bytes hashed at a time.
-CHUNK = 1 << 19
+CHUNK = 1 << 17
 
 _tables: dict[int, np.ndarray] = {}
 
@@ -82,7 +82,7 @@ def buffers(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data[off[0] : off[-1]], off - off[0]
 
 
-def slices(arr: pa.Array, limit: int = 4 << 20) -> Iterator[tuple[int, int]]:
+def slices(arr: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Ranges of texts of about ``limit`` bytes each (one longer text stands alone)."""
     _, off = buffers(arr)
     i, n = 0, len(arr)
@@ -143,7 +143,7 @@ def gram_hash(h: np.ndarray, start: np.ndarray, length) -> np.ndarray:
     out = np.empty(len(start), np.uint64)
     length = np.broadcast_to(np.asarray(length, np.int64), start.shape)
     end = start + length
-    step = 1 << 18
+    step = 1 << 16
     for i in range(0, len(start), step):
         s, e = start[i : i + step], end[i : i + step]
         lo, hi = int(s.min()), int(e.max())
