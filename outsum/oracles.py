@@ -35,6 +35,9 @@ ROWS = {
     "vec": "SELECT vec_id::VARCHAR AS id, " + ", ".join(f"(embedding[{i}] >= 0)::INT AS s{i}" for i in range(1, 7)) + ", (label < 5)::INT AS v FROM embeddings",
 }
 
+DIMS |= {"doc_toxic": DIMS["doc"], "event_purchase": DIMS["event"][1:]}
+ROWS |= {"doc_toxic": ROWS["doc"].replace("quality::INT", "toxic::INT"), "event_purchase": ROWS["event"].replace("event_type, ", "").replace("(value > 50)", "(event_type = 'purchase')")}
+
 
 def _value(x) -> str:
     return f"'{x}'" if isinstance(x, str) else str(x)

@@ -419,6 +419,9 @@ def queries() -> dict:
         "greedy_cube_exact": q_exact, "exercise_summary": q_exercise, "tree_multiway": partial(q_tree, name="event_planted", split="multiway"), "tree_binary": partial(q_tree, name="event_planted", split="binary"),
         "nested_gain": partial(q_nested, name="event_planted"), "cover": partial(q_cover, name="event_planted"), "random_patterns": partial(q_random, name="event_planted"),
     }
+    for name in ("doc", "doc_toxic", "event_purchase", "turn", "page", "vec"):  # which factors drive an outcome
+        q[f"factors_{name}"] = partial(q_greedy, name=name, method="meet_global", k=4)
+        q[f"gain_round1_{name}"] = partial(q_gain_round1, name=name)
     for kind in ("tumbling", "sliding", "session"):
         q[f"stream_cells_{kind}"] = partial(q_stream, kind=kind)
     for name, fn in (("x1_sample_size", "sample_size_curve"), ("x2_gain_source", "gain_source_ablation"), ("x3_redundancy", "redundancy_curve"), ("x4_methods", "method_comparison"), ("x6_plans", "plan_race"), ("x7_local", "local_race"), ("x8_budget", "budget_frontier"), ("x9_rows", "scale_rows"), ("x10_dims", "scale_dims"), ("x11_full_cube", "full_cube_round")):
@@ -434,6 +437,8 @@ def oracle_sql() -> dict[str, str]:
         o[f"cube_{name}"], o[f"cube_size_{name}"] = sql.cube(name), sql.cube_size(name)
     for name in ("order_planted", "event_planted", "turn"):
         o[f"gain_round1_{name}"] = sql.gain_round1(name)
+    for name in ("doc", "doc_toxic", "event_purchase", "page", "vec"):
+        o[f"gain_round1_{name}"] = sql.gain_round1(name)
     n, a = "order_planted", (SIZE, SEED)
     glob = sql.sample_cube_global(n, *a)
     o |= {

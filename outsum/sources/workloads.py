@@ -102,6 +102,7 @@ def vec_log(spark, sf_dir):
 
 
 LOGS = {"order": order_log, "line": line_log, "star": star_log, "event": event_log, "doc": doc_log, "turn": turn_log, "page": page_log, "vec": vec_log}
+LOGS |= {"doc_toxic": lambda spark, sf_dir: doc_log(spark, sf_dir, "toxic"), "event_purchase": lambda spark, sf_dir: event_log(spark, sf_dir, "purchase")}
 
 #: Planted patterns and their multipliers (fixed values).
 PLANTED = {
