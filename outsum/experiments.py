@@ -26,6 +26,14 @@ def timed(fn):
     return out, time.monotonic() - began
 
 
+def guarded(fn):
+    """(result, seconds, status): a method that runs out of memory or refuses its input counts as N/A."""
+    try:
+        return (*timed(fn), "ok")
+    except Exception as e:  # Spark reports an executor's lack of memory as one of many errors
+        return None, 0.0, f"N/A: {type(e).__name__}"
+
+
 def repeat(fn, seeds=range(5)) -> list:
     """fn(seed) for each seed: sampled methods are judged by their mean."""
     return [fn(s) for s in seeds]
@@ -55,7 +63,7 @@ def _frame(spark, rows: list, schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def sample_size_curve(spark, sf_dir, sizes=(16, 128, 1024), seeds=(0, 1), k: int = 5, log: str = "order") -> DataFrame:
+def sample_size_curve(spark, sf_dir, sizes=(16, 128, 1024), seeds=(0,), k: int = 5, log: str = "order") -> DataFrame:
     """Gain and time of the local cube method by sample size, beside the cube of the table."""
     p = Prepared(spark, sf_dir, log)
     full, full_s = p.run("cube_global", k)
@@ -68,7 +76,7 @@ def sample_size_curve(spark, sf_dir, sizes=(16, 128, 1024), seeds=(0, 1), k: int
     return _frame(spark, rows, "size int, seed int, gain double, retained double, seconds double, full_gain double, full_seconds double")
 
 
-def gain_source_ablation(spark, sf_dir, sizes=(2, 16, 128), seeds=(0, 1), k: int = 5, log: str = "order") -> DataFrame:
+def gain_source_ablation(spark, sf_dir, sizes=(2, 16, 128), seeds=(0,), k: int = 4, log: str = "order") -> DataFrame:
     """The same samples and candidates, with the gain over the sample or over the table."""
     p = Prepared(spark, sf_dir, log)
     rows = []
@@ -101,10 +109,9 @@ def method_comparison(spark, sf_dir, logs=("order",), k: int = 6, seeds=(0,), tr
             for seed in seeds if size else (0,):
                 s, sec = p.run(method, k, size or 16, seed)
                 rows += [(log, method, seed, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)]
-        s, sec = timed(lambda p=p: baselines.nested_gain(p.df, p.spec, Stop(max_patterns=k), 0.1, p.cells))
-        rows += [(log, "nested_gain", 0, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)]
-        s, sec = timed(lambda p=p: baselines.cover(p.df, p.spec, Stop(max_patterns=k), 0.6, cells=p.cells))
-        rows += [(log, "cover", 0, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)]
+        for name, fn in (("nested_gain", lambda p=p: baselines.nested_gain(p.df, p.spec, Stop(max_patterns=k), 0.1, p.cells)), ("cover", lambda p=p: baselines.cover(p.df, p.spec, Stop(max_patterns=k), 0.6, cells=p.cells))):
+            s, sec, status = guarded(fn)
+            rows += [(log, name, 0, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)] if s else [(log, f"{name} {status}", 0, 0, None, None)]
         for split in ("multiway", "binary") if trees else ():
             points, sec = baselines.tree_grid(p.df, p.spec, split, (0.01, 0.25), (64,), max_depth=3, cells=p.cells)
             rows += [(log, f"tree_{split}", 0, leaves, gain, sec) for _, _, leaves, gain in points]
