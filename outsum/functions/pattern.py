@@ -56,12 +56,6 @@ def matches(spec: SummarySpec, p: Pattern) -> Column:
     return reduce(lambda a, b: a & b, tests) if tests else F.lit(True)
 
 
-def agreement(spec: SummarySpec, row) -> Column:
-    """Mask of the dimensions in which a row equals a given one."""
-    same = [F.when(F.col(d).eqNullSafe(F.lit(v)) if v is not None else F.col(d).isNull(), F.lit(spec.bit(j))).otherwise(F.lit(0)) for j, (d, v) in enumerate(zip(spec.dims, row))]
-    return reduce(lambda a, b: a + b, same).cast("long")
-
-
 def meet_wild(spec: SummarySpec, other: str = "s_") -> Column:
     """Wildcard mask of the meet of a row with another whose columns carry the prefix ``other``."""
     return reduce(lambda a, b: a + b, [F.when(F.col(d).eqNullSafe(F.col(other + d)), F.lit(0)).otherwise(F.lit(spec.bit(j))) for j, d in enumerate(spec.dims)]).cast("long")

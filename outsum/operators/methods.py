@@ -6,7 +6,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.pattern import Pattern, matches
+from ..functions import gain as gains
+from ..functions.pattern import Pattern, masked
 from ..plans import candidates as cand
 from ..plans import cells as cell_plans
 from ..plans import sampling, scaling
@@ -47,8 +48,6 @@ def cube_exact(df: DataFrame, spec: SummarySpec, stop: Stop, fit: FitOptions | N
         d = s.cells.select(*spec.dims, "n", "n1", F.concat_ws("-", *[m.cast("string") for m in masks]).alias("sig"))
         sets = d.groupBy(*spec.dims, "sig").agg(F.sum("n").alias("n"), F.sum("n1").alias("n1"))
         wide = sets.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(spec.full).cast("long"))).alias("wild"))
-        from ..functions.pattern import masked
-
         c = wide.select("wild", *masked(spec), "sig", "n", "n1").groupBy("wild", *spec.dims, "sig").agg(F.sum("n").alias("n"), F.sum("n1").alias("n1"))
         c = c.groupBy("wild", *spec.dims).agg(F.collect_list(F.struct("sig", "n", "n1")).alias("parts"), F.sum("n").alias("n"), F.sum("n1").alias("ones"))
         if c.limit(max_candidates + 1).count() > max_candidates:
@@ -73,8 +72,6 @@ def cube_exact(df: DataFrame, spec: SummarySpec, stop: Stop, fit: FitOptions | N
 
         fields = ", ".join(["wild long", *[f"`{x}` {s.cells.schema[x].dataType.simpleString()}" for x in spec.dims], "n long", "ones long", "gain double"])
         scored = c.select("wild", *spec.dims, "n", "ones", "parts").mapInPandas(score, fields)
-        from ..functions import gain as gains
-
         for row in scored.orderBy(*gains.order_by(spec)).limit(len(chosen) + 1).collect():
             p = Pattern(row["wild"], tuple(row[x] for x in spec.dims))
             if p not in chosen:
@@ -156,12 +153,3 @@ METHODS = {"cube_global": cube_global, "sample_cube_local": sample_cube_local, "
 
 def run(name: str, df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sampler | None = None, **more) -> Summary:
     return METHODS[name](df, spec, stop, **more) if name == "cube_global" else METHODS[name](df, spec, stop, sampler, **more)
-
-
-def uncovered_by(df: DataFrame, spec: SummarySpec, pats: list[Pattern]) -> DataFrame:
-    out = df
-    for p in pats:
-        out = out.filter(~matches(spec, p))
-    return out
-
-
