@@ -1,4 +1,4 @@
-"""Benchmark decontamination: SimHash of item-sized windows, multi-index Hamming blocks, exact check.
+"""Benchmark decontamination: SimHash of item-sized windows, multi-index Hamming blocks, rare shingles, exact check.
 
 Words are lower-cased and stripped of outer punctuation; shingles are ``SHINGLE`` words.  Each item
 belongs to a size class (its shingle count, rounded down to a geometric ladder), and the
@@ -11,6 +11,11 @@ full, and a window within ``RADIUS`` bits is lined up
 with the whole item, and the pair counts if the weighted Jaccard similarity of their shingle
 multisets is ``THRESHOLD`` or more.  A shingle weighs less the more items share it.
 
+Fingerprints of similar texts may lie further apart than ``RADIUS``, so a second path finds every pair: a window
+that reaches ``THRESHOLD`` shares that part of the item's weight at least, hence one of the item's rarest shingles
+that together weigh more than the rest.  Around each of those in a document the similarity of every window of the
+item's size, cut at the ends of the document, comes from running sums.
+
 Items are a query set against all documents: they are shared with the tasks in blocks of at most
 ``ITEMS``, one pass over the documents a block.
 
@@ -109,6 +114,7 @@ class Index:
                 by_class.setdefault(m, []).append((fingerprints(bit_sums(x), m)[ends], np.full(len(ends), k), ends))
         self.marks = np.zeros(1 << MARK_BITS, bool)
         self.marks[(held >> np.uint64(64 - MARK_BITS)).astype(np.int64)] = True
+        self._post()
         near = _near(BLOCK_RADIUS)
         self.classes = {}
         for m, rows in sorted(by_class.items()):
@@ -119,6 +125,73 @@ class Index:
                     blocks[b, near ^ v] = True
             self.classes[m] = (fp, item, off, blocks)
 
+    def _post(self) -> None:
+        """Shingles, counts, weights and whole weight of each item, and the items of each rare shingle."""
+        self.parts, keys, owners = [], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for k, x in enumerate(self.items):
+            u, n = np.unique(x, return_counts=True)
+            at = np.searchsorted(self.held, u)
+            weight = self.weight[at]
+            total = float((weight * n).sum())
+            self.parts.append((at, n, weight, total))
+            order = np.argsort(-weight, kind="stable")
+            spent = np.cumsum((weight * n)[order])
+            rare = at[order[: int(np.searchsorted(spent, (1 - THRESHOLD) * total + 1e-9, "right")) + 1]]
+            keys.append(rare)
+            owners.append(np.full(len(rare), k))
+        key = np.concatenate(keys)
+        order = np.argsort(key, kind="stable")
+        self.owner = np.concatenate(owners)[order]
+        self.post = np.searchsorted(key[order], np.arange(len(self.held) + 1))
+
+    def windows(self, g: np.ndarray, bounds: np.ndarray, last: np.ndarray):
+        """(text number, item number, first shingle, end) of the best window around each run of rare shingles, if similar."""
+        at = np.flatnonzero(self.marks[(g >> np.uint64(64 - MARK_BITS)).astype(np.int64)])
+        if not len(at) or not len(self.held):
+            return
+        held = np.minimum(np.searchsorted(self.held, g[at]), len(self.held) - 1)
+        doc = np.searchsorted(bounds, at, "right") - 1
+        ok = (self.held[held] == g[at]) & (at < last[doc])
+        at, held, doc = at[ok], held[ok], doc[ok]
+        times = self.post[held + 1] - self.post[held]
+        hit = np.repeat(np.arange(len(at)), times)
+        item = self.owner[np.arange(len(hit)) - np.repeat(np.cumsum(times) - times, times) + np.repeat(self.post[held], times)]
+        order = np.lexsort((hit, item, doc[hit]))
+        hit, item = hit[order], item[order]
+        p, d = at[hit], doc[hit]
+        size = np.array([len(x) for x in self.items])[item]
+        head = np.flatnonzero(np.concatenate([[True], (d[1:] != d[:-1]) | (item[1:] != item[:-1]) | (p[1:] - p[:-1] >= size[1:])])) if len(p) else np.zeros(0, np.int64)
+        for i, j in zip(head.tolist(), np.append(head[1:], len(p)).tolist()):
+            k, n, s0, s1 = int(item[i]), int(size[i]), int(p[i] - size[i] + 1), int(p[j - 1])
+            lo, hi = max(int(bounds[d[i]]), s0), min(int(last[d[i]]), s1 + n)
+            a, b = np.searchsorted(at, [lo, hi])
+            own, counts, weight, total = self.parts[k]
+            v = np.minimum(np.searchsorted(own, held[a:b]), len(own) - 1)
+            mine = own[v] == held[a:b]
+            q, v = at[a:b][mine], v[mine]
+            if weight[v].sum() < THRESHOLD * total - 1e-9:
+                continue
+            # a shingle counts in a window unless the window holds as many earlier ones as the item has
+            by = np.argsort(v, kind="stable")
+            before = np.full(len(q), s0 - 1)
+            back = np.arange(len(q)) - counts[v[by]]
+            full = back >= np.searchsorted(v[by], v[by])
+            before[by[full]] = q[by[back[full]]]
+            left, right = np.maximum(np.maximum(before, q - n) + 1, s0) - s0, np.minimum(q, s1) - s0 + 1
+            some = left < right
+            m = s1 - s0 + 1
+            gain = np.bincount(left[some], weight[v[some]], m + 1) - np.bincount(right[some], weight[v[some]], m + 1)
+            common = np.cumsum(gain)[:m]
+            each = np.ones(hi - lo)
+            each[at[a:b] - lo] = self.weight[held[a:b]]
+            sums = np.concatenate([[0.0], np.cumsum(each)])
+            start = np.arange(s0, s1 + 1)
+            first, end = np.maximum(start, lo), np.minimum(start + n, hi)
+            similar = common / (total + sums[end - lo] - sums[first - lo] - common)
+            top = int(similar.argmax())
+            if similar[top] >= THRESHOLD - 1e-9:
+                yield int(d[i]), k, int(first[top]), int(end[top])
+
     def weigh(self, x: np.ndarray) -> np.ndarray:
         if not len(self.held):
             return np.ones(len(x))
@@ -170,6 +243,10 @@ class Index:
                         s = self.similarity(k, g[first:end])
                         if s >= THRESHOLD and s > best.get((d, k), (0.0, 0, 0))[0]:
                             best[d, k] = (s, first - int(w.bounds[d]), end - first + SHINGLE - 1)
+        for d, k, first, end in self.windows(g, w.bounds, last):
+            s = self.similarity(k, g[first:end])
+            if s >= THRESHOLD and s > best.get((d, k), (0.0, 0, 0))[0]:
+                best[d, k] = (s, first - int(w.bounds[d]), end - first + SHINGLE - 1)
         return [(d, k, a, n, s) for (d, k), (s, a, n) in sorted(best.items())]
 
 

@@ -259,6 +259,35 @@ def test_blocks_miss_nothing_in_the_radius():
         assert any(blocks[i][p] for i, p in enumerate(parts))
 
 
+def test_decontamination_finds_all_that_brute_force_finds():
+    rnd = random.Random(8)
+    items = [words(n, 900 + n, 5000) for n in (24, 50, 52, 55, 59, 80, 120, 200)]
+    items += [items[3], words(30, 1, 5000) + items[5][:40], ["la"] * 30 + words(40, 2, 5000)]
+    ix = decontaminate.Index(list(range(len(items))), [" ".join(x) for x in items])
+    texts, planted = [], 0
+    for i in range(160):
+        part = list(items[i % len(items)])
+        for _ in range(rnd.choice([1, 1, 2, 3])):  # edits in mid-item
+            at = rnd.randrange(5, len(part) - 5)
+            part[at : at + 1] = rnd.choice([["edit"], ["edit"], [], [part[at], "more"]])
+        if i % 5 == 0:
+            part = part[rnd.randrange(6) : len(part) - rnd.randrange(6)]
+        before, after = (words(n, 2000 + 2 * i + e, 5000) for e, n in enumerate((0 if i % 4 == 0 else 60, 0 if i % 8 == 0 else 60)))
+        texts.append(" ".join(before + part + after))
+    texts += ["la " * 400, "", "one two"]
+    want = {}
+    for d, t in enumerate(texts):
+        g = decontaminate.shingles(decontaminate.plain_words(pa.array([t])))
+        for k, x in enumerate(ix.items):
+            if 2 * np.isin(g, x).sum() < len(x):
+                continue
+            s = max(ix.similarity(k, g[max(i, 0) : i + len(x)]) for i in range(1 - len(x), len(g)))
+            if s >= decontaminate.THRESHOLD:
+                want[d, k] = s
+    got = {(d, k): s for d, k, _, _, s in ix.matches(pa.array(texts))}
+    assert len(want) > 60 and got == pytest.approx(want)
+
+
 # --- 6 quality ---
 
 
