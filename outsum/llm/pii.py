@@ -13,7 +13,8 @@ by the base scanners and a few secret formats, and on generated rewritings of th
 generated harmless numbers (``_generated``), with a fixed seed.
 
 Edge cases: null text counts as empty; no digits, ``@`` or ``=`` means no spans; texts of any length are
-scanned once, islands are cut at ``ISLAND`` tokens; rows are independent, so ids, repeats and extra
+scanned once, islands have any length and are scored ``ISLAND`` tokens at a time; a token over ``LONG`` characters is
+cut into the pieces between its delimiters, none of which is shortened; rows are independent, so ids, repeats and extra
 columns do not matter; an empty corpus trains on the generated examples alone.
 """
 
@@ -21,6 +22,7 @@ from __future__ import annotations
 
 import random
 import re
+from bisect import bisect_left
 
 import numpy as np
 import pandas as pd
@@ -33,6 +35,7 @@ from .common import bounded_batches, table
 KINDS = ("email", "ip", "card", "phone", "secret")
 MAX_TOKENS = 5
 ISLAND = 60
+LONG = 400
 SAMPLE = 2000
 #: Margin by which an added span must beat leaving its tokens alone, in log odds.
 MARGIN = 1.0
@@ -104,6 +107,9 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 # --- the semi-Markov model -----------------------------------------------------------------------
 
 _TOKEN = re.compile(r"[^\x20\x09-\x0D]+")
+_SPACE = " \t\n\v\f\r"
+#: Pieces of a long token: between the delimiters of JSON and markup, in one with URLs between those of URLs too.
+_PIECE, _URL_PIECE = re.compile(r"[^\"'`,;:{}\[\]()<>|\\]+"), re.compile(r"[^\"'`,;:{}\[\]()<>|\\/?&#]+")
 #: Words that announce a kind.
 CUES = {
     "email": "mail email e-mail contact write".split(),
@@ -172,29 +178,46 @@ def span_features(text: str, lo: int, hi: int, n_tokens: int, before: tuple[str,
     return f
 
 
+def pieces(text: str, lo: int, hi: int) -> list[tuple[int, int]]:
+    """The token itself, or the pieces of a long one."""
+    if hi - lo <= LONG:
+        return [(lo, hi)]
+    return [m.span() for m in (_URL_PIECE if text.find("://", lo, hi) >= 0 else _PIECE).finditer(text, lo, hi)]
+
+
 def islands(text: str, spans: list[tuple[int, int, int]]):
     """Token lists around digits, ``@`` and ``=``; base spans split them."""
-    busy = sorted((s, e) for s, _, e in spans)
+    busy: list[list[int]] = []
+    for s, e in sorted((s, e) for s, _, e in spans):
+        if busy and s <= busy[-1][1]:
+            busy[-1][1] = max(busy[-1][1], e)
+        else:
+            busy.append([s, e])
+    starts = [s for s, _ in busy]
     out, last = [], -1
     for m in _ANY.finditer(text):
         if m.start() < last:
             continue
         lo = m.start()
         for _ in range(3):  # the tokens before
-            lo = max(text.rfind(" ", 0, max(lo - 1, 0)), text.rfind("\n", 0, max(lo - 1, 0)), 0, lo - 80)
+            near = max(lo - 80, 0)
+            lo = max(text.rfind(" ", near, max(lo - 1, 0)), text.rfind("\n", near, max(lo - 1, 0)), near)
         lo = max(lo, last, 0)
+        while lo > max(last, 0) and text[lo] not in _SPACE and text[lo - 1] not in _SPACE:
+            lo -= 1
         tokens, empty = [], 0
         for t in _TOKEN.finditer(text, lo):
-            if t.start() - lo > 4000 or len(tokens) >= ISLAND or empty >= 3:
+            if empty >= 3:
                 break
-            hot = bool(_ANY.search(t.group()[:400]))
+            hot = bool(_ANY.search(text, t.start(), t.end()))
             empty = 0 if hot else empty + (t.start() > m.start())
-            tokens.append((t.start(), min(t.end(), t.start() + 400)))
+            tokens += pieces(text, t.start(), t.end())
             last = t.end()
         last = max(last, m.end())
         part = []
         for a, b in tokens:
-            if any(s < b and a < e for s, e in busy):
+            i = bisect_left(starts, b) - 1
+            if i >= 0 and a < busy[i][1]:
                 if part:
                     out.append(part)
                 part = []
@@ -205,18 +228,21 @@ def islands(text: str, spans: list[tuple[int, int, int]]):
     return [p for p in out if any(_ANY.search(text, a, b) for a, b in p)]
 
 
-def candidates(text: str, tokens: list[tuple[int, int]]):
-    """(i, j, features) of segments of tokens i..j-1 that begin and end with a digit, ``@`` or ``=`` in the token, or spell out an ``at``."""
-    words = [text[a:b].strip(_TRIM + "=").lower() for a, b in tokens]
-    hot = [bool(_ANY.search(text, a, b)) for a, b in tokens]
+def candidates(text: str, tokens: list[tuple[int, int]], lo: int = 0, hi: int | None = None):
+    """(i, j, features) of segments of tokens i..j-1 that begin and end with a digit, ``@`` or ``=`` in the token, or spell out an ``at``; i from lo to hi - 1."""
+    hi = len(tokens) if hi is None else min(hi, len(tokens))
+    off = max(0, lo - 2)
+    near = tokens[off : hi + MAX_TOKENS]
+    words = [text[a:b].strip(_TRIM + "=").lower() for a, b in near]
+    hot = [bool(_ANY.search(text, a, b)) for a, b in near]
     out = []
-    for i in range(len(tokens)):
-        for j in range(i + 1, min(i + MAX_TOKENS, len(tokens)) + 1):
-            if "\n" in text[tokens[i][0] : tokens[j - 1][1]]:
+    for i in range(lo - off, hi - off):
+        for j in range(i + 1, min(i + MAX_TOKENS, len(near)) + 1):
+            if "\n" in text[near[i][0] : near[j - 1][1]]:
                 break
             edges = hot[i] and hot[j - 1] or j - i > 2 and "at" in words[i + 1 : j - 1]
             if edges:
-                out.append((i, j, span_features(text, tokens[i][0], tokens[j - 1][1], j - i, tuple(words[max(0, i - 2) : i]))))
+                out.append((i + off, j + off, span_features(text, near[i][0], near[j - 1][1], j - i, tuple(words[max(0, i - 2) : i]))))
     return out
 
 
@@ -334,9 +360,15 @@ def train(texts: list[str], epochs: int = 6, rate: float = 0.3, decay: float = 1
 def added_spans(text: str, base: list[tuple[int, int, int]], weights: dict) -> list[tuple[int, int, int]]:
     out = []
     for part in islands(text, base):
-        cands = candidates(text, part)
+        cands, scores = [], []
+        for lo in range(0, len(part), ISLAND):
+            some = candidates(text, part, lo, lo + ISLAND)
+            for c, row in zip(some, _scores(some, weights)):
+                if row.max() > MARGIN:  # others are in no best segmentation
+                    cands.append((c[0], c[1], ()))
+                    scores.append(row)
         if cands:
-            for i, j, k in decode(len(part), cands, _scores(cands, weights)):
+            for i, j, k in decode(len(part), cands, np.array(scores)):
                 a, b = trimmed(text, part[i][0], part[j - 1][1])
                 if b > a:
                     out.append((a, k, b))

@@ -137,6 +137,19 @@ def test_semi_markov_adds_spans_and_keeps_base(spark):
     assert masked[3] == "one"
 
 
+def test_added_spans_see_whole_texts():
+    weights = pii.train([])
+    at = lambda text, span, kind: (text.index(span), kind, text.index(span) + len(span)) in pii.find(text, weights)[1]
+    key = "0641917ea4e9feb9cda83477b57ac2654884f485"
+    filler = ",".join(f'"name{chr(97 + i % 26)}":"some words"'.replace(" ", "_") for i in range(60))
+    assert at("data {" + filler + ',"token":"' + key + '","more":1} end', key, 4)
+    assert at("see https://host.example/" + "path/" * 100 + "?lang=en&token=" + key + "&x=y now", key, 4)
+    for n in range(50, 70):
+        assert at("12 " * n + "call (555) 123-4567 " + "34 " * 30, "(555) 123-4567", 3), n
+    long = "token " + "".join(random.Random(1).choices("abcdef0123456789", k=900))
+    assert [e for _, _, e in pii.find(long + " and words", weights)[1]] == [len(long)]
+
+
 def test_segment_marginals_sum_to_paths():
     cands = [(0, 1, ["a"]), (0, 2, ["b"]), (1, 3, ["c"])]
     s = np.random.default_rng(0).normal(size=(3, len(pii.KINDS)))
