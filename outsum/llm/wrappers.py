@@ -12,7 +12,8 @@ From its wrapper a host gets the paths of its main regions: article, else main,
 as content, else the deepest node that holds most of the variable text outside boilerplate roles.
 Extraction reads every page, keeps the text under main regions, and leaves out boilerplate roles (menus,
 headers, footers, sidebars, notices, adverts, forms, scripts, styles, reader comments) by tag, role
-and name, and slots that are constant over the host outside an article.
+and name, and slots that are constant over the host outside an article: the same whole text, by a digest where it is long, on
+``CONSTANT_PAGES`` pages of different words.  Where nothing else is left of a page, its constant slots stay.
 
 Edge cases: null or empty html gives an empty text; a null url belongs to the host of the empty name;
 a page that lacks its host's main region is judged by its own wrapper; a page of plain text is kept
@@ -22,6 +23,7 @@ through; an empty table gives no rows.
 
 from __future__ import annotations
 
+import hashlib
 import html as html_lib
 import json
 import re
@@ -135,31 +137,48 @@ def boilerplate(tag: str, name: str, role: str, inside: bool) -> bool:
     return bool(name) and tag not in ("html", "body", "article", "main") and not DROP_NAMES.isdisjoint(name.split())
 
 
-# --- wrappers: [symbol, role, optional, repeated, pages, constant or None, variable letters, link letters, children] ---
+# --- wrappers: [symbol, role, optional, repeated, up to CONSTANT_PAGES different pages, constant or None, variable letters, link letters, children] ---
 
 SYM, ROLE, OPT, REP, PAGES, CONST, CHARS, LINKS, KIDS = range(9)
 
 
-def wrapper(node: Node, depth: int = 0, link: bool = False) -> list:
+def _digest(text: str) -> str:
+    return hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=12).hexdigest()
+
+
+def _all_text(node: Node) -> str:
+    """The words of a page: pages that differ in tags and attributes alone count as copies."""
+    out, todo = [], [node]
+    while todo:
+        k = todo.pop()
+        if isinstance(k, str):
+            out.append(k)
+        else:
+            todo += reversed(k.kids)
+    return " ".join(" ".join(out).split())
+
+
+def wrapper(node: Node, depth: int = 0, link: bool = False, page: str = "") -> list:
     """The wrapper of one page: equal neighbours fold into one repeated child."""
+    page = page or _digest(_all_text(node))
     text = " ".join(" ".join(k for k in node.kids if isinstance(k, str)).split())
     link = link or node.tag == "a"
     kids: list[list] = []
     if depth < DEPTH:
         for k in node.kids:
             if isinstance(k, Node):
-                w = wrapper(k, depth + 1, link)
+                w = wrapper(k, depth + 1, link, page)
                 if kids and kids[-1][SYM] == w[SYM]:
                     kids[-1] = align(kids[-1], w, repeated=True)
                 else:
                     kids.append(w)
-    return [node.symbol, node.role, False, False, 1, text[:200], len(text), len(text) if link else 0, kids]
+    return [node.symbol, node.role, False, False, [page], text if len(text) <= 60 else f"{text[:30]} {_digest(text)}", len(text), len(text) if link else 0, kids]
 
 
 def align(a: list, b: list, repeated: bool = False) -> list:
     """Least general union-free wrapper of two with the same symbol."""
     return [
-        a[SYM], a[ROLE] or b[ROLE], a[OPT] or b[OPT], a[REP] or b[REP] or repeated, a[PAGES] if repeated else a[PAGES] + b[PAGES],
+        a[SYM], a[ROLE] or b[ROLE], a[OPT] or b[OPT], a[REP] or b[REP] or repeated, a[PAGES] if repeated or a[PAGES] == b[PAGES] else sorted({*a[PAGES], *b[PAGES]})[:CONSTANT_PAGES],
         a[CONST] if a[CONST] == b[CONST] else None, a[CHARS] + b[CHARS], a[LINKS] + b[LINKS], _sequence(a[KIDS], b[KIDS]),
     ]
 
@@ -236,9 +255,9 @@ def regions(w: list) -> dict:
             found["main"].append(here)
         elif name and not MAIN_NAMES.isdisjoint(name.split()) and tag in ("div", "section", "td"):
             found["named"].append(here)
-        if node[CONST] and node[PAGES] >= CONSTANT_PAGES and not node[REP]:
+        if node[CONST] and len(node[PAGES]) >= CONSTANT_PAGES and not node[REP]:
             constant.append("/".join(here))
-        own = 0 if node[CONST] and node[PAGES] >= CONSTANT_PAGES else max(0, node[CHARS] - node[LINKS])
+        own = 0 if node[CONST] and len(node[PAGES]) >= CONSTANT_PAGES else max(0, node[CHARS] - node[LINKS])
         total = own + sum(walk(k, here, False) for k in node[KIDS])
         mass.append((here, total, len(here)))
         return total
@@ -262,7 +281,11 @@ def extract(page: str | None, model: dict | None) -> str:
     if model is None or not _holds(root, set(model["paths"])):
         own = model = regions(wrapper(root))
     paths, constant = set(model["paths"]), set(model["constant"]) if own is None else set()
-    explicit = model["explicit"]
+    return _main_text(root, paths, constant, model["explicit"]) or (_main_text(root, paths, set(), model["explicit"]) if constant else "")
+
+
+def _main_text(root: Node, paths: set[str], constant: set[str], explicit: bool) -> str:
+    """Blocks under ``paths`` outside boilerplate and constant slots."""
     blocks: list[str] = []
     line: list[str] = []
 

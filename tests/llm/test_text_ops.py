@@ -191,6 +191,19 @@ def test_constant_slots_are_boilerplate(spark):
     assert all("Same words" not in r["hx_text"] and f"Story number {r['page_id']}" in r["hx_text"] for r in got)
 
 
+def test_bodies_with_one_lead_and_copied_pages_keep_their_text(spark):
+    page = '<html><body><table><tr><td class="strip">Same words on every page here</td></tr><tr><td>{}</td></tr></table></body></html>'
+    lead = "A licence that every text of this host opens with. " * 5
+    rows = [(i, "http://lead.example/", page.format(f"{lead} Story {i} {' '.join(words(60, i))}")) for i in range(5)]
+    rows += [(10 + i, "http://copies.example/", page.format("One story " + " ".join(words(60, 9)))) for i in range(4)]
+    rows += [(30, "http://strips.example/", page.format("")), *((31 + i, "http://strips.example/", page.format(" ".join(words(60, i)))) for i in range(3))]
+    got = {r["page_id"]: r["hx_text"] for r in wrappers.extract_main(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i in range(5):
+        assert f"Story {i} " in got[i] and got[i].endswith(words(60, i)[-1]) and "Same words" not in got[i]
+    assert all(words(60, 9)[-1] in got[i] for i in range(10, 14))
+    assert all("Same words" not in got[i] and words(60, i - 31)[-1] in got[i] for i in range(31, 34))
+
+
 # --- 4 substrings ---
 
 
