@@ -12,7 +12,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from outsum.llm import components, decontaminate, langid, maxent, mixing, pii, quality, shinglejoin, substrings, urlfilter, wordhash, wrappers
+from outsum.llm import common, components, decontaminate, langid, maxent, mixing, pii, quality, shinglejoin, substrings, urlfilter, wordhash, wrappers
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -368,12 +368,81 @@ def test_lm_base_against_counts(spark):
         assert r["lm_score"] < 0
 
 
-def test_lm_lookup_and_join_agree(spark, monkeypatch):
+def test_lm_lookup_and_join_agree(spark):
     d = docs_of(spark, [" ".join(words(80, i, 200)) for i in range(20)]).select("doc_id", "text")
     one = {r["doc_id"]: (r["lm_n_known"], r["lm_base"]) for r in maxent.score(d, d).collect()}
-    monkeypatch.setattr(maxent, "LOOKUP", 20)
-    two = {r["doc_id"]: (r["lm_n_known"], r["lm_base"]) for r in maxent.score(d, d).collect()}
-    assert all(one[i][0] == two[i][0] and one[i][1] == pytest.approx(two[i][1]) for i in one)
+    for lookup in (0, 20, 150):
+        two = {r["doc_id"]: (r["lm_n_known"], r["lm_base"]) for r in maxent.score(d, d, lookup).collect()}
+        assert all(one[i][0] == two[i][0] and one[i][1] == pytest.approx(two[i][1]) for i in one)
+
+
+def test_frequent_words_are_bounded_under_ties(spark):
+    counts = spark.range(3000).selectExpr("id as w", "cast(least(id, 2000) as long) + 1 as c")
+    for limit in (0, 1, 10, 999, 1000, 1500, 3000, 5000):
+        top = [r["c"] for r in counts.filter(common.frequent(counts, "w", "c", limit)).collect()]
+        assert len(top) <= limit and len(top) >= min(limit, 3000) * 0.9 - 5
+        best = sorted((min(i, 2000) + 1 for i in range(3000)), reverse=True)
+        assert not top or min(top) >= best[len(top) - 1] * 0.9
+
+
+def lm_model(texts, lookup=30):
+    """A lexicon and trained weights without Spark."""
+    h, shape, _, first = maxent._tokens(pa.array(texts))
+    u, at, c = np.unique(h[h != maxent.END], return_index=True, return_counts=True)
+    shapes = shape[h != maxent.END][at].astype(np.int64)
+    own = np.argsort(-c, kind="stable")[:lookup]
+    rest = np.setdiff1d(np.arange(len(u)), own)
+    rare = np.stack([np.bincount(shapes[rest], weights=c[rest], minlength=maxent.RARE), np.bincount(shapes[rest], minlength=maxent.RARE)])
+    lex = maxent.Lexicon(u[own], c[own], shapes[own], len(texts), int(c.sum()), len(u), rare)
+    weights = np.zeros((lex.rows, maxent.WAYS), np.float32)
+    maxent.learn(lex, weights, np.zeros_like(weights), np.zeros(lex.rows, np.float32), h, shape, first)
+    return lex, weights, dict(zip(u.tolist(), zip(c.tolist(), shapes.tolist())))
+
+
+def test_lm_probabilities_sum_to_one_and_match_a_plain_walk():
+    texts = [" ".join(words(50, i, 60)) for i in range(80)]
+    lex, weights, counts = lm_model(texts)
+    assert (np.diff(lex.off) >= 1).all() and len(lex.off) == 1 + 1 + maxent.RARE + len(lex.words)
+    h, shape, _, first = maxent._tokens(pa.array(texts[:1]))
+    context = maxent._context(h, first)
+
+    def walk(leaf, ctx):
+        """Product over the path, one scalar step at a time."""
+        lo, hi = int(lex.off[leaf]), int(lex.off[leaf + 1])
+        p = 1.0
+        for k in range(lo, hi):
+            node = int(lex.node[k])
+            z = lex.bias[node].astype(float).copy()
+            for f in range(3 if hi - k <= maxent.TOP else maxent.BELOW):
+                row = ((int(ctx[f]) ^ int(lex.salt[node])) * 0xD1342543DE82EF95 % 2**64) >> (64 - lex.rows.bit_length() + 1)
+                z += weights[row]
+            z = np.exp(z - z.max())
+            p *= z[int(lex.place[k])] / z.sum()
+        return p
+
+    for t in (0, 7, 20):
+        assert sum(walk(leaf, context[:, t]) for leaf in range(len(lex.off) - 1)) == pytest.approx(1, abs=1e-4)
+    leaf, _ = lex.find(h, shape)
+    got = maxent.log_probability(lex, weights, h, first, leaf)
+    assert got == pytest.approx([math.log10(walk(x, context[:, t])) for t, x in enumerate(leaf.tolist())], abs=1e-3)
+
+
+def test_lm_beats_the_base_on_held_out_texts(spark):
+    rnd = random.Random(1)
+    follow = {w: rnd.sample(range(40), 3) for w in range(40)}
+
+    def text():
+        out = [rnd.randrange(40)]
+        while len(out) < 60:
+            out.append(rnd.choice(follow[out[-1]]))
+        return " ".join(f"v{x}" for x in out)
+
+    d = docs_of(spark, [text() for _ in range(400)]).select("doc_id", "text", F.lit("x").alias("score"), F.lit(1).alias("row"), F.lit(2.0).alias("LM_base"))
+    got = maxent.score(d.filter("doc_id % 5 = 0"), d.filter("doc_id % 5 <> 0"))
+    assert got.columns == ["doc_id", "score", "row", *maxent.OUTPUTS]  # other columns stay, a namesake of an output gives way
+    rows = got.collect()
+    assert len(rows) == 80 and rows[0]["score"] == "x" and rows[0]["row"] == 1
+    assert sum(r["lm_score"] for r in rows) > 0.8 * sum(r["lm_base"] for r in rows)
 
 
 def test_lm_learns_order_and_sums_to_one(spark):
