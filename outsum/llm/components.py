@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import discard, written
 
 MAX_STEPS = 40
 
@@ -35,7 +35,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     e = written(edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).filter("u > v").distinct(), "edges")
     seen = None
     for _ in range(MAX_STEPS):
-        e = written(_small_star(_large_star(e).filter("u <> v").distinct()), "edges")
+        last, e = e, written(_small_star(_large_star(e).filter("u <> v").distinct()), "edges")
+        discard(last)
         now = e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == seen:
             break

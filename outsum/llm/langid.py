@@ -6,13 +6,14 @@ word only if its training text uses the word's script.  Viterbi over the words o
 labels each word, at a fixed price for switching language, so a text in several languages falls into
 spans; the text's language is the one with most letters.
 
-Training counts features on a bounded, hash-ordered sample of the labelled texts (``SAMPLE`` of them); the
-model is one table of ``BUCKETS`` log probabilities a language.
+Training counts features on a bounded sample of the labelled texts by hash (about ``SAMPLE`` of them); the
+model is one table of ``BUCKETS`` log probabilities a language, or of fewer where labels are so many that the table
+would pass ``CELLS`` numbers: no label is left out, but features share buckets then.
 
 Edge cases: null text or text without a letter gives ``und`` and score 0; a text whose scripts no
 language uses, and ties, go to the first language by training letters and then name; without any
-labelled text every prediction is ``und``; rows are independent, so repeats, null ids and extra
-columns do not matter; long texts are handled whole.
+labelled text every prediction is ``und``; rows are independent, so repeated rows and null ids do not matter; other columns
+pass through, but for li_lang, li_score and li_spans, which are replaced; long texts are handled whole.
 """
 
 from __future__ import annotations
@@ -24,10 +25,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import wordhash as wh
-from .common import bounded_batches, crc_mod, table
+from .common import bounded_batches, crc_mod, table, without
 
 BUCKETS = 1 << 15
 SAMPLE = 20_000
+#: Numbers in the model at most (down to 64 buckets a label).
+CELLS = 1 << 23
 #: Bytes of text whose features are held at a time.
 PIECE = 1 << 19
 #: Price of a switch of language between two words, in nats.
@@ -53,7 +56,7 @@ _SCRIPT[0xEA:0xEE] = 8
 _SCRIPT[0xE1] = _SCRIPT[0xF0] = _SCRIPT[0xDC:0xE0] = 9
 
 
-def _features(w: wh.Words) -> tuple[np.ndarray, np.ndarray]:
+def _features(w: wh.Words, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     """(word number, bucket) of each feature: the word, and trigrams of its bytes with edges."""
     length = w.end - w.start
     owner = np.repeat(np.arange(len(length)), length)
@@ -63,7 +66,7 @@ def _features(w: wh.Words) -> tuple[np.ndarray, np.ndarray]:
     right = np.where(at + 1 < w.end[owner], x[np.minimum(at + 1, len(x) - 1)], 1)
     tri = (left * np.uint32(0x01000193) ^ x[at]) * np.uint32(0x01000193) ^ right
     tri = (tri * np.uint32(2654435761)) >> np.uint32(17)  # 15 bits
-    return np.concatenate([owner, np.arange(len(length))]), np.concatenate([tri.astype(np.int64) % BUCKETS, (w.h % np.uint64(BUCKETS)).astype(np.int64)])
+    return np.concatenate([owner, np.arange(len(length))]), np.concatenate([tri.astype(np.int64) % buckets, (w.h % np.uint64(buckets)).astype(np.int64)])
 
 
 def _letters(w: wh.Words) -> tuple[np.ndarray, np.ndarray]:
@@ -89,6 +92,9 @@ def train(docs: DataFrame, sample: int = SAMPLE, lang_col: str = "lang") -> dict
     if total > sample:
         share = int(sample / total * 2**31)
         d = d.filter(F.pmod(F.xxhash64("text"), F.lit(2**31)) < share)
+    labels, buckets = d.select("lang").distinct().count(), BUCKETS
+    while labels * buckets > CELLS and buckets > 64:
+        buckets //= 2
 
     def count(batches):
         held: dict[str, np.ndarray] = {}
@@ -100,13 +106,13 @@ def train(docs: DataFrame, sample: int = SAMPLE, lang_col: str = "lang") -> dict
                 if not len(w.h):
                     continue
                 own = which[i:j][w.doc()]
-                word, bucket = _features(w)
+                word, bucket = _features(w, buckets)
                 n, script = _letters(w)
                 for c in np.unique(own):
-                    row = held.setdefault(codes.dictionary[int(c)].as_py(), np.zeros(BUCKETS + len(SCRIPTS), np.int64))
-                    row[:BUCKETS] += np.bincount(bucket[own[word] == c], minlength=BUCKETS)
+                    row = held.setdefault(codes.dictionary[int(c)].as_py(), np.zeros(buckets + len(SCRIPTS), np.int64))
+                    row[:buckets] += np.bincount(bucket[own[word] == c], minlength=buckets)
                     mine = (own == c) & (script >= 0)
-                    row[BUCKETS:] += np.bincount(script[mine], weights=n[mine], minlength=len(SCRIPTS)).astype(np.int64)
+                    row[buckets:] += np.bincount(script[mine], weights=n[mine], minlength=len(SCRIPTS)).astype(np.int64)
         for name, row in held.items():
             k = np.flatnonzero(row)
             yield pa.record_batch([pa.array([name] * len(k), pa.string()), k.astype(np.int32), row[k]], names=["lang", "k", "n"])
@@ -114,21 +120,21 @@ def train(docs: DataFrame, sample: int = SAMPLE, lang_col: str = "lang") -> dict
     sums = bounded_batches(d).mapInArrow(count, "lang string, k int, n long").groupBy("lang", "k").agg(F.sum("n").alias("n")).toPandas()
     table_: dict[str, np.ndarray] = {}
     for name, rows in sums.groupby("lang"):
-        row = np.zeros(BUCKETS + len(SCRIPTS))
+        row = np.zeros(buckets + len(SCRIPTS))
         row[rows["k"]] = rows["n"]
         table_[name] = row
-    langs = sorted((x for x in table_ if table_[x][BUCKETS:].sum() > 0), key=lambda x: (-table_[x][BUCKETS:].sum(), x))
+    langs = sorted((x for x in table_ if table_[x][buckets:].sum() > 0), key=lambda x: (-table_[x][buckets:].sum(), x))
     if not langs:
-        return {"langs": [], "logp": np.zeros((BUCKETS, 0), np.float32), "uses": np.zeros((0, len(SCRIPTS)), bool)}
-    counts = np.array([table_[x][:BUCKETS] for x in langs]) + SMOOTH
-    scripts = np.array([table_[x][BUCKETS:] for x in langs])
+        return {"langs": [], "logp": np.zeros((buckets, 0), np.float32), "uses": np.zeros((0, len(SCRIPTS)), bool)}
+    counts = np.array([table_[x][:buckets] for x in langs]) + SMOOTH
+    scripts = np.array([table_[x][buckets:] for x in langs])
     logp = np.log(counts / counts.sum(1, keepdims=True))
     return {"langs": langs, "logp": (logp - logp.mean(0)).T.astype(np.float32).copy(), "uses": scripts >= SCRIPT_SHARE * scripts.sum(1, keepdims=True)}
 
 
 def word_scores(w: wh.Words, model: dict) -> tuple[np.ndarray, np.ndarray]:
     """Score of each word in each language, and its letters."""
-    word, bucket = _features(w)
+    word, bucket = _features(w, len(model["logp"]))
     k = len(model["langs"])
     scores = np.stack([np.bincount(word, weights=model["logp"][bucket, i], minlength=len(w.h)) for i in range(k)], axis=1)
     scores -= scores.max(1, keepdims=True)
@@ -224,6 +230,7 @@ def label_texts(text: pa.Array, model: dict) -> tuple[list[str], np.ndarray, np.
 
 def identify(docs: DataFrame, model: dict) -> DataFrame:
     """``docs`` with li_lang, li_score and li_spans (language, first and last word; one for each stretch)."""
+    docs = without(docs, "li_lang", "li_score", "li_spans")
     shared = docs.sparkSession.sparkContext.broadcast(model)
     span = T.ArrayType(T.StructType([T.StructField("lang", T.StringType()), T.StructField("first", T.LongType()), T.StructField("last", T.LongType())]))
     schema = T.StructType(docs.schema.fields + [T.StructField("li_lang", T.StringType()), T.StructField("li_score", T.DoubleType()), T.StructField("li_spans", span)])

@@ -13,9 +13,10 @@ by the base scanners and a few secret formats, and on generated rewritings of th
 generated harmless numbers (``_generated``), with a fixed seed.
 
 Edge cases: null text counts as empty; no digits, ``@`` or ``=`` means no spans; texts of any length are
-scanned once, islands have any length and are scored ``ISLAND`` tokens at a time; a token over ``LONG`` characters is
-cut into the pieces between its delimiters, none of which is shortened; rows are independent, so ids, repeats and extra
-columns do not matter; an empty corpus trains on the generated examples alone.
+scanned once, islands have any length and are scored ``ISLAND`` tokens at a time; a token over ``LONG`` characters, or one with
+quoted names and values, is cut into the pieces between its delimiters, none of which is shortened; of segmentations of equal score the
+one that leaves more outside and then the first kind counts; rows are independent, so ids and repeated rows do not matter; other
+columns pass through, but for pi_base and pi_spans, which are replaced; an empty corpus trains on the generated examples alone.
 """
 
 from __future__ import annotations
@@ -29,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, table
+from .common import bounded_batches, fresh, table, without
 
 #: Kinds in order.
 KINDS = ("email", "ip", "card", "phone", "secret")
@@ -108,7 +109,7 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 _TOKEN = re.compile(r"[^\x20\x09-\x0D]+")
 _SPACE = " \t\n\v\f\r"
-#: Pieces of a long token: between the delimiters of JSON and markup, in one with URLs between those of URLs too.
+#: Pieces of a token that is long or holds quoted names or values: between the delimiters of JSON and markup, in one with URLs between those of URLs too.
 _PIECE, _URL_PIECE = re.compile(r"[^\"'`,;:{}\[\]()<>|\\]+"), re.compile(r"[^\"'`,;:{}\[\]()<>|\\/?&#]+")
 #: Words that announce a kind.
 CUES = {
@@ -178,9 +179,13 @@ def span_features(text: str, lo: int, hi: int, n_tokens: int, before: tuple[str,
     return f
 
 
+#: A token like ``{"name":"value"``: quotes next to a delimiter inside it.
+_QUOTED = re.compile(r"""[A-Za-z0-9]["'][:,=}]|[:,={]["'][A-Za-z0-9]""")
+
+
 def pieces(text: str, lo: int, hi: int) -> list[tuple[int, int]]:
-    """The token itself, or the pieces of a long one."""
-    if hi - lo <= LONG:
+    """The token itself, or the pieces of a long or quoted one."""
+    if hi - lo <= LONG and not _QUOTED.search(text, lo, hi):
         return [(lo, hi)]
     return [m.span() for m in (_URL_PIECE if text.find("://", lo, hi) >= 0 else _PIECE).finditer(text, lo, hi)]
 
@@ -384,14 +389,23 @@ def find(text: str | None, weights: dict) -> tuple[list, list]:
 
 
 def sample_texts(docs: DataFrame, limit: int = SAMPLE) -> list[str]:
-    """Surroundings of digits, ``@`` and ``=`` in a bounded sample of documents, least hash first."""
+    """Surroundings of digits, ``@`` and ``=`` in a sample of about ``limit`` documents by hash, of each text once.
+
+    Rows outside the share of hashes are dropped before anything is cut out of them, so what goes on does not grow with the table.
+    """
+    total = docs.count()
     near = F.regexp_extract_all(F.col("text"), F.lit(r"[^\n]{0,60}[0-9@=][^\n]{0,80}"), F.lit(0))
-    d = docs.filter(F.col("text").rlike("[0-9@=]")).select(F.xxhash64("text").alias("h"), F.slice(near, 1, 4).alias("near")).orderBy("h").limit(limit)
+    d = docs.select("text", F.xxhash64("text").alias("h"))
+    if total > limit:
+        d = d.filter(F.pmod("h", F.lit(1 << 31)) < int(limit / total * (1 << 31)))
+    d = d.filter(F.col("text").rlike("[0-9@=]")).groupBy("h").agg(F.min(F.slice(near, 1, 4)).alias("near")).orderBy("h").limit(limit)
     return sorted(x for r in d.collect() for x in r["near"])
 
 
 def find_pii(docs: DataFrame, weights: dict | None = None) -> DataFrame:
     """``docs`` with pi_base and pi_spans: arrays of (kind, start, end), code points, end exclusive."""
+    docs = without(docs, "pi_base", "pi_spans")
+    (own,) = fresh(docs, "pii")
     weights = train(sample_texts(docs)) if weights is None else weights
     shared = docs.sparkSession.sparkContext.broadcast(weights)
 
@@ -401,8 +415,8 @@ def find_pii(docs: DataFrame, weights: dict | None = None) -> DataFrame:
         rows = [find(t, shared.value) for t in texts]
         return pd.DataFrame({"base": [told(b) for b, _ in rows], "spans": [told(a) for _, a in rows]})
 
-    d = bounded_batches(docs).withColumn("_pii", spans("text"))
-    return d.select(*docs.columns, F.col("_pii.base").alias("pi_base"), F.col("_pii.spans").alias("pi_spans"))
+    d = bounded_batches(docs).withColumn(own, spans("text"))
+    return d.select(*[F.col(f"`{c}`") for c in docs.columns], F.col(f"{own}.base").alias("pi_base"), F.col(f"{own}.spans").alias("pi_spans"))
 
 
 def mask(docs: DataFrame, weights: dict | None = None) -> DataFrame:

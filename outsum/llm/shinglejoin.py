@@ -18,8 +18,9 @@ is dropped for any other reason.  A tile over
 
 Edge cases: null or empty texts have empty sets and link with nothing; texts shorter than a shingle
 have their whole word sequence as one shingle; repeated rows and exact copies fall into one node; a
-null id takes part like any other and loses to every other id; extra columns pass through; an empty
-table gives no rows.
+null id takes part like any other and loses to every other id; ties of similarity at the limit link; texts of any
+length are handled whole, with bitmaps that grow with the set; extra columns pass through whatever their names, but for
+sj_n_shingles and sj_component_id, which are replaced; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import wordhash as wh
-from .common import bounded_batches, row_key, table, written
+from .common import bounded_batches, discard, frequent, fresh, row_key, table, without, written
 from .components import components
 
 #: Fixed values of the contract query: words of a shingle, and similarity in hundredths.
@@ -47,6 +48,8 @@ PREFIX_EXTRA = 3
 FILTER_BITS = 1 << 26
 #: Members of a block of whole sets.
 BLOCK_MEMBERS = 2_000_000
+#: Members of a cell of pairs, about.
+CELL_MEMBERS = 4_000_000
 #: At most so many frequent shingles are ordered last; a shingle counts from this share of a batch's texts.
 FREQUENT = 1 << 16
 FREQUENT_SHARE = 0.002
@@ -87,8 +90,10 @@ def frequent_shingles(docs: DataFrame, k: int) -> np.ndarray:
             keep = n >= max(4, FREQUENT_SHARE * b.num_rows)
             yield pa.record_batch([v[keep].view(np.int64), n[keep]], names=["h", "n"])
 
-    top = docs.select("text").mapInArrow(emit, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "h").limit(FREQUENT).toPandas()
-    return top["h"].to_numpy(np.int64).view(np.uint64)[::-1].copy()
+    counts = written(docs.select("text").mapInArrow(emit, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")), "shingle-counts")
+    top = counts.filter(frequent(counts, "h", "n", FREQUENT)).toPandas().sort_values(["n", "h"], ascending=[True, False])
+    discard(counts)
+    return top["h"].to_numpy(np.int64).view(np.uint64).copy()
 
 
 def _least_common(n: int, percent: int) -> int:
@@ -235,16 +240,36 @@ def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
 
 
 def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) whose sets are similar enough, by exact intersection."""
-    full = sets.select("nid", "members")
-    p = pairs.join(full.select(F.col("nid").alias("a"), F.col("members").alias("ma")), "a").join(full.select(F.col("nid").alias("b"), F.col("members").alias("mb")), "b")
+    """The pairs (a, b) whose sets are similar enough, by exact intersection.
 
-    def verify(batches):
-        for b in batches:
-            keep = [similar(np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64), percent) for x, y in zip(b.column("ma"), b.column("mb"))]
-            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+    Pairs fall into cells by the hashes of both ends, and a set goes once to each cell that asks for it, however many
+    pairs it has there; cells are so many that one holds about ``CELL_MEMBERS`` members.  pairs: written.
+    """
+    spark = pairs.sparkSession
+    ends = pairs.select(F.col("a").alias("nid")).unionByName(pairs.select(F.col("b").alias("nid"))).distinct()
+    asked = ends.join(sets.select("nid", "n"), "nid").agg(F.sum("n")).first()[0] or 0
+    side = max(math.ceil(math.sqrt(int(spark.conf.get("spark.sql.shuffle.partitions")))), math.ceil(2 * asked / CELL_MEMBERS))
+    own = lambda c: F.pmod(F.xxhash64(c), F.lit(side))
+    p = pairs.select((own("a") * side + own("b")).alias("cell"), "a", "b")
+    want = p.select("cell", F.col("a").alias("nid")).unionByName(p.select("cell", F.col("b").alias("nid"))).distinct()
+    got = want.join(sets.select("nid", "members"), "nid").select("cell", F.lit(0).alias("kind"), F.col("nid").alias("a"), F.lit(None).cast("long").alias("b"), "members")
+    rows = got.unionByName(p.select("cell", F.lit(1).alias("kind"), "a", "b", F.lit(None).cast("binary").alias("members")))
 
-    return p.mapInArrow(verify, "a long, b long")
+    def verify(batches):
+        cell, held = None, {}
+        for x in batches:
+            a, b = [], []
+            for c, kind, i, j, m in zip(x.column("cell").to_pylist(), x.column("kind").to_pylist(), x.column("a").to_pylist(), x.column("b").to_pylist(), x.column("members")):
+                if c != cell:
+                    cell, held = c, {}
+                if not kind:
+                    held[i] = np.frombuffer(m.as_py(), np.uint64)
+                elif similar(held[i], held[j], percent):
+                    a.append(i)
+                    b.append(j)
+            yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return rows.repartition("cell").sortWithinPartitions("cell", "kind").mapInArrow(verify, "a long, b long")
 
 
 def grow(nid: np.ndarray, members: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
@@ -384,7 +409,8 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
     tiles = written(meeting(_prefix_rows(nodes)), "shingle-tiles")
     needed = 1 + F.floor(F.floor((F.col("n") * percent + 99) / 100) * PREFIX_EXTRA / 100)
     able = tiles.groupBy("nid").agg(F.count(F.lit(1)).alias("met"), F.first("n").alias("n")).filter(F.col("met") >= needed).select("nid")
-    tiles = written(meeting(tiles.join(able, "nid")), "shingle-tiles")
+    wider, tiles = tiles, written(meeting(tiles.join(able, "nid")), "shingle-tiles")
+    discard(wider)
     whole = tiles.groupBy("tok").agg(F.count(F.lit(1)).alias("size"), F.sum("n").alias("members"))
     home = tiles.select("tok", "nid").join(whole, "tok").groupBy("nid").agg(F.max(F.struct("size", "tok", "members")).alias("h"))
     blocks = F.ceil(F.col("h.members") / BLOCK_MEMBERS)
@@ -406,11 +432,13 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
         return _tile_pairs(t, percent, closest)
 
     near = written(compared(tiles.select("tok", "nid", "n"), True), "shingle-pairs")
-    links = links.unionByName(written(_linked(near.select("a", "b").distinct(), sets, percent), "shingle-links"))
+    nearest = written(near.select("a", "b").distinct(), "shingle-pairs")
+    links = links.unionByName(written(_linked(nearest, sets, percent), "shingle-links"))
     label = components(links)
-    rest = compared(tiles.select("tok", "nid", "n").join(near.select("tok").distinct(), "tok"), False)
-    more = written(_linked(rest.select("a", "b").distinct(), sets, percent), "shingle-links")
+    rest = written(compared(tiles.select("tok", "nid", "n").join(near.select("tok").distinct(), "tok"), False).select("a", "b").distinct(), "shingle-pairs")
+    more = written(_linked(rest, sets, percent), "shingle-links")
     label = components(links.unionByName(more))
+    discard(near, nearest, rest, tiles, sets)
     least = nodes.select("node", "nid", "doc_id").join(label.withColumnRenamed("id", "nid"), "nid", "left").withColumn("label", F.coalesce("label", "nid"))
     name = least.groupBy("label").agg(F.min("doc_id").alias("component_id"))
     return rows, least.join(name, "label").select("node", "nid", "component_id")
@@ -418,11 +446,13 @@ def node_components(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -
 
 def shingle_join(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """``docs`` (doc_id, text and any others) with sj_n_shingles and sj_component_id."""
-    d = docs.withColumn("rk", row_key())
-    rows, nodes = node_components(d, k, percent)
-    told = rows.join(nodes, "node", "left").select(F.col("doc_id").alias("sj_id"), F.col("rk").alias("sj_rk"), F.col("n").alias("sj_n_shingles"), F.coalesce("component_id", "doc_id").alias("sj_component_id")).dropDuplicates(["sj_id", "sj_rk"])
-    out = d.join(told, d["doc_id"].eqNullSafe(told["sj_id"]) & (d["rk"] == told["sj_rk"]), "left")
-    return out.select(*docs.columns, "sj_n_shingles", "sj_component_id")
+    docs = without(docs, "sj_n_shingles", "sj_component_id")
+    key, id_, rk_ = fresh(docs, "rk", "told_id", "told_rk")
+    d = docs.withColumn(key, row_key())
+    rows, nodes = node_components(d.select("doc_id", F.col(key).alias("rk"), "text"), k, percent)
+    told = rows.join(nodes, "node", "left").select(F.col("doc_id").alias(id_), F.col("rk").alias(rk_), F.col("n").alias("sj_n_shingles"), F.coalesce("component_id", "doc_id").alias("sj_component_id")).dropDuplicates([id_, rk_])
+    out = d.join(told, F.col("doc_id").eqNullSafe(F.col(id_)) & (F.col(key) == F.col(rk_)), "left")
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns], "sj_n_shingles", "sj_component_id")
 
 
 def one_of_each(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -431,29 +461,30 @@ def one_of_each(docs: DataFrame, k: int = SHINGLE, percent: int = PERCENT) -> Da
     Only rows that a fixed-size filter cannot clear are joined with the verdicts, so most texts are not shuffled.
     """
     spark = docs.sparkSession
-    rows, nodes = node_components(docs.withColumn("rk", row_key()).select("doc_id", "rk", "text"), k, percent)
+    key, place, id_, rk_, stays = fresh(docs, "rk", "place", "told_id", "told_rk", "stays")
+    rows, nodes = node_components(docs.select("doc_id", row_key().alias("rk"), "text"), k, percent)
     owned = rows.filter("node is not null").join(nodes.select("node", "component_id"), "node").select("doc_id", "rk", "component_id")
     first = owned.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "rk")).alias("k"))
     stay = first.select(F.col("k.doc_id").alias("s_id"), F.col("k.rk").alias("s_rk"), F.lit(True).alias("stays"))
     keys = owned.groupBy("doc_id", "rk").agg(F.count(F.lit(1)).alias("times"))
     keys = keys.join(stay, keys["doc_id"].eqNullSafe(stay["s_id"]) & (keys["rk"] == stay["s_rk"]), "left")
-    keys = written(keys.filter("stays is null or times > 1").select(F.col("doc_id").alias("k_id"), F.col("rk").alias("k_rk"), F.coalesce("stays", F.lit(False)).alias("stays")), "leaving")
-    shared = spark.sparkContext.broadcast(filter_bits(keys.withColumnRenamed("k_rk", "rk")))
+    keys = written(keys.filter("stays is null or times > 1").select(F.col("doc_id").alias(id_), F.col("rk").alias(rk_), F.coalesce("stays", F.lit(False)).alias(stays)), "leaving")
+    shared = spark.sparkContext.broadcast(filter_bits(keys.select(F.col(rk_).alias("rk"))))
     names, schema = docs.columns, docs.schema
 
     def part(wanted: bool):
         def emit(batches):
             for b in batches:
-                ok = let_through(b.column("_rk").to_numpy(), shared.value)
+                ok = let_through(b.column(key).to_numpy(), shared.value)
                 yield b.filter(pa.array(ok == wanted)).select(names)
 
-        return bounded_batches(docs).withColumn("_rk", row_key()).mapInArrow(emit, schema)
+        return bounded_batches(docs).withColumn(key, row_key()).mapInArrow(emit, schema)
 
-    doubtful = part(True).withColumn("_rk", row_key())
-    j = doubtful.join(keys, doubtful["doc_id"].eqNullSafe(keys["k_id"]) & (doubtful["_rk"] == keys["k_rk"]), "left")
-    once = F.row_number().over(Window.partitionBy("_rk", "doc_id").orderBy("k_rk"))
-    j = j.withColumn("_place", once).filter("k_rk is null or (stays and _place = 1)")
-    return part(False).unionByName(j.select(*names))
+    j = part(True).withColumn(key, row_key())
+    j = j.join(keys, F.col("doc_id").eqNullSafe(F.col(id_)) & (F.col(key) == F.col(rk_)), "left")
+    once = F.row_number().over(Window.partitionBy(key, "doc_id").orderBy(rk_))
+    j = j.withColumn(place, once).filter(F.col(rk_).isNull() | (F.col(stays) & (F.col(place) == 1)))
+    return part(False).unionByName(j.select(*[F.col(f"`{c}`") for c in names]))
 
 
 def op8_shingle_join(spark, sf_dir) -> DataFrame:

@@ -6,14 +6,16 @@ span travels as one packed string to the bucket of its minimiser, where its wind
 those that a smaller doc_id also holds are marked.
 
 Most spans have a minimiser that occurs in one document only.  So a first pass ships three numbers a
-span; only spans whose minimiser occurs in two documents or more go on, and equal spans go once, with
-the least doc_id that holds them.  Windows are compared by 128-bit hashes of their words.
-A minimiser that more than ``HOT_SPANS`` different spans share is not given to one bucket: its
-windows are dealt out by their hashes, pre-aggregated to the least doc_id, and joined back.
+span; only spans whose minimiser occurs in two documents or more go on, and equal spans (by minimiser, hash of
+all words and length) go once, with the least doc_id that holds them.  In a bucket windows are compared exactly: words
+of equal bytes get equal numbers, and runs of words numbers made of pairs of shorter ones, up to the window.
+A minimiser whose different spans hold more than ``HOT_WINDOWS`` windows is not given to one bucket: its
+windows are dealt out by two independent 64-bit hashes of their bytes, pre-aggregated to the least doc_id, and joined back.
 
 Edge cases: null or empty texts have no words, texts under 50 words no windows; rows with a null
 doc_id keep all their words and claim none; rows with equal doc_id never remove from each other;
-extra columns pass through; an empty table gives no rows.
+texts of any length are handled whole; other columns pass through whatever their names, but for sd_n_words,
+sd_n_removed and sd_text, which are replaced; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,13 +27,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import wordhash as wh
-from .common import bounded_batches, row_key, table, written
+from .common import bounded_batches, fresh, row_key, table, without, written
 
 #: Fixed value: words of a window.
 WINDOW = 50
 MINIMISER = 8
-HOT_SPANS = 50_000
-_SALT = np.uint64(0xA0761D6478BD642F)
+#: Windows under one minimiser beyond which they are dealt out by window.
+HOT_WINDOWS = 200_000
 
 
 def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
@@ -110,7 +112,7 @@ def _pack(reps: DataFrame, window: int) -> DataFrame:
 
 def _window_hashes(w: wh.Words, window: int):
     at, n = wh.starts(w.bounds, window)
-    return at, n, wh.gram_hash(w.h, at, window), wh.gram_hash(wh.mix(w.h ^ _SALT), at, window)
+    return at, n, wh.gram_hash(w.h, at, window), wh.gram_hash(wh.span_hash(w.data, w.start, w.end, second=True), at, window)
 
 
 def _sorted_buckets(packs: DataFrame, window: int) -> DataFrame:
@@ -118,15 +120,16 @@ def _sorted_buckets(packs: DataFrame, window: int) -> DataFrame:
 
     def judge(rows: pa.Table):
         w = wh.words(rows.column("packed"))
-        at, n, a, b = _window_hashes(w, window)
+        at, n = wh.starts(w.bounds, window)
         span = np.repeat(np.arange(len(n)), n)
         d0 = rows.column("d0").to_numpy()[span]
-        order = np.lexsort((d0, b, a))
-        a, b, ds = a[order], b[order], d0[order]
-        head = np.ones(len(a), bool)
-        head[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+        same = wh.run_numbers(wh.word_numbers(w), window)[at] if len(at) else np.zeros(0, np.uint64)
+        order = np.lexsort((d0, same))
+        same, ds = same[order], d0[order]
+        head = np.ones(len(same), bool)
+        head[1:] = same[1:] != same[:-1]
         least = ds[np.flatnonzero(head)][np.cumsum(head) - 1]
-        gone = np.empty(len(a), bool)
+        gone = np.empty(len(same), bool)
         gone[order] = least < ds
         off = at - w.bounds[span]
         edge = np.flatnonzero(gone)
@@ -178,22 +181,22 @@ def _dealt_windows(packs: DataFrame, window: int) -> DataFrame:
     return rows.join(least, ["w1", "w2"]).filter("least < d0").select("mini", "pk", "nwin", "off", F.lit(1).alias("len"))
 
 
-def repeated_stretches(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_spans: int = HOT_SPANS) -> DataFrame:
+def repeated_stretches(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_windows: int = HOT_WINDOWS) -> DataFrame:
     """(doc_id, rk, gone) of the documents that lose words: gone lists (start, n) stretches of removed windows."""
     spans = written(span_table(docs.select("doc_id", "rk", "text"), window, m), "spans")
     kinds = spans.groupBy("mini", "pk", "nwin").agg(F.min(F.struct("doc_id", "rk", "start")).alias("rep"), F.max("doc_id").alias("last"))
-    minis = kinds.groupBy("mini").agg(F.min("rep.doc_id").alias("lo"), F.max("last").alias("hi"), F.count(F.lit(1)).alias("kinds")).filter("lo < hi").select("mini", "kinds")
+    minis = kinds.groupBy("mini").agg(F.min("rep.doc_id").alias("lo"), F.max("last").alias("hi"), F.count(F.lit(1)).alias("kinds"), F.sum("nwin").alias("windows")).filter("lo < hi").select("mini", "kinds", "windows")
     shared = written(kinds.join(minis, "mini"), "shared-spans")
     reps = (
         shared.filter("kinds > 1")
-        .select("mini", "pk", "nwin", "rep.*", (F.col("kinds") > hot_spans).alias("hot"))
+        .select("mini", "pk", "nwin", "rep.*", ((F.col("kinds") > 1) & (F.col("windows") > hot_windows)).alias("hot"))
         .groupBy("doc_id", "rk")
         .agg(F.collect_list(F.struct("mini", "pk", "nwin", "start", "hot")).alias("spans"))
     )
     owners = docs.select("doc_id", "rk", "text").join(reps, ["doc_id", "rk"])
     cold = _pack(owners.withColumn("spans", F.filter("spans", lambda s: ~s["hot"])).filter(F.size("spans") > 0), window)
     parts = _sorted_buckets(cold, window)
-    if shared.filter(F.col("kinds") > hot_spans).limit(1).count():
+    if shared.filter((F.col("kinds") > 1) & (F.col("windows") > hot_windows)).limit(1).count():
         hot = _pack(owners.withColumn("spans", F.filter("spans", lambda s: s["hot"])).filter(F.size("spans") > 0), window)
         parts = parts.unionByName(_dealt_windows(hot, window))
     first = parts.groupBy("mini", "pk", "nwin").agg(F.collect_list(F.struct("off", "len")).alias("parts"))
@@ -204,11 +207,14 @@ def repeated_stretches(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER
     return hits.groupBy("doc_id", "rk").agg(F.flatten(F.collect_set("parts")).alias("gone"))
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_spans: int = HOT_SPANS) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_windows: int = HOT_WINDOWS) -> DataFrame:
     """``docs`` (doc_id, text and any others) with sd_n_words, sd_n_removed and sd_text, the kept words joined by one space."""
-    d = bounded_batches(docs).withColumn("rk", row_key())
-    gone = repeated_stretches(d, window, m, hot_spans)
-    d = d.join(gone, ["doc_id", "rk"], "left")
+    docs = without(docs, "sd_n_words", "sd_n_removed", "sd_text")
+    key, id_, rk_, gone_ = fresh(docs, "rk", "told_id", "told_rk", "gone")
+    d = bounded_batches(docs).withColumn(key, row_key())
+    gone = repeated_stretches(d.select("doc_id", F.col(key).alias("rk"), "text"), window, m, hot_windows)
+    gone = gone.select(F.col("doc_id").alias(id_), F.col("rk").alias(rk_), F.col("gone").alias(gone_))
+    d = d.join(gone, (F.col("doc_id") == F.col(id_)) & (F.col(key) == F.col(rk_)), "left")
     schema = T.StructType(docs.schema.fields + [T.StructField("sd_n_words", T.LongType()), T.StructField("sd_n_removed", T.LongType()), T.StructField("sd_text", T.StringType())])
     names = docs.columns
 
@@ -216,7 +222,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, ho
         for b in batches:
             texts = b.column("text")
             n, lost, kept = [], [], []
-            for text, spans in zip(texts, b.column("gone").to_pylist()):
+            for text, spans in zip(texts, b.column(gone_).to_pylist()):
                 words = (text.as_py() or "").encode().split()
                 n.append(len(words))
                 if spans:
@@ -230,7 +236,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, ho
                 kept.append(b" ".join(words).decode())
             yield pa.record_batch([*[b.column(c) for c in names], pa.array(n, pa.int64()), pa.array(lost, pa.int64()), pa.array(kept, pa.string())], names=[f.name for f in schema])
 
-    return d.select(*names, "gone").mapInArrow(emit, schema)
+    return d.select(*[F.col(f"`{c}`") for c in names], gone_).mapInArrow(emit, schema)
 
 
 def op4_substring_dedup(spark, sf_dir) -> DataFrame:

@@ -23,6 +23,9 @@ LOWER[65:91] += 32
 
 _R = 0x9E3779B97F4A7C15 | 1
 _RINV = pow(_R, -1, 1 << 64)
+#: A second base, for hashes that are independent of the first.
+_S = 0xC2B2AE3D27D4EB4F | 1
+_SINV = pow(_S, -1, 1 << 64)
 _Q = 0xD1B54A32D192ED03 | 1
 _QINV = pow(_Q, -1, 1 << 64)
 #: Bytes hashed at a time.
@@ -109,8 +112,9 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.flatnonzero(first), np.flatnonzero(last) + 1
 
 
-def span_hash(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Hashes of byte spans that are sorted and do not overlap."""
+def span_hash(data: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool = False) -> np.ndarray:
+    """Hashes of byte spans that are sorted and do not overlap; ``second`` takes another base."""
+    base, inverse = (_S, _SINV) if second else (_R, _RINV)
     out = np.empty(len(start), np.uint64)
     i = 0
     while i < len(start):
@@ -118,11 +122,11 @@ def span_hash(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarra
         lo, hi = int(start[i]), int(end[j - 1])
         x = data[lo:hi].astype(np.uint64)
         x += np.uint64(1)
-        x *= _powers(_R, hi - lo)[: hi - lo]
+        x *= _powers(base, hi - lo)[: hi - lo]
         p = np.zeros(hi - lo + 1, np.uint64)
         np.cumsum(x, out=p[1:])
         s, e = start[i:j] - lo, end[i:j] - lo
-        out[i:j] = (p[e] - p[s]) * _powers(_RINV, hi - lo)[s]
+        out[i:j] = (p[e] - p[s]) * _powers(inverse, hi - lo)[s]
         i = j
     out += (end - start).astype(np.uint64) * np.uint64(0x632BE59BD9B4E019)
     return mix(out)
@@ -136,6 +140,29 @@ def words(arr: pa.Array, lower: bool = False) -> Words:
     return Words(span_hash(data, s, e), s, e, np.searchsorted(s, off).astype(np.int64), data, off)
 
 
+def word_numbers(w: Words) -> np.ndarray:
+    """A number for each word, equal for words of equal bytes and for no others."""
+    size = w.end - w.start
+    at = np.concatenate([[0], np.cumsum(size)])
+    kind, width = (pa.large_binary(), np.int64) if at[-1] >= 1 << 31 else (pa.binary(), np.int32)
+    keep = np.zeros(len(w.data) + 1, np.int8)
+    np.add.at(keep, w.start, 1)
+    np.add.at(keep, w.end, -1)
+    solid = w.data[np.cumsum(keep[:-1]).astype(bool)]
+    arr = pa.Array.from_buffers(kind, len(size), [None, pa.py_buffer(at.astype(width)), pa.py_buffer(np.ascontiguousarray(solid))])
+    return arr.dictionary_encode().indices.to_numpy(zero_copy_only=False).astype(np.uint64)
+
+
+def run_numbers(numbers: np.ndarray, length: int) -> np.ndarray:
+    """A number for each run of ``length`` values, equal for equal runs and for no others: numbers of runs twice as long from pairs of shorter ones."""
+    have, out = 1, numbers
+    while have < length and len(out):
+        step = min(have, length - have)
+        out = np.unique((out[:-step] << np.uint64(32)) | out[step:], return_inverse=True)[1].astype(np.uint64) if len(out) > step else out[:0]
+        have += step
+    return out
+
+
 def gram_hash(h: np.ndarray, start: np.ndarray, length) -> np.ndarray:
     """Order-keeping hashes of ``h[start : start + length]`` (``length`` one number or one for each)."""
     if not len(start):

@@ -137,10 +137,35 @@ def test_semi_markov_adds_spans_and_keeps_base(spark):
     assert masked[3] == "one"
 
 
+def test_decode_against_all_segmentations():
+    rng = np.random.default_rng(3)
+    for _ in range(60):
+        n = int(rng.integers(1, 7))
+        cands = [(i, j, ()) for i in range(n) for j in range(i + 1, min(n, i + pii.MAX_TOKENS) + 1) if rng.random() < 0.6]
+        s = rng.normal(scale=3, size=(len(cands), len(pii.KINDS)))
+
+        def best(at):
+            if at == n:
+                return 0.0
+            return max([best(at + 1)] + [s[r].max() - pii.MARGIN + best(j) for r, (i, j, _) in enumerate(cands) if i == at])
+
+        got = pii.decode(n, cands, s)
+        assert all(a[1] <= b[0] for a, b in zip(got, got[1:]))
+        where = {(i, j): r for r, (i, j, _) in enumerate(cands)}
+        assert sum(s[where[i, j], k] - pii.MARGIN for i, j, k in got) == pytest.approx(best(0))
+
+
+def test_sample_of_personal_data_is_bounded(spark):
+    d = spark.range(30_000).selectExpr("id", "if(id % 3 = 0, 'one text of 555 copies', concat('number ', id, ' = x')) as text")
+    got = pii.sample_texts(d, 500)
+    assert 300 < len(got) <= 500 and sum("copies" in x for x in got) <= 1
+
+
 def test_added_spans_see_whole_texts():
     weights = pii.train([])
     at = lambda text, span, kind: (text.index(span), kind, text.index(span) + len(span)) in pii.find(text, weights)[1]
     key = "0641917ea4e9feb9cda83477b57ac2654884f485"
+    assert at('{"user":"ann","password":"hunter2Xy77Qz9","token":"' + key + '"}', key, 4)
     filler = ",".join(f'"name{chr(97 + i % 26)}":"some words"'.replace(" ", "_") for i in range(60))
     assert at("data {" + filler + ',"token":"' + key + '","more":1} end', key, 4)
     assert at("see https://host.example/" + "path/" * 100 + "?lang=en&token=" + key + "&x=y now", key, 4)
@@ -231,12 +256,26 @@ def substring_rows():
     return list(enumerate(texts)) + [(100 + i, t) for i, t in enumerate(EDGE)] + [(50, " ".join(words(80, 3))), (50, " ".join(words(80, 3)))]
 
 
-@pytest.mark.parametrize("hot", [50_000, 2])
+def test_word_and_run_numbers_are_exact():
+    rnd = random.Random(7)
+    texts = [" ".join(rnd.choice(["a", "b", "ab", "ä"]) for _ in range(rnd.randrange(30))) for _ in range(20)]
+    w = wordhash.words(pa.array(texts))
+    flat = [x for t in texts for x in t.split()]
+    number = wordhash.word_numbers(w).tolist()
+    assert len({*zip(flat, number)}) == len(set(flat)) == len(set(number))
+    for k in (1, 2, 3, 5, 8, 50):
+        runs = [tuple(flat[i : i + k]) for i in range(len(flat) - k + 1)]
+        got = wordhash.run_numbers(wordhash.word_numbers(w), k).tolist()
+        assert len(got) == len(runs) and len({*zip(runs, got)}) == len(set(runs)) == len(set(got))
+
+
+@pytest.mark.parametrize("hot", [200_000, 2])
 def test_substrings_against_brute_force(spark, hot):
     rows = substring_rows()
-    d = spark.createDataFrame(rows, "doc_id long, text string")
+    d = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"RK": F.lit(7), "gone": F.lit("own"), "sd_text": F.lit("old")})
     got = collections.defaultdict(list)
-    for r in substrings.remove_repeats(d, hot_spans=hot).collect():
+    for r in substrings.remove_repeats(d, hot_windows=hot).collect():
+        assert r["RK"] == 7 and r["gone"] == "own"
         got[r["doc_id"]].append((r["sd_n_words"], r["sd_n_removed"], hashlib.sha256(r["sd_text"].encode()).hexdigest()))
     assert {k: sorted(v) for k, v in got.items()} == dedup_brute(rows)
 
@@ -346,6 +385,52 @@ def test_quality_rejects_junk(spark):
     assert not got[20] and all(got[i] for i in range(20))
 
 
+def plain_js(p, q):
+    """Jensen-Shannon distance of two Counters."""
+    a, b = sum(p.values()) or 1e-12, sum(q.values()) or 1e-12
+    total = 0.0
+    for k in set(p) | set(q):
+        x, y = p[k] / a, q[k] / b
+        m = (x + y) / 2
+        total += (x * math.log2(x / m) if x else 0) / 2 + (y * math.log2(y / m) if y else 0) / 2
+    return math.sqrt(max(total, 0))
+
+
+def plain_classes(t):
+    kinds = collections.Counter()
+    for ch in t:
+        kinds[0 if "a" <= ch <= "z" else 1 if "A" <= ch <= "Z" else 2 if ch.isdigit() else 3 if ch in " \t\r\v\f" else 4 if ch == "\n" else 5 if ch in ".,;:!?'\"()-" else 6 if ch in "#*$%&|<>" else 7 if ord(ch) < 128 else 9 if ord(ch) < 0x800 else 10] += 1
+    return kinds
+
+
+def test_quality_verdict_against_plain_histograms(spark):
+    rnd = random.Random(5)
+    en = [" ".join(rnd.choices([f"the{i}" for i in range(40)], weights=range(40, 0, -1), k=120)) for _ in range(15)]
+    de = [" ".join(rnd.choices([f"ü{i}" for i in range(40)], weights=range(40, 0, -1), k=120)) for _ in range(12)]
+    odd = [" ".join(f"X{rnd.randrange(10**6)}!" for _ in range(120)), "$# " * 20 + " ".join(rnd.choices(["the1", "the2"], k=70)), " ".join(rnd.choices([f"the{i}" for i in range(40)], k=60))]
+    texts, langs = en + de + odd, ["en"] * 15 + ["de"] * 12 + [None] * 3
+    got = {r["doc_id"]: r for r in quality.quality_rules(docs_of(spark, texts, langs=langs)).collect()}
+    ref = {x: (sum((plain_classes(t) for t, y in zip(texts, langs) if y == x), collections.Counter()), collections.Counter(w for t, y in zip(texts, langs) if y == x for w in t.lower().split())) for x in ("de", "en")}
+    for i, t in enumerate(texts):
+        options = []
+        for chars, common in ref.values():
+            own = collections.Counter(w if w in common else None for w in t.lower().split())
+            options.append((plain_js(plain_classes(t), chars), plain_js(own, common)))
+        dc, dw = min(options, key=sum)
+        assert got[i]["qr_char_distance"] == pytest.approx(dc, abs=1e-6) and got[i]["qr_word_distance"] == pytest.approx(dw, abs=1e-6)
+        n = len(t.split())
+        near = dc <= quality.MAX_CHAR_DISTANCE and dw <= quality.MAX_WORD_DISTANCE + quality.WORD_EASE / n
+        assert got[i]["qr_kept"] == (near and not got[i]["qr_base_failed"])
+    assert not got[27]["qr_kept"] and all(got[i]["qr_kept"] for i in range(27) if not got[i]["qr_base_failed"])
+
+
+def test_quality_passes_languages_without_a_reference(spark, monkeypatch):
+    monkeypatch.setattr(quality, "LANGUAGES", 1)
+    texts = [" ".join(words(150, i, 60)) for i in range(10)] + [" ".join(f"ж{x}" for x in words(150, 50 + i, 60)) for i in range(4)]
+    got = quality.quality_rules(docs_of(spark, texts, langs=["en"] * 10 + ["ru"] * 3 + [None])).collect()
+    assert {r["doc_id"]: r["qr_kept"] for r in got} == {i: i < 13 for i in range(14)}
+
+
 # --- 7 language model ---
 
 
@@ -508,8 +593,12 @@ def test_join_against_brute_force(spark, monkeypatch, block):
 def test_join_repeated_rows(spark):
     t = " ".join(words(30, 1))
     d = spark.createDataFrame([(5, t), (5, t), (3, t + " x"), (None, t), (9, "other words " * 4)], "doc_id long, text string")
-    got = sorted((r["doc_id"] or 0, r["sj_component_id"]) for r in shinglejoin.shingle_join(d).collect())
-    assert got == [(0, 3), (3, 3), (5, 3), (5, 3), (9, 9)]
+    d = d.withColumns({"rk": F.lit("mine"), "told_id": F.lit(1), "SJ_component_id": F.lit(0)})
+    rows = shinglejoin.shingle_join(d).collect()
+    assert sorted((r["doc_id"] or 0, r["sj_component_id"]) for r in rows) == [(0, 3), (3, 3), (5, 3), (5, 3), (9, 9)]
+    assert {(r["rk"], r["told_id"]) for r in rows} == {("mine", 1)}
+    once = shinglejoin.one_of_each(d).collect()
+    assert sorted(r["doc_id"] for r in once) == [3, 9] and {(r["rk"], r["told_id"]) for r in once} == {("mine", 1)}
     assert shinglejoin.shingle_join(d.filter("doc_id < 0")).count() == 0
 
 
@@ -608,8 +697,46 @@ def test_urls(spark):
 
 
 def test_segmentation():
-    assert urlfilter.segment("cheappills") == ["cheap", "pills"] and urlfilter.segment("bestcasinowins")[1] == "casino"
-    assert urlfilter.segment("zzqkx") == ["zzqkx"] and urlfilter.segment("") == []
+    words = urlfilter.lexicon()
+    assert urlfilter.segment("cheappills", words) == ["cheap", "pills"] and urlfilter.segment("bestcasinowins", words)[1] == "casino"
+    assert urlfilter.segment("zzqkx", words) == ["zzqkx"] and urlfilter.segment("", words) == []
+
+
+def test_segmentation_against_all_splits():
+    rnd = random.Random(2)
+    words = {w: rnd.uniform(1, 9) for w in ("a", "ab", "abc", "ba", "bb", "cab", "bca", "aa")}
+    unknown = urlfilter.WORD_COST, urlfilter.LETTER_COST
+
+    def least(t):
+        if not t:
+            return 0.0
+        return min(min(words.get(t[:i], math.inf), unknown[0] + unknown[1] * i) + least(t[i:]) for i in range(1, len(t) + 1))
+
+    for _ in range(300):
+        t = "".join(rnd.choice("abcd") for _ in range(rnd.randrange(9)))
+        split = urlfilter.segment(t, words)
+        assert "".join(split) == t
+        assert sum(min(words.get(w, math.inf), unknown[0] + unknown[1] * len(w)) for w in split) == pytest.approx(least(t))
+
+
+def test_url_model_against_plain_counts(spark):
+    rnd = random.Random(3)
+    hosts = [rnd.choice(["cheapcasinowin", "www.green-tea-house", "bluekettle", "poker.night", "tea"]) + ".example.com" for _ in range(120)]
+    paths = ["/" + "/".join(rnd.choice(["kettle", "blue", "night", "offer", "12"]) for _ in range(rnd.randrange(4))) for _ in hosts]
+    d = spark.createDataFrame([(i, f"http://{h}{p}") for i, (h, p) in enumerate(zip(hosts, paths))], "page_id long, url string")
+    got = {r["page_id"]: r["uf_p_unwanted"] for r in urlfilter.filter_urls(d).collect()}
+    alone = collections.Counter(w for p in paths for w in re.findall("[a-z]{2,}", p)) + collections.Counter(w for h in hosts for x in h.split(".") if "-" in x for w in x.split("-"))
+    split = urlfilter.Segmenter(urlfilter.lexicon({w: n for w, n in alone.items() if n >= urlfilter.MIN_COUNT}))
+    assert split.host_words("bluekettle.example.com")[:2] == ("blue", "kettle")  # words learned from the paths
+    rows, label = [split.tokens(h, p) for h, p in zip(hosts, paths)], [split.weak_label(h) for h in hosts]
+    assert 0 < sum(label) < len(label)
+    count = [collections.Counter(t for r, y in zip(rows, label) if y == k for t in r) for k in (0, 1)]
+    kinds = len(set(count[0]) | set(count[1]))
+    for i, r in enumerate(rows):
+        odds = math.log((sum(label) + 1) / (len(label) - sum(label) + 1))
+        for t in r:
+            odds += math.log((count[1][t] + 0.5) / (count[1].total() + 0.5 * kinds)) - math.log((count[0][t] + 0.5) / (count[0].total() + 0.5 * kinds))
+        assert got[i] == pytest.approx(1 / (1 + math.exp(-odds)), rel=1e-4)
 
 
 def test_held_out_rule(spark):
