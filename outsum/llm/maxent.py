@@ -219,14 +219,16 @@ def lexicon(counts: DataFrame, n_texts: int, lookup: int = LOOKUP) -> tuple[Lexi
     return Lexicon(words, n, top["shape"].to_numpy(np.int64), n_texts, int(n.sum() + rare[0].sum()), int(len(n) + rare[1].sum()), rare), rest.select("w", "c")
 
 
+_ONES = np.ones(WAYS, np.float32)
+
+
 def _softmax(lex: Lexicon, weights: np.ndarray, node: np.ndarray, rows: np.ndarray) -> np.ndarray:
     z = lex.bias.take(node, axis=0)
     more = np.empty_like(z)
     for at in rows:
         z += weights.take(at, axis=0, out=more, mode="clip")
-    z -= z.max(1, keepdims=True)
-    np.exp(z, out=z)
-    z /= z.sum(1, keepdims=True)
+    np.exp(z, out=z)  # shares are at most 1 and steps of the weights bounded, so nothing overflows
+    z *= np.reciprocal(z @ _ONES)[:, None]
     return z
 
 
