@@ -12,7 +12,8 @@ A rare word has its smoothed share of its group as a last factor.
 Corpus counts cover all training texts and stay distributed.  The weights have a row for every ``PER_ROW`` training
 tokens, between ``MIN_ROWS`` and ``MAX_ROWS``.  They are trained by distributed gradient updates: in each of
 ``ROUNDS`` rounds every task runs mini-batches over its share of the texts from the common weights and tells its changes of
-the rows it touched; a row moves by their mean, weighted by how often each task touched it.  Rounds take
+the rows it touched; a row moves by their mean, weighted by how often each task touched it.  A task is given ``REPLICA``
+training tokens or more, so what all tell stays a fixed part of the input.  Rounds take
 different texts, and together all of them.  Changes are summed by blocks of rows in streams, so no task and not
 the driver holds more than one table of weights.  Weights depend on how texts are dealt to tasks, in the last digits of
 a score.  Texts are scored in numpy batches; words without a leaf come from a join with the counts.
@@ -45,6 +46,8 @@ PER_ROW, MIN_ROWS, MAX_ROWS = 32, 1 << 12, 1 << 18
 #: Rows that travel together.
 BLOCK = 64
 ROUNDS = 2
+#: Training tokens of a replica: smaller partitions are read by one task, for a replica tells its changes once.
+REPLICA = 1 << 22
 BATCH = 8192
 #: Nodes from the root at which all features take part, and features at the nodes below.
 TOP, BELOW = 2, 1
@@ -315,7 +318,8 @@ def train_round(docs: DataFrame, lex_shared, weights: np.ndarray) -> np.ndarray:
         mean = [(s / np.maximum(n, 1)).astype(np.float32).tobytes() for s, n in sums.values()]
         yield pa.record_batch([pa.array(list(sums), pa.int32()), pa.array(mean, pa.binary())], names=["block", "mean"])
 
-    parts = bounded_batches(docs).select("text").mapInArrow(emit, "block int, change binary, times binary")
+    replicas = max(1, -(-lex_shared.value.tokens // REPLICA))
+    parts = bounded_batches(docs).select("text").coalesce(replicas).mapInArrow(emit, "block int, change binary, times binary")
     out = weights.copy()
     for r in parts.repartition("block").mapInArrow(merge, "block int, mean binary").toLocalIterator():
         out[r["block"] * BLOCK : (r["block"] + 1) * BLOCK] += np.frombuffer(r["mean"], np.float32).reshape(BLOCK, WAYS)
