@@ -20,8 +20,9 @@ Items are a query set against all documents: they are shared with the tasks in b
 ``ITEMS``, one pass over the documents a block.
 
 Edge cases: null or empty documents match nothing; items under five words have no shingle and match
-nothing; equal items each match; repeated rows match alike; extra columns pass through ``clean``; empty
-tables give no matches; texts of any length are handled whole, in stretches that overlap.
+nothing; equal items each match; a similarity of exactly ``THRESHOLD`` counts, and of windows equally similar the first
+found is told; repeated rows match alike; columns of any name pass through ``clean``, which adds none; empty
+tables give no matches; texts and items of any length are handled whole, in stretches that overlap.
 """
 
 from __future__ import annotations
@@ -42,7 +43,7 @@ BLOCK_RADIUS = 2
 #: The radius within which no fingerprint is missed.
 RADIUS = 4 * (BLOCK_RADIUS + 1) - 1
 LADDER = 1.2
-ITEMS = 2000
+ITEMS = 10_000
 STRETCH = 40_000
 MARK_BITS = 20
 _PUNCT = np.zeros(256, bool)
@@ -73,18 +74,19 @@ def shingles(w: wh.Words) -> np.ndarray:
     return wh.gram_hash(w.h, np.arange(n), SHINGLE) if n > 0 else np.zeros(0, np.uint64)
 
 
-def bit_sums(g: np.ndarray) -> np.ndarray:
-    """Running sums of the 64 bits, modulo 2**16 (windows are far shorter)."""
+def bit_sums(g: np.ndarray, longest: int = 0) -> np.ndarray:
+    """Running sums of the 64 bits, modulo 2**16 where windows of up to ``longest`` shingles allow it."""
+    kind = np.uint16 if longest < 1 << 16 else np.uint32
     bits = np.unpackbits(g.view(np.uint8)).reshape(len(g), 64)
-    out = np.zeros((len(g) + 1, 64), np.int16)
-    np.cumsum(bits, axis=0, dtype=np.int16, out=out[1:])
+    out = np.zeros((len(g) + 1, 64), kind)
+    np.cumsum(bits, axis=0, dtype=kind, out=out[1:])
     return out
 
 
 def fingerprints(sums: np.ndarray, m: int) -> np.ndarray:
     """SimHash of each m consecutive shingles."""
-    d = sums[m:] - sums[:-m]
-    return np.packbits((2 * d > m).ravel()).view(np.uint64)
+    d = sums[m:] - sums[:-m]  # unsigned, so it wraps back
+    return np.packbits((d > m // 2).ravel()).view(np.uint64)
 
 
 def size_class(m: int) -> int:
@@ -111,7 +113,7 @@ class Index:
             if len(x):
                 m = size_class(len(x))
                 ends = np.unique([0, len(x) - m])
-                by_class.setdefault(m, []).append((fingerprints(bit_sums(x), m)[ends], np.full(len(ends), k), ends))
+                by_class.setdefault(m, []).append((fingerprints(bit_sums(x, m), m)[ends], np.full(len(ends), k), ends))
         self.marks = np.zeros(1 << MARK_BITS, bool)
         self.marks[(held >> np.uint64(64 - MARK_BITS)).astype(np.int64)] = True
         self._post()
@@ -218,7 +220,7 @@ class Index:
         for lo in range(0, len(g), STRETCH):
             part = g[lo : lo + STRETCH + longest]
             shared = np.concatenate([[0], np.cumsum(self.marks[(part >> np.uint64(64 - MARK_BITS)).astype(np.int64)])])
-            sums = bit_sums(part)
+            sums = bit_sums(part, longest)
             for m, (fp, item, off, blocks) in self.classes.items():
                 if len(part) < m:
                     continue
@@ -272,7 +274,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, items: int = ITEMS) -> D
                         at = pa.array([lo + y for y in d])
                         yield pa.record_batch([x.column("doc_id").take(at), x.column("rk").take(at), pa.array([index.ids[y] for y in k], pa.int64()), pa.array(a, pa.int64()), pa.array(n, pa.int64()), pa.array(s, pa.float64())], names=["doc_id", "rk", "item_id", "start", "n_words", "similarity"])
 
-        part = bounded_batches(docs).select("doc_id", "rk", "text").mapInArrow(emit, schema)
+        part = bounded_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "rk", "text").mapInArrow(emit, schema)
         out = part if out is None else out.unionByName(part)
     return out
 

@@ -13,7 +13,8 @@ The prefix sum never gathers a source in one task: documents are counted in bloc
 
 Edge cases: null text has size 0; null sources form one source; an empty table gives no rows; a
 corpus without words gives targets of 0 and no copies.  Repeated rows are rows of their own (fully
-equal ones share a rank order that cannot be told apart).  Other columns pass through unchanged.
+equal ones share a rank order that cannot be told apart).  Texts of any length count whole.  Other columns pass through
+unchanged, but for mx_ columns of the names made here, which are replaced.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, table
+from .common import WORD, table, without, written
 
 #: Weights by rank of source, and the most copies of a source.
 WEIGHTS = (5, 2, 1)
@@ -73,22 +74,23 @@ def source_targets(sizes: DataFrame) -> DataFrame:
 
 def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = SEED) -> DataFrame:
     """``docs`` with mx_size, mx_source_size, mx_target and mx_copies."""
+    docs = without(docs, *("mx_" + c for c in ("source", "size", "key", "class", "cell", "row", "rank", "source_size", "target", "copies", "copy", "at_source", "at_class", "at_cell", "for_source", "before")))
     key = F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("")).cast("binary"))
     size = F.coalesce(F.regexp_count(F.col(text_col), F.lit(WORD)), F.lit(0)).cast("long")
     d = docs.withColumns({"mx_source": F.col(source_col), "mx_size": size, "mx_key": key}).withColumns(
         {"mx_class": _size_class("mx_size"), "mx_cell": F.substring("mx_key", 1, HASH_DIGITS)}
     )
     cell = ["mx_source", "mx_class", "mx_cell"]
-    blocks = d.groupBy(*cell).agg(F.count(F.lit(1)).alias("n"), F.sum("mx_size").alias("words"))
+    blocks = written(d.groupBy(*cell).agg(F.count(F.lit(1)).alias("n"), F.sum("mx_size").alias("words")), "mix-blocks")
     targets = source_targets(blocks.groupBy("mx_source").agg(F.sum("words").alias("source_size")))
     before = Window.partitionBy("mx_source").orderBy("mx_class", "mx_cell").rowsBetween(Window.unboundedPreceding, -1)
-    placed = blocks.select(*[F.col(c).alias("b_" + c) for c in cell], F.coalesce(F.sum("n").over(before), F.lit(0)).alias("mx_before"))
-    t = targets.select(F.col("mx_source").alias("t_source"), F.col("source_size").alias("mx_source_size"), F.col("target").alias("mx_target"))
-    placed = placed.join(t, F.col("b_mx_source").eqNullSafe(F.col("t_source"))).drop("t_source")
+    placed = blocks.select(*[F.col(c).alias("mx_at" + c[2:]) for c in cell], F.coalesce(F.sum("n").over(before), F.lit(0)).alias("mx_before"))
+    t = targets.select(F.col("mx_source").alias("mx_for_source"), F.col("source_size").alias("mx_source_size"), F.col("target").alias("mx_target"))
+    placed = placed.join(t, F.col("mx_at_source").eqNullSafe(F.col("mx_for_source"))).drop("mx_for_source")
     within = Window.partitionBy(*cell).orderBy("mx_key", id_col, "mx_size", "mx_row")
     d = d.withColumn("mx_row", F.xxhash64(*[F.col(c) for c in docs.columns if not c.startswith("mx_") and dict(docs.dtypes)[c][:3] not in ("map", "var")]))
     d = d.withColumn("mx_rank", F.row_number().over(within))
-    d = d.join(placed, F.col("mx_source").eqNullSafe(F.col("b_mx_source")) & (F.col("mx_class") == F.col("b_mx_class")) & (F.col("mx_cell") == F.col("b_mx_cell")))
+    d = d.join(placed, F.col("mx_source").eqNullSafe(F.col("mx_at_source")) & (F.col("mx_class") == F.col("mx_at_class")) & (F.col("mx_cell") == F.col("mx_at_cell")))
     tag = F.concat_ws(":", F.lit(str(seed)), F.coalesce(F.concat(F.lit("s"), F.col("mx_source")), F.lit("null")))
     offset = F.conv(F.substring(F.md5(tag.cast("binary")), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
     rate = F.when(F.col("mx_source_size") > 0, F.col("mx_target") / F.col("mx_source_size")).otherwise(F.lit(0.0))

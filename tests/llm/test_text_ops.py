@@ -229,6 +229,71 @@ def test_bodies_with_one_lead_and_copied_pages_keep_their_text(spark):
     assert all("Same words" not in got[i] and words(60, i - 31)[-1] in got[i] for i in range(31, 34))
 
 
+def test_names_do_not_cost_main_text():
+    body = "A paragraph with a good number of words in it. " * 5
+    assert wrappers.extract(f'<body><div class="entry has-sidebar"><article><p>{body}</p></article></div><div class="sidebar">side</div></body>', None) == body.strip()
+    assert wrappers.extract(f'<body><form id="aspnet"><div class="page menu-wrap"><article><p>{body}</p></article></div></form><form>sign up</form></body>', None) == body.strip()
+    inside = f'<article><h1>T</h1><section class="post-related-work">{body}</section><section id="notice">{body}</section><div class="share">share me</div><section class="comments">nice</section></article>'
+    assert wrappers.extract(inside, None) == "\n".join(["T", body.strip(), body.strip()])
+    wide = f'<body><div class="page-with-sidebar"><p>{body}</p><p>{body}</p></div><div class="comments">one short word</div></body>'
+    assert wrappers.extract(wide, None) == f"{body.strip()}\n{body.strip()}"
+    many = " ".join(f"z{chr(97 + i)}" for i in range(20))
+    assert wrappers.extract(f'<body><article class="{many} entry"><p>{body}</p></article><div class="{many} sidebar">side</div></body>', None) == body.strip()
+
+
+def letters_of(w):
+    return w[wrappers.CHARS] + sum(letters_of(k) for k in w[wrappers.KIDS])
+
+
+def paths_of(w, path=()):
+    here = (*path, w[wrappers.SYM])
+    return [here] + [p for k in w[wrappers.KIDS] for p in paths_of(k, here)]
+
+
+def test_wrappers_hold_every_page(monkeypatch):
+    monkeypatch.setattr(wrappers, "MAX_KIDS", 6)
+    rnd = random.Random(11)
+
+    def tree(depth):
+        kids = "".join(tree(depth + 1) for _ in range(rnd.randrange(9 if depth < 3 else 1)))
+        tag = rnd.choice(["div", "ul", "section", "b", "x-new"])
+        name = rnd.choice(["", "", f' class="k{chr(97 + rnd.randrange(26))}"', ' class="content wide"'])
+        return f"<{tag}{name}>{rnd.choice(['', 'some words', f'word {rnd.random()}'])}{kids}</{tag}>"
+
+    for _ in range(30):
+        pages = [wrappers.parse(tree(0)) for _ in range(5)]
+        parts = [wrappers.wrapper(x) for x in pages]
+        one = parts[0]
+        for x in parts[1:]:
+            one = wrappers.align(one, x)
+        two = wrappers.align(wrappers.align(parts[3], parts[1]), wrappers.align(parts[4], wrappers.align(parts[0], parts[2])))
+        for w in (one, two):
+            assert letters_of(w) == sum(letters_of(x) for x in parts)
+            places = wrappers.Paths({"/".join(p) for p in paths_of(w)})
+            todo = [(x, places.step(places.start(), x.symbol)) for x in pages]
+            while todo:
+                node, state = todo.pop()
+                assert places.ends(state)
+                todo += [(k, places.step(state, k.symbol)) for k in node.kids if not isinstance(k, str)]
+
+
+def test_wide_and_deep_pages():
+    import time
+
+    def names(i):
+        return f"n{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}{chr(97 + i // 676 % 26)}{chr(97 + i // 17576)}"
+
+    began = time.monotonic()
+    wide = [wrappers.wrapper(wrappers.parse("<body><div id='content'>" + "".join(f"<div class='{names(50_000 * k + i)}'>text {i}</div>" for i in range(50_000)) + "</div></body>")) for k in range(2)]
+    both = wrappers.align(*wide)
+    assert len(paths_of(both)) < 60 and letters_of(both) == sum(map(letters_of, wide)) and time.monotonic() - began < 60
+    model = wrappers.regions(both)
+    page = "<body><div id='content'><div class='never-seen'>new text here</div></div></body>"
+    assert wrappers.extract(page, model) == "new text here"
+    deep = "<div>" * 20_000 + "the text at the bottom " * 30 + "</div>" * 20_000
+    assert wrappers.extract(f"<body><div class='nav'>menu</div>{deep}</body>", None) == ("the text at the bottom " * 30).strip()
+
+
 # --- 4 substrings ---
 
 
@@ -677,6 +742,8 @@ def test_mixing(spark):
     again = {r["doc_id"]: r["mx_copies"] for r in mixing.copies(d.repartition(7)).collect()}
     assert again == {r["doc_id"]: r["mx_copies"] for r in rows}
     assert mixing.mix(d).count() == sum(r["mx_copies"] for r in rows)
+    other = mixing.copies(d.withColumns({"mx_size": F.lit("old"), "t_source": F.lit(1), "n": F.lit(2), "Target": F.lit(3)}))
+    assert {r["doc_id"]: r["mx_copies"] for r in other.collect()} == again and {"t_source", "n", "Target"} < set(other.columns)
     assert mixing.copies(d.filter("doc_id < 0")).count() == 0
     assert {r["mx_copies"] for r in mixing.copies(docs_of(spark, [None, ""])).collect()} == {0}
 
