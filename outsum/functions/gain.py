@@ -36,11 +36,16 @@ def estimated_np(n, ones, sum_u):
 
 
 def order_by(spec: SummarySpec) -> list[Column]:
-    """Best first; ties by support, fewer constants, mask and values, so that every engine picks the same."""
-    values = [F.coalesce(F.col(d).cast("string"), F.lit("")).asc() for d in spec.dims]
+    """Best first; ties by support, fewer constants, mask and values (null first), so that every engine picks the same."""
+    values = [F.col(d).cast("string").asc_nulls_first() for d in spec.dims]
     return [F.round("gain", 9).desc(), F.col("n").desc(), F.bit_count("wild").desc(), F.col("wild").asc(), *values]
 
 
+def value_order(p) -> tuple:
+    """Sort key of a pattern's values in the same order (text by its UTF-8 bytes)."""
+    return tuple((0, b"") if v is None else (1, str(v).encode()) for v in p.values)
+
+
 def register_sql(spark: SparkSession) -> None:
     """SQL functions outsum_gain(n, ones, sum_u) and outsum_kl(v, u)."""
     spark.sql(

@@ -13,6 +13,7 @@ from ..functions import gain as gains
 from ..functions.pattern import Pattern
 from ..plans import cells as cell_plans
 from ..plans import sampling, scaling
+from ..plans.local import Rows
 from ..spec import FitOptions, Sampler, Stop, SummarySpec
 from .summary import Summary
 
@@ -29,24 +30,22 @@ def pick(cands: DataFrame, spec: SummarySpec, chosen: list[Pattern], top: int =
     return d.orderBy(*gains.order_by(spec)).limit(top).collect()
 
 
-def pick_local(local: pd.DataFrame, rows: list, spec: SummarySpec, chosen: list[Pattern]) -> tuple[Pattern, float] | None:
-    """pick() for the lattice of a sample, which is on the driver already."""
+def pick_local(local: pd.DataFrame, pattern_of, chosen: list[Pattern]) -> tuple[Pattern, float, int] | None:
+    """pick() for candidates (n, ones, sum_u, wild, ...) that are on the driver: (pattern, gain, row).  pattern_of(row) names one."""
     g = np.round(gains.estimated_np(local["n"], local["ones"], local["sum_u"]), 9)
-    order = np.argsort(-g, kind="stable")
+    n, wild = local["n"].to_numpy(), local["wild"].to_numpy()
+    few = -np.bitwise_count(wild.astype(np.uint64)).astype(np.int64)
+    order = np.lexsort((wild, few, -n, -g))
     at = 0
     while at < len(order):
-        end = at
-        while end < len(order) and g[order[end]] == g[order[at]]:
+        end = at + 1
+        key = (g[order[at]], n[order[at]], wild[order[at]])
+        while end < len(order) and (g[order[end]], n[order[end]], wild[order[end]]) == key:
             end += 1
-        tied = []
-        for r in order[at:end]:
-            i, wild = int(local["i"].iat[r]), int(local["wild"].iat[r])
-            p = Pattern(wild, tuple(None if wild & spec.bit(j) else rows[i][x] for j, x in enumerate(spec.dims)))
-            if p not in chosen:
-                tied.append((-int(local["n"].iat[r]), -wild.bit_count(), wild, tuple("" if v is None else str(v) for v in p.values), p))
+        tied = [(gains.value_order(p), p, int(r)) for r in order[at:end] if (p := pattern_of(int(r))) not in chosen]
         if tied:
-            best = min(tied, key=lambda x: x[:4])
-            return best[4], float(g[order[at]])
+            _, p, r = min(tied, key=lambda x: x[0])
+            return p, float(g[r]), r
         at = end
     return None
 
@@ -60,30 +59,50 @@ class Search:
         self.bound = spec.bind(df)
         self.own_cells = cells is None
         self.cells = cell_plans.build(df, spec, compress).persist() if cells is None else cells
-        self.draws = sampling.Draws(self.bound, spec, sampler) if sampler else None
+        self.draws = sampling.Draws(self.bound, spec, sampler, expected=stop.max_patterns - 1 if stop.max_patterns and stop.max_patterns > 1 and not stop.patience else None) if sampler else None
 
     def close(self) -> None:
         if self.own_cells:
             self.cells.unpersist()
 
-    def over_table(self, candidates_of, method: str) -> Summary:
-        """Search whose gains are taken over the whole table.  candidates_of(round, u, chosen) gives (pattern, gain) or None."""
+    def local_rows(self, limit: int) -> Rows | None:
+        """The cells as arrays of the driver, if they are at most ``limit``."""
+        if limit <= 0 or self.cells.count() > limit:
+            return None
+        got = self.cells.toPandas()
+        return Rows(self.spec, {d: got[d] for d in self.spec.dims}, got["n"], got["n1"])
+
+    def over_table(self, candidates_of, method: str, signatures=None) -> Summary:
+        """Search whose gains are taken over the whole table.
+
+        candidates_of(round, u, chosen, signatures, report) gives (pattern, gain), (pattern, gain, signatures with the pattern) or None;
+        u is the belief as a column.  signatures(patterns) may stand for the pass over the cells.
+        """
         spec, began = self.spec, time.monotonic()
+        signatures = signatures or (lambda pats: scaling.signatures(self.cells, spec, pats, self.fit.max_signatures))
         pats, gain, divergence, seconds = [Pattern.root(spec)], [0.0], [], []
-        report, idle, round_ = None, 0, 0
+        report, idle, round_, sigs = None, 0, 0, None
         while True:
-            sigs = scaling.signatures(self.cells, spec, pats, self.fit.max_signatures)
-            if not sigs.n.sum():
-                raise ValueError("the table has no rows with an outcome")
-            report = scaling.fit(sigs, self.fit, None if report is None else report.lam)
-            divergence.append(scaling.kl(sigs, report.u))
+            warm = None if report is None else report.lam
+            try:
+                sigs = signatures(pats) if sigs is None else sigs
+                if not sigs.n.sum():
+                    raise ValueError("the table has no rows with an outcome")
+                if self.draws and self.draws.total is None:
+                    self.draws.total = int(sigs.n.sum())
+                report = scaling.fit(sigs, self.fit, warm)
+                support, ones = sigs.support, sigs.ones
+                divergence.append(scaling.kl(sigs, report.u))
+            except scaling.TooManySignatures:  # the table of signatures stays distributed
+                report, support, ones, left = scaling.fit_table(self.cells, spec, pats, self.fit, warm)
+                divergence.append(left)
             seconds.append(time.monotonic() - began)
             if self._over(len(pats), divergence[-1], began):
                 break
             found = None
             while found is None and idle <= self.stop.patience:
                 u = scaling.belief(spec, pats, report.lam, report.pinned)
-                found = candidates_of(round_, u, pats)
+                found = candidates_of(round_, u, pats, sigs, report)
                 round_ += 1
                 if found is not None and found[1] <= max(self.stop.min_gain, 1e-9):
                     found = None
@@ -92,8 +111,9 @@ class Search:
                 break
             pats.append(found[0])
             gain.append(found[1])
+            sigs = found[2] if len(found) > 2 else None
         return Summary(
-            spec, pats, [int(x) for x in sigs.support], [int(x) for x in sigs.ones], report.lam.tolist(), divergence, gain, method, seconds,
+            spec, pats, [int(x) for x in support], [int(x) for x in ones], report.lam.tolist(), divergence, gain, method, seconds,
             report.pinned, report.residual, self.cells.schema,
         )
 
@@ -104,31 +124,33 @@ class Search:
     def over_sample(self, candidates_of, method: str) -> Summary:
         """Search whose gains and fits use only the sample of the round; final rates and multipliers are those of the table.
 
+        The sample sits on the driver, where all of a round is done in arrays; Spark draws the samples and scores the end.
         A pattern without rows in a later sample keeps multiplier 0 for that round.
-        candidates_of(sample table, u) gives candidates with counts in the sample.
+        candidates_of(rows of the sample, u by signature) gives candidates (wild, row, n, ones, sum_u).
         """
         spec, began = self.spec, time.monotonic()
         pats, gain, seconds, idle, round_ = [Pattern.root(spec)], [0.0], [0.0], 0, 0
         while not self._over(len(pats), np.inf, began):
-            rows = self.draws.rows(round_)
-            if not rows:
+            drawn = self.draws.rows(round_)
+            if not drawn:
                 raise ValueError("the table has no rows with an outcome")
+            rows = Rows.of_sample(spec, drawn)
+            sigs = rows.signatures(pats)
             if self.fit.fit_on == "data":
-                sigs = scaling.signatures(self.cells, spec, pats, self.fit.max_signatures)
+                report = scaling.fit(scaling.signatures(self.cells, spec, pats, self.fit.max_signatures), self.fit)
+                u = scaling.beliefs(sigs.member, report.lam, report.pinned)
             else:
-                sigs = scaling.from_rows(spec, pats, rows)
-            report = scaling.fit(sigs, self.fit)
-            u = scaling.belief(spec, pats, report.lam, report.pinned)
-            sample = sampling.frame(self.spark, spec, rows, self.bound.schema)
-            best = pick(candidates_of(sample, u), spec, pats)
+                u = scaling.fit(sigs, self.fit).u
+            cands = candidates_of(rows, u)
+            best = pick_local(cands, lambda r: rows.patterns(cands["wild"].to_numpy()[r : r + 1], cands["row"].to_numpy()[r : r + 1])[0], pats)
             round_ += 1
-            if not best or best[0]["gain"] <= max(self.stop.min_gain, 1e-9):
+            if best is None or best[1] <= max(self.stop.min_gain, 1e-9):
                 idle += 1
                 if idle > self.stop.patience or not self.draws.sampler.redraw:
                     break
                 continue
-            pats.append(Pattern(best[0]["wild"], tuple(best[0][x] for x in spec.dims)))
-            gain.append(float(best[0]["gain"]))
+            pats.append(best[0])
+            gain.append(best[1])
             seconds.append(time.monotonic() - began)
             if self.stop.kl_at_most is not None and Summary.of(self.cells, spec, pats, self.fit).kl[-1] <= self.stop.kl_at_most:
                 break
@@ -139,5 +161,3 @@ class Search:
 
 def as_found(rows: list, spec: SummarySpec):
     return (Pattern(rows[0]["wild"], tuple(rows[0][x] for x in spec.dims)), float(rows[0]["gain"])) if rows else None
-
-

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -13,6 +14,9 @@ from ..functions.pattern import Pattern, match_any, matches, relation
 from ..plans import scaling
 from ..spec import FitOptions, SummarySpec
 
+#: Columns of a stored summary beside its dimensions.
+OWN = ("rank", "wild", "support", "ones", "rate", "lam", "gain", "kl", "pin_order", "pin_value")
+
 
 @dataclass
 class Summary:
@@ -32,15 +36,22 @@ class Summary:
     @classmethod
     def of(cls, cells: DataFrame, spec: SummarySpec, patterns: list[Pattern], fit: FitOptions | None = None, **more) -> "Summary":
         """Support, rates and fitted multipliers of given patterns, from one pass; kl of every prefix."""
-        s = scaling.signatures(cells, spec, patterns, (fit or FitOptions()).max_signatures)
         divergences, warm, report = [], None, None
-        for k in range(1, len(patterns) + 1):
-            part = scaling.Signatures(s.member[:, :k], s.n, s.n1)
-            report = scaling.fit(part, fit, warm)
-            warm = report.lam
-            divergences.append(scaling.kl(part, report.u))
+        try:
+            s = scaling.signatures(cells, spec, patterns, (fit or FitOptions()).max_signatures)
+            support, ones = s.support, s.ones
+            for k in range(1, len(patterns) + 1):
+                part = scaling.Signatures(s.member[:, :k], s.n, s.n1)
+                report = scaling.fit(part, fit, warm)
+                warm = report.lam
+                divergences.append(scaling.kl(part, report.u))
+        except scaling.TooManySignatures:
+            for k in range(1, len(patterns) + 1):
+                report, support, ones, left = scaling.fit_table(cells, spec, patterns[:k], fit, warm)
+                warm = report.lam
+                divergences.append(left)
         return cls(
-            spec, list(patterns), [int(x) for x in s.support], [int(x) for x in s.ones], report.lam.tolist() if report else [], divergences,
+            spec, list(patterns), [int(x) for x in support], [int(x) for x in ones], report.lam.tolist() if report else [], divergences,
             pinned=report.pinned if report else [], residual=report.residual if report else 0.0, schema=cells.schema, **more,
         )
 
@@ -111,20 +122,26 @@ class Summary:
         return {"both": len(mine & theirs), "only_this": len(mine - theirs), "only_other": len(theirs - mine), "gain_difference": self.information_gain - other.information_gain}
 
     def write(self, spark: SparkSession, path: str, format: str = "parquet") -> None:
-        """Parquet or JSON; the order of dimensions goes with the column order."""
-        self.to_df(spark).coalesce(1).write.format(format).save(path)
+        """Parquet or JSON; the order of dimensions goes with the column order, pins (their places and values) with the patterns."""
+        pins = {j: (place, float(value)) for place, (j, value) in enumerate(self.pinned)}
+        own = spark.createDataFrame([(i + 1, *pins.get(i, (None, None))) for i in range(self.size)], "rank int, pin_order int, pin_value double")
+        out = self.to_df(spark).join(own, "rank").select("rank", "wild", *[F.col(f"`{d}`") for d in self.spec.dims], "support", "ones", "rate", "lam", "gain", "kl", "pin_order", "pin_value")
+        rows = out.select("*", F.to_json(F.struct(F.lit(list(self.spec.dims)).alias("dims"), F.lit(self.schema.json() if self.schema else "").alias("schema"), F.lit(self.method).alias("method"))).alias("about"))
+        rows.coalesce(1).write.format(format).save(path)
 
     @classmethod
     def read(cls, spark: SparkSession, path: str, format: str = "parquet", outcome: str = "v") -> "Summary":
         df = spark.read.format(format).load(path)
-        own = ["rank", "wild", "support", "ones", "rate", "lam", "gain", "kl"]
-        dims = tuple(c for c in df.columns if c not in own)
-        spec = SummarySpec(dims, outcome)
-        rows = df.orderBy("rank").collect()
+        about = json.loads(df.select("about").first()[0])
+        dims = tuple(about["dims"])
+        schema = T.StructType.fromJson(json.loads(about["schema"])) if about["schema"] else df.schema
+        df = df.select(*[F.col(f"`{d}`").cast(schema[d].dataType).alias(d) if d in df.columns else F.lit(None).cast(schema[d].dataType).alias(d) for d in dims], *[c for c in OWN if c in df.columns])
+        rows = df.orderBy("rank").collect()  # JSON leaves columns of nulls alone out
         pats = [Pattern(r["wild"], tuple(r[d] for d in dims)) for r in rows]
-        schema = T.StructType([T.StructField(d, df.schema[d].dataType) for d in dims])
         col = lambda c: [r[c] for r in rows]
-        return cls(spec, pats, col("support"), col("ones"), col("lam"), col("kl"), col("gain"), schema=schema)
+        pins = sorted((r["pin_order"], i, r["pin_value"]) for i, r in enumerate(rows) if "pin_order" in df.columns and r["pin_order"] is not None)
+        schema = T.StructType([T.StructField(d, schema[d].dataType) for d in dims])
+        return cls(SummarySpec(dims, outcome), pats, col("support"), col("ones"), col("lam"), col("kl"), col("gain"), about["method"], pinned=[(i, v) for _, i, v in pins], schema=schema)
 
     def to_view(self, spark: SparkSession, name: str) -> None:
         self.to_df(spark).createOrReplaceTempView(name)

@@ -98,25 +98,46 @@ def agreement_counts(cells: DataFrame, rows: list, spec: SummarySpec, u: Column)
     return with_belief(cells, u).crossJoin(F.broadcast(s)).select("i", agree, "n", "n1", "nu").groupBy("i", "agree").agg(*_sums())
 
 
+def signature_counts(cells: DataFrame, rows: list, spec: SummarySpec, masks: list[Column]) -> DataFrame:
+    """(i, agree, m0, m1, ..., n, n1): agreement_counts split by the signature of the rows.
+
+    Beliefs are constant over a signature, so this one scan gives the counts and summed beliefs of all candidates, and
+    also the signatures after any of them is chosen.  masks: m0, m1, ... as in signature_table.
+    """
+    s = frame(cells.sparkSession, spec, [{**{x: r[x] for x in spec.dims}, "v": 0} for r in rows], cells.schema)
+    s = s.select("i", *[F.col(x).alias("s_" + x) for x in spec.dims])
+    names = [f"m{i}" for i in range(len(masks))]
+    agree = (F.lit(spec.full).cast("long") - meet_wild(spec)).alias("agree")
+    d = cells.select(*spec.dims, *masks, "n", "n1").crossJoin(F.broadcast(s))
+    return d.select("i", agree, *names, "n", "n1").groupBy("i", "agree", *names).agg(F.sum("n").alias("n"), F.sum("n1").alias("n1"))
+
+
 def lattice_sum(counts: pd.DataFrame, rows: list, spec: SummarySpec) -> pd.DataFrame:
     """Sums over supersets of agreement: a row matches the sample row restricted to mask m iff it agrees on all of m."""
-    d, size = len(spec.dims), 1 << len(spec.dims)
+    size = 1 << len(spec.dims)
     sums = np.zeros((3, len(rows), size))
     i, a = counts["i"].to_numpy(np.int64), counts["agree"].to_numpy(np.int64)
     for t, c in enumerate(("n", "ones", "sum_u")):
-        sums[t, i, a] = counts[c].to_numpy(float)
+        np.add.at(sums[t], (i, a), counts[c].to_numpy(float))
+    return lattice(sums, rows, spec)
+
+
+def lattice(sums: np.ndarray, rows: list, spec: SummarySpec) -> pd.DataFrame:
+    """The same from an array of (n, ones, sum_u) by sample row and agreement mask; each pattern once."""
+    d, size = len(spec.dims), 1 << len(spec.dims)
     for j in range(d):
         view = sums.reshape(3, len(rows), size >> (j + 1), 2, 1 << j)
         view[:, :, :, 0, :] += view[:, :, :, 1, :]
     masks = np.arange(size)
     wild = spec.full ^ masks
     out = pd.DataFrame({"i": np.repeat(np.arange(len(rows)), size), "wild": np.tile(wild, len(rows)), "n": sums[0].ravel().round().astype(np.int64), "ones": sums[1].ravel().round().astype(np.int64), "sum_u": sums[2].ravel()})
-    codes = []
+    name = np.zeros(len(out), np.int64)  # a number for each pattern, dimension by dimension
     for j, x in enumerate(spec.dims):
         code, _ = pd.factorize(pd.Series([r[x] for r in rows], dtype=object), use_na_sentinel=False)
-        codes.append(np.where(out["wild"].to_numpy() & spec.bit(j), -1, code[out["i"].to_numpy()]))
-    keep = ~pd.DataFrame(np.array(codes).T).assign(w=out["wild"]).duplicated().to_numpy()
-    return out[keep].reset_index(drop=True)
+        own = np.where(out["wild"].to_numpy() & spec.bit(j), -1, code[out["i"].to_numpy()])
+        name = np.unique(name * (len(rows) + 2) + own + 1, return_inverse=True)[1]
+    keep = np.sort(np.unique(name, return_index=True)[1])
+    return out.iloc[keep].reset_index(drop=True)
 
 
 def lattice_frame(spark, local: pd.DataFrame, rows: list, spec: SummarySpec, schema) -> DataFrame:

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
 from ..spec import Sampler, SummarySpec, unit
 
@@ -19,45 +22,72 @@ def bottom_k(bound: DataFrame, spec: SummarySpec, size: int, seed: int = 0, roun
     return bound.select(*spec.dims, "v", "id").orderBy(draw_key(seed, round_), "id").limit(size)
 
 
-#: Rows that one pass of blocks() brings to the driver at most (a larger sample comes alone).
+#: Rows that one pass brings to the driver at most (a larger sample comes alone), and rounds that it serves.
 BLOCK_ROWS = 100_000
+PASS_ROUNDS = 8
 
 
-def blocks(bound: DataFrame, spec: SummarySpec, sampler: Sampler, number: int = 0) -> list[list]:
+def blocks(bound: DataFrame, spec: SummarySpec, sampler: Sampler) -> list[list]:
     """Disjoint samples for many rounds from one pass; a table too small for them gives fewer."""
     rounds = max(1, min(sampler.rounds, BLOCK_ROWS // max(sampler.size, 1)))
-    rows = bottom_k(bound, spec, sampler.size * rounds, sampler.seed, f"blocks{number}").collect()
-    cut = [rows[i : i + sampler.size] for i in range(0, len(rows), sampler.size)]
-    return (cut[:-1] if len(cut) > 1 and len(cut[-1]) < sampler.size else cut) or [[]]
+    rows = bottom_k(bound, spec, sampler.size * rounds, sampler.seed, "blocks").collect()
+    return [rows[i : i + sampler.size] for i in range(0, len(rows) - sampler.size + 1, sampler.size)]
+
+
+def several(bound: DataFrame, spec: SummarySpec, size: int, seed: int, rounds: range, total: int) -> dict[int, list]:
+    """bottom_k of several rounds from one pass.
+
+    A row goes on for the rounds under whose salt its hash is below a bound that about ``size`` rows of the table stay
+    under; of those few, the least are ranked in each round.  A round that got too few is drawn alone.
+    """
+    share = (size + 8 * size**0.5 + 16) / max(total, 1)
+    if len(rounds) == 1 or share > 0.25:
+        return {r: bottom_k(bound, spec, size, seed, r).collect() for r in rounds}
+    cut = f"{int(share * 16**8):08x}"
+    salted = F.array(*[F.struct(F.lit(r).alias("round_"), draw_key(seed, r).alias("key_")) for r in rounds])
+    low = bound.select(*spec.dims, "v", "id", F.explode(F.filter(salted, lambda x: x["key_"] < cut)).alias("x_")).select(*spec.dims, "v", "id", "x_.*")
+    place = F.row_number().over(Window.partitionBy("round_").orderBy("key_", "id"))
+    out: dict[int, list] = {r: [] for r in rounds}
+    for row in low.withColumn("place_", place).filter(F.col("place_") <= size).orderBy("round_", "place_").collect():
+        out[row["round_"]].append(row)
+    return {r: rows if len(rows) == size else bottom_k(bound, spec, size, seed, r).collect() for r, rows in out.items()}
 
 
 class Draws:
-    """The sample of each round, as driver rows (their number is the sample size)."""
+    """The sample of each round, as driver rows (their number is the sample size).
 
-    def __init__(self, bound: DataFrame, spec: SummarySpec, sampler: Sampler) -> None:
-        self.bound, self.spec, self.sampler = bound, spec, sampler
+    total: rows of the table, if known; expected: rounds that the search will ask for, if known.
+    """
+
+    def __init__(self, bound: DataFrame, spec: SummarySpec, sampler: Sampler, total: int | None = None, expected: int | None = None) -> None:
+        self.bound, self.spec, self.sampler, self.total, self.expected = bound, spec, sampler, total, expected
         self.kept: dict[int, list] = {}
+        self.cut: list[list] | None = None
 
     def rows(self, round_: int) -> list:
         s = self.sampler
-        if s.kind == "blocks" and s.redraw:
-            per = max(1, min(s.rounds, BLOCK_ROWS // max(s.size, 1)))
-            number = round_ // per
-            if number not in self.kept:
-                self.kept = {number: blocks(self.bound, self.spec, s, number)}
-            return self.kept[number][round_ % per % len(self.kept[number])]
-        round_ = round_ if s.redraw else 0
+        if not s.redraw:
+            round_ = 0
+        elif s.kind == "blocks":
+            if self.cut is None:
+                self.cut = blocks(self.bound, self.spec, s)
+            if round_ < len(self.cut):
+                return self.cut[round_]
         if round_ not in self.kept:
-            self.kept = {round_: bottom_k(self.bound, self.spec, s.size, s.seed, round_).collect()}
+            n = max(1, min(PASS_ROUNDS, BLOCK_ROWS // max(s.size, 1), (self.expected or PASS_ROUNDS) - round_)) if s.redraw else 1
+            if self.total is None:
+                self.total = self.bound.count()
+            self.kept = several(self.bound, self.spec, s.size, s.seed, range(round_, round_ + n), self.total)
         return self.kept[round_]
 
 
 def frame(spark, spec: SummarySpec, rows: list, schema) -> DataFrame:
     """Sample rows as a table (i, dims, v)."""
-    from pyspark.sql import types as T
-
     fields = [T.StructField("i", T.IntegerType()), *[T.StructField(d, schema[d].dataType) for d in spec.dims], T.StructField("v", T.IntegerType())]
-    return spark.createDataFrame([(k, *[r[d] for d in spec.dims], int(r["v"])) for k, r in enumerate(rows)], T.StructType(fields))
+    schema = T.StructType(fields)
+    columns = [range(len(rows)), *[[r[d] for r in rows] for d in spec.dims], [int(r["v"]) for r in rows]]
+    # an Arrow table becomes a local relation, so broadcasting it takes no job
+    return spark.createDataFrame(pa.table([pa.array(list(c), to_arrow_type(f.dataType)) for c, f in zip(columns, fields)], names=schema.names), schema)
 
 
 def nested_fraction(df: DataFrame, fraction: float, id_col: str = "id") -> DataFrame:

@@ -22,7 +22,7 @@ LAMBDA_CAP = 30.0
 _CHUNK = 62
 
 
-def _mask_columns(spec: SummarySpec, pats: list[Pattern]) -> list[Column]:
+def mask_columns(spec: SummarySpec, pats: list[Pattern]) -> list[Column]:
     out = []
     for c in range(0, max(len(pats), 1), _CHUNK):
         bits = [F.when(matches(spec, p), F.lit(1 << i)).otherwise(F.lit(0)).cast("long") for i, p in enumerate(pats[c : c + _CHUNK])]
@@ -32,7 +32,7 @@ def _mask_columns(spec: SummarySpec, pats: list[Pattern]) -> list[Column]:
 
 def signature_table(cells: DataFrame, spec: SummarySpec, pats: list[Pattern]) -> DataFrame:
     """(m0, m1, ..., n, n1): counts by the set of matching patterns."""
-    masks = _mask_columns(spec, pats)
+    masks = mask_columns(spec, pats)
     names = [f"m{i}" for i in range(len(masks))]
     return cells.select(*masks, "n", "n1").groupBy(*names).agg(F.sum("n").alias("n"), F.sum("n1").alias("n1"))
 
@@ -52,6 +52,16 @@ class Signatures:
         return self.member.T @ self.n1
 
 
+def signature_of(s: Signatures, rows) -> np.ndarray:
+    """Which signature each row of a table with m0, m1, ... has."""
+    names = [c for c in rows.columns if c.startswith("m") and c[1:].isdigit()]
+    own = np.zeros((len(s.n), len(names)), np.int64)
+    for j in range(s.member.shape[1]):
+        own[:, j // _CHUNK] |= s.member[:, j].astype(np.int64) << (j % _CHUNK)
+    at = {tuple(x): k for k, x in enumerate(own.tolist())}
+    return np.array([at[x] for x in zip(*[rows[c].tolist() for c in names])], np.int64)
+
+
 class TooManySignatures(RuntimeError):
     pass
 
@@ -59,7 +69,7 @@ class TooManySignatures(RuntimeError):
 def signatures(cells: DataFrame, spec: SummarySpec, pats: list[Pattern], limit: int = 1_000_000) -> Signatures:
     rows = signature_table(cells, spec, pats).limit(limit + 1).toPandas()
     if len(rows) > limit:
-        raise TooManySignatures(f"over {limit} signatures; use fit_distributed")
+        raise TooManySignatures(f"over {limit} signatures; fit_table takes such a table")
     rows = rows.sort_values([c for c in rows.columns if c.startswith("m")])
     member = np.zeros((len(rows), len(pats)), bool)
     for i in range(len(pats)):
@@ -171,25 +181,66 @@ def _solve(z: np.ndarray, n: np.ndarray, target: float) -> float:
     return x
 
 
-def fit_distributed(sigs: DataFrame, k: int, ones, support, steps: int = 200, tol: float = 1e-4) -> np.ndarray:
-    """Multipliers from a signature table that stays distributed: one small aggregation a step.
+def _bit(j: int) -> Column:
+    return F.shiftright(F.col(f"m{j // _CHUNK}"), j % _CHUNK).bitwiseAND(F.lit(1).cast("long"))
+
+
+def fit_distributed(sigs: DataFrame, k: int, ones, support, steps: int = 200, tol: float = 1e-4, warm=None) -> tuple[np.ndarray, float, int]:
+    """(multipliers, residual, steps) from a signature table that stays distributed: one small aggregation a step.
 
     All multipliers move at once, so steps are divided by the greatest number of patterns over a row.
     """
     ones, support = np.asarray(ones, float), np.asarray(support, float)
-    bit = lambda j: F.shiftright(F.col(f"m{j // _CHUNK}"), j % _CHUNK).bitwiseAND(F.lit(1).cast("long"))
     overlap = max(1, int(sigs.agg(F.max(reduce(lambda a, b: a + b, [F.bit_count(f"m{i}") for i in range(-(-k // _CHUNK))]))).first()[0] or 1))
     lam = np.zeros(k)
+    if warm is not None:
+        lam[: len(warm)] = warm
     rate = np.clip(ones / np.maximum(support, 1), 1e-9, 1 - 1e-9)
-    for _ in range(steps):
-        z = reduce(lambda a, b: a + b, [bit(j).cast("double") * F.lit(float(lam[j])) for j in range(k)])
+    gap, step = 0.0, 0
+    for step in range(steps):
+        z = reduce(lambda a, b: a + b, [_bit(j).cast("double") * F.lit(float(lam[j])) for j in range(k)])
         u = F.col("n") / (1 + F.exp(-z))
-        row = sigs.agg(*[F.sum(F.when(bit(j) == 1, u)).alias(f"e{j}") for j in range(k)]).first()
+        row = sigs.agg(*[F.sum(F.when(_bit(j) == 1, u)).alias(f"e{j}") for j in range(k)]).first()
         e = np.array([row[f"e{j}"] or 0.0 for j in range(k)])
-        if np.max(np.abs(e - ones) / np.maximum(support, 1)) <= tol:
+        gap = float(np.max(np.abs(e - ones) / np.maximum(support, 1)))
+        if gap <= tol:
             break
-        lam += (logit(rate) - logit(np.clip(e / np.maximum(support, 1), 1e-9, 1 - 1e-9))) / overlap
-    return np.clip(lam, -LAMBDA_CAP, LAMBDA_CAP)
+        lam = np.clip(lam + np.where(support > 0, logit(rate) - logit(np.clip(e / np.maximum(support, 1), 1e-9, 1 - 1e-9)), 0.0) / overlap, -LAMBDA_CAP, LAMBDA_CAP)
+    return lam, gap, step
+
+
+def fit_table(cells: DataFrame, spec: SummarySpec, pats: list[Pattern], options: FitOptions | None = None, warm=None) -> tuple[FitReport, np.ndarray, np.ndarray, float]:
+    """(report, support, ones, divergence) where signatures are too many for the driver: they stay a table, kept for the steps.
+
+    Rates of 0 and 1 have multipliers at the cap in place of pinned beliefs.
+    """
+    o = options or FitOptions()
+    sigs = signature_table(cells, spec, pats).persist()
+    bit = lambda j: _bit(j) == 1
+    sums = sigs.agg(*[F.sum(F.when(bit(j), F.col(c))).alias(f"{c}_{j}") for j in range(len(pats)) for c in ("n", "n1")]).first()
+    support, ones = (np.array([sums[f"{c}_{j}"] or 0 for j in range(len(pats))], float) for c in ("n", "n1"))
+    lam, residual, steps = fit_distributed(sigs, len(pats), ones, support, o.max_sweeps, max(o.tol, 1e-4), warm)
+    z = reduce(lambda a, b: a + b, [F.when(bit(j), F.lit(float(x))).otherwise(F.lit(0.0)) for j, x in enumerate(lam)])
+    c = F.least(F.greatest(1 / (1 + F.exp(-z)), F.lit(1e-12)), F.lit(1 - 1e-12))
+    loss = sigs.agg(F.sum(-F.col("n1") * F.log(c) - (F.col("n") - F.col("n1")) * F.log(1 - c))).first()[0]
+    sigs.unpersist()
+    return FitReport(lam, np.zeros(0), [], steps, residual), support, ones, float(loss or 0.0)
+
+
+def beliefs(member: np.ndarray, lam, pinned=()) -> np.ndarray:
+    """Belief of signatures that another table was fitted on, as belief() gives it."""
+    u = sigmoid(member @ np.asarray(lam, float))
+    for j, value in reversed(list(pinned)):
+        u[member[:, j]] = value
+    return u
+
+
+def after(s: Signatures, inside_n: np.ndarray, inside_1: np.ndarray) -> Signatures:
+    """Signatures once a further pattern is chosen that matches so many rows, and ones, of each."""
+    yes, no = np.ones((len(s.n), 1), bool), np.zeros((len(s.n), 1), bool)
+    member = np.vstack([np.hstack([s.member, yes]), np.hstack([s.member, no])])
+    n, n1 = np.concatenate([inside_n, s.n - inside_n]), np.concatenate([inside_1, s.n1 - inside_1])
+    return Signatures(member[n > 0], n[n > 0], n1[n > 0])
 
 
 def kl(s: Signatures, u: np.ndarray) -> float:

@@ -66,14 +66,15 @@ class Stop:
 class Sampler:
     """A uniform sample of ``size`` rows, drawn anew each round unless ``redraw`` is off.
 
-    kind: 'blocks' draws disjoint samples of many rounds in one pass over the table and cuts them
-    apart; 'per_round' takes the least hashes under a salt of the round, one pass a round.
+    kind: 'fresh' takes the least hashes under a salt of the round, so samples of different rounds are
+    independent; 'blocks' cuts disjoint samples of up to ``rounds`` rounds out of one longer draw, and goes on
+    with fresh ones when the table has no further block.  Either way one pass serves several rounds.
     """
 
     size: int
     seed: int = 0
     redraw: bool = True
-    kind: str = "blocks"
+    kind: str = "fresh"
     rounds: int = 50
 
 

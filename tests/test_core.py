@@ -16,6 +16,7 @@ from outsum.operators.summary import Summary, drill
 from outsum.plans import candidates as cand
 from outsum.plans import cells as cell_plans
 from outsum.plans import sampling, scaling
+from outsum.plans.local import Rows
 from outsum.sources import io, workloads
 from outsum.spec import FitOptions, Sampler, Stop, SummarySpec
 
@@ -204,8 +205,70 @@ def test_distributed_fit(spark, log):
     pats = [Pattern.root(spec), Pattern.of(spec, weekday=6), Pattern.of(spec, event_type="click", day_part=2)]
     near = scaling.signatures(cells, spec, pats)
     want = scaling.fit(near, TIGHT).lam
-    got = scaling.fit_distributed(scaling.signature_table(cells, spec, pats), 3, near.ones, near.support, tol=1e-7)
-    assert np.allclose(got, want, atol=1e-3)
+    got, gap, _ = scaling.fit_distributed(scaling.signature_table(cells, spec, pats), 3, near.ones, near.support, tol=1e-7)
+    assert np.allclose(got, want, atol=1e-3) and gap <= 1e-7
+    few = FitOptions(tol=1e-7, max_signatures=2)  # more signatures than the driver may hold
+    one, two = Summary.of(cells, spec, pats, few), Summary.of(cells, spec, pats, TIGHT)
+    assert one.kl == pytest.approx(two.kl, abs=1e-2) and (one.support, one.ones) == (two.support, two.ones)
+    a, b = (methods.meet_global(df, spec, Stop(max_patterns=3), Sampler(8, 1), f, plan="bitmask") for f in (few, TIGHT))
+    assert a.patterns == b.patterns and a.kl == pytest.approx(b.kl, abs=1e-2)
+
+
+def test_samples_are_fresh_each_round(spark):
+    df, spec = workloads.planted_log(spark, SF, "order")
+    b = spec.bind(df).persist()
+    for size in (16, 256):
+        draws = sampling.Draws(b, spec, Sampler(size, 5))
+        rounds = [draws.rows(r) for r in range(12)]
+        assert [[x["id"] for x in r] for r in rounds] == [[x["id"] for x in sampling.bottom_k(b, spec, size, 5, r).collect()] for r in range(12)]
+        ids = [frozenset(x["id"] for x in r) for r in rounds]
+        assert len(set(ids)) == 12 and all(len(x) == size for x in ids)
+    held = Counter(i for r in rounds for i in {x["id"] for x in r})
+    assert len(held) > 1200  # 12 independent draws of 256 of 1500 rows
+    cut = sampling.Draws(b, spec, Sampler(600, 5, kind="blocks"))
+    ids = [frozenset(x["id"] for x in cut.rows(r)) for r in range(4)]
+    assert not ids[0] & ids[1] and len(set(ids)) == 4  # two blocks, then fresh samples
+    still = sampling.Draws(b, spec, Sampler(16, 5, redraw=False))
+    assert still.rows(0) == still.rows(9)
+    assert len(sampling.Draws(b, spec, Sampler(5000, 1)).rows(3)) == 1500
+    b.unpersist()
+
+
+def test_driver_rows_equal_the_plans(spark):
+    for name, k in (("event", 5), ("order", 4)):
+        df, spec = workloads.planted_log(spark, SF, name)
+        stop, sampler = Stop(max_patterns=k), Sampler(24, 2)
+        a, b, c = (methods.meet_global(df, spec, stop, sampler, TIGHT, plan=p) for p in ("driver", "bitmask", "pattern"))
+        assert a.method.endswith("driver") and a.patterns == b.patterns == c.patterns and a.support == b.support == c.support
+        assert a.kl == pytest.approx(b.kl, abs=1e-6) and a.gain == pytest.approx(c.gain, abs=1e-6)
+        a, b = (methods.cube_global(df, spec, Stop(max_patterns=3), TIGHT, plan=p) for p in ("driver", "cube"))
+        assert a.patterns == b.patterns and a.gain == pytest.approx(b.gain, abs=1e-6)
+
+
+def test_local_methods_equal_the_plans(spark):
+    df, spec = workloads.planted_log(spark, SF, "event")
+    bound = spec.bind(df)
+    drawn = sampling.bottom_k(bound, spec, 60, 4, 0).collect()
+    s = sampling.frame(spark, spec, drawn, bound.schema)
+    one = s.select(*spec.dims, F.lit(1).cast("long").alias("n"), F.col("v").cast("long").alias("n1"))
+    rows = Rows.of_sample(spec, drawn)
+    rows.signatures([Pattern.root(spec)])
+    for got, plan in ((rows.cube(np.array([0.4])), cand.full_cube(one, spec, F.lit(0.4))), (rows.counted(*rows.meets(), np.array([0.4])), cand.count_in(cand.self_meets(s, spec), one, spec, F.lit(0.4)))):
+        names = rows.patterns(got["wild"].to_numpy(), got["row"].to_numpy())
+        mine = {p: (n, o, round(u, 6)) for p, n, o, u in zip(names, got["n"], got["ones"], got["sum_u"])}
+        assert len(mine) == len(got) and mine == {p: (n, o, round(u, 6)) for p, (n, o, u) in as_dict(plan, spec, "n", "ones", "sum_u").items()}
+
+
+def test_pins_survive_files(spark, log, tmp_path):
+    df, spec, cells = log
+    s = methods.cube_global(df, spec, Stop(max_patterns=4))
+    assert s.pinned
+    for kind in ("parquet", "json"):
+        s.write(spark, str(tmp_path / kind), kind)
+        back = Summary.read(spark, str(tmp_path / kind), kind)
+        assert (back.patterns, back.pinned, back.support, back.method) == (s.patterns, s.pinned, s.support, s.method)
+        both = [{r["id"]: r["u"] for r in x.predict(df).collect()} for x in (s, back)]
+        assert both[0] == pytest.approx(both[1])
 
 
 def test_vertex_cover_gadget(spark):
