@@ -31,6 +31,7 @@ class Leaf:
     n: float
     ones: float
     kids: list = field(default_factory=list)
+    cut: bool = False
 
     def condition(self) -> Column:
         parts = [F.col(d).eqNullSafe(F.lit(v)) == F.lit(eq) if v is not None else F.col(d).isNull() == F.lit(eq) for d, v, eq in self.tests]
@@ -40,7 +41,7 @@ class Leaf:
         return [x for k in self.kids for x in k.leaves()] if self.kids else [self]
 
     def copy(self) -> "Leaf":
-        return Leaf(self.tests, self.n, self.ones, [k.copy() for k in self.kids])
+        return Leaf(self.tests, self.n, self.ones, [k.copy() for k in self.kids], self.cut)
 
 
 @dataclass
@@ -101,38 +102,61 @@ def _best_split(groups: dict, node: Leaf, spec: SummarySpec, split: str, min_lea
     return d, values
 
 
-def grow(cells: DataFrame, spec: SummarySpec, split: str = "multiway", min_leaf: int = 2, max_depth: int = 12, max_nodes: int = 4000) -> Leaf:
-    """A tree grown level by level: one grouped count of (node, dimension, value) a level."""
+def grow(cells: DataFrame, spec: SummarySpec, split: str = "multiway", min_leaf: int = 2, max_depth: int | None = None, max_nodes: int | None = None) -> Leaf:
+    """A tree grown level by level: one grouped count of (node, dimension, value) a level.
+
+    Each cell carries the number of its open node.  A level's splits are a small table that is broadcast against it (its size is
+    the number of new nodes), and the numbered cells are kept for the next level.  Nothing limits the growth unless asked to; a limit that
+    was met shows in ``Leaf.cut`` of the root.
+    """
     first = cells.agg(F.sum("n"), F.sum("n1")).first()
     root = Leaf((), float(first[0] or 0), float(first[1] or 0))
-    level, nodes = [root], 1
-    for _ in range(max_depth):
-        open_ = [x for x in level if 0 < x.ones < x.n and x.n >= 2 * min_leaf]
-        if not open_ or nodes >= max_nodes:
+    text = [F.col(d).cast("string").alias(f"t{j}") for j, d in enumerate(spec.dims)]
+    kinds = {d: cells.schema[d].dataType.typeName() for d in spec.dims}
+    typed = lambda d, v: v if v is None or kinds[d] == "string" else int(v) if kinds[d] in ("integer", "long", "short", "byte") else v
+    is_open = lambda x: 0 < x.ones < x.n and x.n >= 2 * min_leaf
+    open_, nodes, depth = [root] if is_open(root) else [], 1, 0
+    at, kept = cells.select(F.lit(0).alias("node"), *text, "n", "n1"), None
+    while open_:
+        if max_depth is not None and depth >= max_depth or max_nodes is not None and nodes >= max_nodes:
+            root.cut = True
             break
-        at = F.lit(None).cast("int")
-        for i, x in enumerate(open_):
-            at = F.when(x.condition(), F.lit(i)).otherwise(at)
-        long = cells.withColumn("node", at).filter("node is not null")
-        pairs = F.explode(F.array(*[F.struct(F.lit(j).alias("dim"), F.col(d).cast("string").alias("value")) for j, d in enumerate(spec.dims)]))
-        counts = long.select("node", pairs.alias("p"), "n", "n1").groupBy("node", "p.dim", "p.value").agg(F.sum("n").alias("n"), F.sum("n1").alias("ones")).collect()
-        kinds = {d: cells.schema[d].dataType.typeName() for d in spec.dims}
-        typed = lambda d, v: v if v is None or kinds[d] == "string" else int(v) if kinds[d] in ("integer", "long", "short", "byte") else v
+        depth += 1
+        pairs = F.explode(F.array(*[F.struct(F.lit(j).alias("dim"), F.col(f"t{j}").alias("value")) for j in range(len(spec.dims))]))
+        counts = at.select("node", pairs.alias("p"), "n", "n1").groupBy("node", "p.dim", "p.value").agg(F.sum("n").alias("n"), F.sum("n1").alias("ones")).collect()
         by_node: list[dict] = [{} for _ in open_]
         for r in sorted(counts, key=lambda r: (r["node"], r["dim"], r["value"] is not None, r["value"] or "")):
             d = spec.dims[r["dim"]]
             by_node[r["node"]].setdefault(d, []).append((typed(d, r["value"]), float(r["n"]), float(r["ones"])))
-        level = []
-        for x, groups in zip(open_, by_node):
+        moves, level = [], []  # (node, dimension, value, new node): rows of other values follow value None of the move's rest
+        for k, (x, groups) in enumerate(zip(open_, by_node)):
             best = _best_split(groups, x, spec, split, min_leaf)
-            if best:
-                d, values = best
-                x.kids = [Leaf((*x.tests, (d, v, True)), n, o) for v, n, o in values]
-                if split == "binary":
-                    v, n, o = values[0]
-                    x.kids.append(Leaf((*x.tests, (d, v, False)), x.n - n, x.ones - o))
-                level += x.kids
-                nodes += len(x.kids)
+            if not best:
+                continue
+            d, values = best
+            j = spec.dims.index(d)
+            x.kids = [Leaf((*x.tests, (d, v, True)), n, o) for v, n, o in values]
+            if split == "binary":
+                v, n, o = values[0]
+                x.kids.append(Leaf((*x.tests, (d, v, False)), x.n - n, x.ones - o))
+            nodes += len(x.kids)
+            for kid in x.kids:
+                if is_open(kid):
+                    _, v, equal = kid.tests[-1]
+                    moves.append((k, j, None if v is None else str(v), equal, len(level)))
+                    level.append(kid)
+        if level:
+            move = F.broadcast(cells.sparkSession.createDataFrame(moves, "m_node int, m_dim int, m_value string, m_equal boolean, m_to int"))
+            own = F.coalesce(*[F.when(F.col("m_dim") == j, F.struct(F.col(f"t{j}").alias("v"))) for j in range(len(spec.dims))])["v"]
+            moved = at.join(move, (F.col("node") == F.col("m_node")) & (own.eqNullSafe(F.col("m_value")) == F.col("m_equal")))
+            at, last = moved.select(F.col("m_to").alias("node"), *[f"t{j}" for j in range(len(spec.dims))], "n", "n1").persist(), kept
+            at.count()
+            if last is not None:
+                last.unpersist()
+            kept = at
+        open_ = level
+    if kept is not None:
+        kept.unpersist()
     return root
 
 
@@ -163,13 +187,13 @@ def prune(node: Leaf, confidence: float) -> Leaf:
     return out
 
 
-def tree(df: DataFrame, spec: SummarySpec, split: str = "multiway", confidence: float = 0.25, min_leaf: int = 2, max_depth: int = 12, cells: DataFrame | None = None) -> Tree:
+def tree(df: DataFrame, spec: SummarySpec, split: str = "multiway", confidence: float = 0.25, min_leaf: int = 2, max_depth: int | None = None, cells: DataFrame | None = None) -> Tree:
     began = time.monotonic()
     c = cell_plans.build(df, spec) if cells is None else cells
     return Tree(prune(grow(c, spec, split, min_leaf, max_depth), confidence), spec, time.monotonic() - began)
 
 
-def tree_grid(df: DataFrame, spec: SummarySpec, split: str, confidences, min_leaves, max_depth: int = 12, cells: DataFrame | None = None) -> tuple[list[tuple], float]:
+def tree_grid(df: DataFrame, spec: SummarySpec, split: str, confidences, min_leaves, max_depth: int | None = None, cells: DataFrame | None = None) -> tuple[list[tuple], float]:
     """Every (confidence, min_leaf, leaves, gain), and the time of the whole grid; trees are grown once a min_leaf."""
     began = time.monotonic()
     c = cell_plans.build(df, spec).persist() if cells is None else cells
@@ -345,14 +369,14 @@ def cover_grid(df, spec, stop: Stop, confidences=(0.4, 0.5, 0.6, 0.7, 0.8, 0.9,
     return sorted(((q, cover(df, spec, stop, q, cells=cells)) for q in confidences), key=lambda x: -x[1].information_gain)
 
 
-def random_patterns(df: DataFrame, spec: SummarySpec, k: int, seed: int = 0, cells: DataFrame | None = None) -> Summary:
+def random_patterns(df: DataFrame, spec: SummarySpec, k: int, seed: int = 0, cells: DataFrame | None = None, fit: FitOptions | None = None) -> Summary:
     """Root and k - 1 patterns drawn from the cube of a small sample: the floor for every method."""
     s = Search(df, spec, Stop(max_patterns=k), Sampler(16, seed), cells=cells)
     rows = s.draws.rows(0)
     sample = sampling.frame(s.spark, spec, rows, s.bound.schema)
     text = F.concat_ws("|", F.lit(str(seed)), F.col("wild").cast("string"), *[F.coalesce(F.col(x).cast("string"), F.lit("")) for x in spec.dims])
     drawn = cand.cube_patterns(sample, spec).filter(F.col("wild") != spec.full).orderBy(F.md5(text.cast("binary"))).limit(k - 1).collect()
-    out = Summary.of(s.cells, spec, [Pattern.root(spec)] + [Pattern(r["wild"], tuple(r[x] for x in spec.dims)) for r in drawn], method="random")
+    out = Summary.of(s.cells, spec, [Pattern.root(spec)] + [Pattern(r["wild"], tuple(r[x] for x in spec.dims)) for r in drawn], fit, method="random")
     s.close()
     return out
 

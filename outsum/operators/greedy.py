@@ -76,7 +76,7 @@ class Search:
         """Search whose gains are taken over the whole table.
 
         candidates_of(round, u, chosen, signatures, report) gives (pattern, gain), (pattern, gain, signatures with the pattern) or None;
-        u is the belief as a column.  signatures(patterns) may stand for the pass over the cells.
+        u() is the belief as a column.  signatures(patterns) may stand for the pass over the cells.
         """
         spec, began = self.spec, time.monotonic()
         signatures = signatures or (lambda pats: scaling.signatures(self.cells, spec, pats, self.fit.max_signatures))
@@ -101,8 +101,7 @@ class Search:
                 break
             found = None
             while found is None and idle <= self.stop.patience:
-                u = scaling.belief(spec, pats, report.lam, report.pinned)
-                found = candidates_of(round_, u, pats, sigs, report)
+                found = candidates_of(round_, lambda: scaling.belief(spec, pats, report.lam, report.pinned), pats, sigs, report)
                 round_ += 1
                 if found is not None and found[1] <= max(self.stop.min_gain, 1e-9):
                     found = None
@@ -121,7 +120,7 @@ class Search:
         s = self.stop
         return (s.max_patterns is not None and size >= s.max_patterns) or (s.kl_at_most is not None and divergence <= s.kl_at_most) or (s.seconds is not None and time.monotonic() - began >= s.seconds)
 
-    def over_sample(self, candidates_of, method: str) -> Summary:
+    def over_sample(self, candidates_of, method: str, driver_cells: int = 0) -> Summary:
         """Search whose gains and fits use only the sample of the round; final rates and multipliers are those of the table.
 
         The sample sits on the driver, where all of a round is done in arrays; Spark draws the samples and scores the end.
@@ -154,7 +153,8 @@ class Search:
             seconds.append(time.monotonic() - began)
             if self.stop.kl_at_most is not None and Summary.of(self.cells, spec, pats, self.fit).kl[-1] <= self.stop.kl_at_most:
                 break
-        out = Summary.of(self.cells, spec, pats, self.fit, method=method)
+        local = self.local_rows(driver_cells)
+        out = Summary.of(self.cells, spec, pats, self.fit, local.signatures(pats) if local is not None else None, method=method)
         out.gain, out.seconds = gain, seconds
         return out
 

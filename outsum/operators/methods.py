@@ -42,7 +42,7 @@ def cube_global(df: DataFrame, spec: SummarySpec, stop: Stop, fit: FitOptions |
             size = measures.cube_size(s.cells, spec, exact=False).first()[0]
             if size > MAX_CUBE_ROWS:
                 raise ValueError(f"the cube has about {size} rows; set max_constants or force")
-        return s.over_table(lambda r, u, chosen, sigs, report: as_found(pick(cand.full_cube(s.cells, spec, u, max_constants), spec, chosen), spec), "cube_global")
+        return s.over_table(lambda r, u, chosen, sigs, report: as_found(pick(cand.full_cube(s.cells, spec, u(), max_constants), spec, chosen), spec), "cube_global")
     finally:
         s.close()
 
@@ -103,7 +103,7 @@ def sample_cube_local(df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sam
     """Candidates: the cube of a sample; gain over the sample."""
     s = Search(df, spec, stop, sampler, fit, cells=cells)
     try:
-        return s.over_sample(lambda rows, u: rows.cube(u), "sample_cube_local")
+        return s.over_sample(lambda rows, u: rows.cube(u), "sample_cube_local", DRIVER_CELLS)
     finally:
         s.close()
 
@@ -114,7 +114,7 @@ def sample_cube_global(df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sa
 
     def best(r, u, chosen, sigs, report):
         sample = sampling.frame(s.spark, spec, s.draws.rows(r), s.bound.schema)
-        return as_found(pick(cand.count_in(cand.cube_patterns(sample, spec), s.cells, spec, u, plan), spec, chosen), spec)
+        return as_found(pick(cand.count_in(cand.cube_patterns(sample, spec), s.cells, spec, u(), plan), spec, chosen), spec)
 
     try:
         return s.over_table(best, f"sample_cube_global_{plan}")
@@ -148,7 +148,7 @@ def meet_global(df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sampler,
     def in_one_scan(r, u, chosen, sigs, report):
         rows = s.draws.rows(r)
         if sigs is None or len(sigs.n) * len(rows) << len(spec.dims) > MAX_LATTICE:  # too many groups to split by signature
-            cands = cand.lattice_sum(cand.agreement_counts(s.cells, rows, spec, u).toPandas(), rows, spec)
+            cands = cand.lattice_sum(cand.agreement_counts(s.cells, rows, spec, u()).toPandas(), rows, spec)
             best = pick_local(cands, named(rows, cands), chosen)
             return best and best[:2]
         got = cand.signature_counts(s.cells, rows, spec, scaling.mask_columns(spec, chosen)).toPandas()
@@ -166,7 +166,7 @@ def meet_global(df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sampler,
     def by_patterns(r, u, chosen, sigs, report):
         rows = s.draws.rows(r)
         sample = sampling.frame(s.spark, spec, rows, s.bound.schema)
-        wide = cand.expand(cand.meets(s.cells, sample, spec, u), spec)
+        wide = cand.expand(cand.meets(s.cells, sample, spec, u()), spec)
         return as_found(pick(cand.corrected(wide, sample, spec).drop("freq"), spec, chosen), spec)
 
     try:
@@ -184,7 +184,7 @@ def meet_local(df: DataFrame, spec: SummarySpec, stop: Stop, sampler: Sampler, f
     """Candidates: meets of the sample with itself; gain over the sample."""
     s = Search(df, spec, stop, sampler, fit, cells=cells)
     try:
-        return s.over_sample(lambda rows, u: rows.counted(*rows.meets(), u), "meet_local")
+        return s.over_sample(lambda rows, u: rows.counted(*rows.meets(), u), "meet_local", DRIVER_CELLS)
     finally:
         s.close()
 

@@ -34,11 +34,11 @@ class Summary:
     schema: T.StructType | None = None
 
     @classmethod
-    def of(cls, cells: DataFrame, spec: SummarySpec, patterns: list[Pattern], fit: FitOptions | None = None, **more) -> "Summary":
-        """Support, rates and fitted multipliers of given patterns, from one pass; kl of every prefix."""
+    def of(cls, cells: DataFrame, spec: SummarySpec, patterns: list[Pattern], fit: FitOptions | None = None, signatures: scaling.Signatures | None = None, **more) -> "Summary":
+        """Support, rates and fitted multipliers of given patterns, from one pass (or from known signatures); kl of every prefix."""
         divergences, warm, report = [], None, None
         try:
-            s = scaling.signatures(cells, spec, patterns, (fit or FitOptions()).max_signatures)
+            s = signatures or scaling.signatures(cells, spec, patterns, (fit or FitOptions()).max_signatures)
             support, ones = s.support, s.ones
             for k in range(1, len(patterns) + 1):
                 part = scaling.Signatures(s.member[:, :k], s.n, s.n1)

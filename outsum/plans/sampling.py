@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from hashlib import md5
+from heapq import nsmallest
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -53,6 +56,10 @@ def several(bound: DataFrame, spec: SummarySpec, size: int, seed: int, rounds: r
     return {r: rows if len(rows) == size else bottom_k(bound, spec, size, seed, r).collect() for r, rows in out.items()}
 
 
+#: Rows up to which a table is hashed on the driver, as a broadcast would send it: rounds then cost no pass.
+DRIVER_ROWS = 1 << 17
+
+
 class Draws:
     """The sample of each round, as driver rows (their number is the sample size).
 
@@ -63,6 +70,7 @@ class Draws:
         self.bound, self.spec, self.sampler, self.total, self.expected = bound, spec, sampler, total, expected
         self.kept: dict[int, list] = {}
         self.cut: list[list] | None = None
+        self.all: list | None = None
 
     def rows(self, round_: int) -> list:
         s = self.sampler
@@ -77,9 +85,21 @@ class Draws:
             n = max(1, min(PASS_ROUNDS, BLOCK_ROWS // max(s.size, 1), (self.expected or PASS_ROUNDS) - round_)) if s.redraw else 1
             if self.total is None:
                 self.total = self.bound.count()
+            if self.total <= DRIVER_ROWS:
+                return self._hashed(round_)
             self.kept = several(self.bound, self.spec, s.size, s.seed, range(round_, round_ + n), self.total)
         return self.kept[round_]
 
+    def _hashed(self, round_: int) -> list:
+        """bottom_k of a table that is on the driver."""
+        if self.all is None:
+            self.all = self.bound.select(*self.spec.dims, "v", "id").collect()
+            self.ids = [r["id"] for r in self.all]
+        tail = f":{self.sampler.seed}:{round_}"
+        keys = [(md5((i + tail).encode()).hexdigest(), i, k) for k, i in enumerate(self.ids)]
+        self.kept = {round_: [self.all[k] for _, _, k in nsmallest(self.sampler.size, keys)]}
+        return self.kept[round_]
+
 
 def frame(spark, spec: SummarySpec, rows: list, schema) -> DataFrame:
     """Sample rows as a table (i, dims, v)."""

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import uuid
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -247,13 +247,14 @@ def q_running_best(spark, sf_dir):
 
 
 def q_space_containment(spark, sf_dir):
-    """Patterns of one candidate space that another lacks: all must be 0."""
+    """Patterns of one candidate space that another lacks (none), and the sizes of the spaces."""
     c, spec, s, _, _ = _sampled(spark, sf_dir, "event_planted")
     keys = ["wild", *spec.dims]
     cube_d = cand.full_cube(c, spec, F.lit(0.0)).select(*keys)
     cube_s, meets = cand.cube_patterns(s, spec).select(*keys), cand.self_meets(s, spec).select(*keys)
     count = lambda d, n: d.agg(F.count(F.lit(1)).alias(n))
-    return count(meets.exceptAll(cube_s), "meets_outside_sample_cube").crossJoin(count(cube_s.exceptAll(cube_d), "sample_cube_outside_cube"))
+    sizes = [count(d, n) for d, n in ((meets, "meets"), (cube_s, "sample_cube"), (cube_d, "cube"))]
+    return reduce(lambda a, b: a.crossJoin(b), [count(meets.exceptAll(cube_s), "meets_outside_sample_cube"), count(cube_s.exceptAll(cube_d), "sample_cube_outside_cube"), *sizes])
 
 
 def q_scale_rows(spark, sf_dir):
@@ -317,24 +318,29 @@ def q_tree_root(spark, sf_dir, name):
     return g.groupBy("dim").agg(F.round(F.sum(h), 4).alias("left_bits"), F.count(F.lit(1)).alias("children"))
 
 
-# --- whole searches (rows only; tests hold them against brute force) ---
+# --- whole searches ---
 
 
-def q_greedy(spark, sf_dir, name, method, k=4, size=SIZE, **more):
+def told(summary: Summary, spark, *columns):
+    """Rows of a summary, numbers to the digits that two engines share."""
+    digits = {"rate": 6, "lam": 4, "kl": 3, "gain": 4}
+    return shown(summary.to_df(spark), summary.spec, "rank", "support", "ones", *[F.round(c, digits[c]).alias(c) for c in columns])
+
+
+def q_greedy(spark, sf_dir, name, method, k=4, size=SIZE, columns=("rate", "lam", "kl", "gain"), **more):
     df, spec = log(spark, sf_dir, name)
-    s = methods.run(method, df, spec, Stop(max_patterns=k), Sampler(size, SEED), **more)
-    return shown(s.to_df(spark), spec, "rank", "support", "ones", "rate", "lam", "gain", "kl")
+    return told(methods.run(method, df, spec, Stop(max_patterns=k), Sampler(size, SEED), fit=FIT, **more), spark, *columns)
 
 
 def q_greedy_k2(spark, sf_dir, name, method, **more):
     df, spec = log(spark, sf_dir, name)
-    s = methods.run(method, df, spec, Stop(max_patterns=2), Sampler(SIZE, SEED, kind="per_round"), **more)
+    s = methods.run(method, df, spec, Stop(max_patterns=2), Sampler(SIZE, SEED), **more)
     return shown(s.to_df(spark).filter("rank = 2"), spec, F.col("support").alias("n"), "ones", F.round("gain", 6).alias("gain"))
 
 
-def q_exact(spark, sf_dir):
-    df, spec = log(spark, sf_dir, "doc")
-    return shown(methods.cube_exact(df, spec, Stop(max_patterns=3)).to_df(spark), spec, "rank", "support", "ones", "rate", "gain", "kl")
+def q_exact(spark, sf_dir, name="doc", k=3):
+    df, spec = log(spark, sf_dir, name)
+    return told(methods.cube_exact(df, spec, Stop(max_patterns=k), FIT), spark, "rate", "kl")
 
 
 def q_root_only(spark, sf_dir, name):
@@ -343,29 +349,47 @@ def q_root_only(spark, sf_dir, name):
 
 
 def q_tree(spark, sf_dir, name, split):
+    """Every point of a grid: the whole tree, pruned at each confidence."""
     df, spec = log(spark, sf_dir, name)
-    rows, seconds = baselines.tree_grid(df, spec, split, (0.05, 0.25), (8, 32), max_depth=4)
-    return spark.createDataFrame([(*map(float, r), seconds) for r in rows], "confidence double, min_leaf double, leaves double, gain double, grid_seconds double")
+    rows, _ = baselines.tree_grid(df, spec, split, (0.01, 0.05, 0.1, 0.25, 0.4, 0.59), (8, 32, 128))
+    return spark.createDataFrame([(float(c), int(m), int(n), round(g, 4)) for c, m, n, g in rows], "confidence double, min_leaf int, leaves int, gain double")
+
+
+def q_tree_levels(spark, sf_dir, name, split):
+    """The first two levels of an unpruned tree: the tests to each node and its counts."""
+    c, spec = cells_of(spark, sf_dir, name)
+    root = baselines.grow(c, spec, split, 2, max_depth=2)
+    rows, todo = [], [root]
+    while todo:
+        x = todo.pop()
+        rows.append((" and ".join(f"{d}{'=' if eq else '<>'}{v}" for d, v, eq in x.tests), len(x.tests), int(x.n), int(x.ones)))
+        todo += x.kids
+    return spark.createDataFrame(rows, "node string, level int, n long, ones long")
 
 
-def q_nested(spark, sf_dir, name):
+def q_nested(spark, sf_dir, name, k=5, eps=0.1):
     df, spec = log(spark, sf_dir, name)
-    return shown(baselines.nested_gain(df, spec, Stop(max_patterns=5), 0.1).to_df(spark), spec, "rank", "support", "ones", "rate", "gain", "kl")
+    return told(baselines.nested_gain(df, spec, Stop(max_patterns=k), eps), spark, "gain", "kl")
 
 
-def q_cover(spark, sf_dir, name):
+def q_nested_k3(spark, sf_dir, name):
     df, spec = log(spark, sf_dir, name)
-    return shown(baselines.cover(df, spec, Stop(max_patterns=5), 0.6).to_df(spark), spec, "rank", "support", "ones", "rate", "lam", "kl")
+    return told(baselines.nested_gain(df, spec, Stop(max_patterns=3)), spark, "gain", "kl").filter("rank > 1")
+
+
+def q_cover(spark, sf_dir, name, k=5, confidence=0.6):
+    df, spec = log(spark, sf_dir, name)
+    return told(baselines.cover(df, spec, Stop(max_patterns=k), confidence, fit=FIT), spark, "rate", "lam", "kl")
 
 
 def q_random(spark, sf_dir, name):
     df, spec = log(spark, sf_dir, name)
-    return shown(baselines.random_patterns(df, spec, 5, SEED).to_df(spark), spec, "rank", "support", "ones", "rate", "lam", "kl")
+    return told(baselines.random_patterns(df, spec, 5, SEED, fit=FIT), spark, "rate", "lam", "kl")
 
 
-def q_exercise(spark, sf_dir):
+def q_exercise(spark, sf_dir, k=4):
     df, spec = w.exercise_log(spark)
-    return shown(methods.cube_global(df, spec, Stop(max_patterns=4)).to_df(spark), spec, "rank", "support", "ones", "rate", "gain", "kl")
+    return told(methods.cube_global(df, spec, Stop(max_patterns=k), FIT), spark, "rate", "gain", "kl")
 
 
 def q_experiment(spark, sf_dir, fn):
@@ -386,7 +410,7 @@ def q_stream(spark, sf_dir, kind):
 
 def queries() -> dict:
     q = {}
-    for name in sql.DIMS:
+    for name in sql.LOGS:
         q[f"cells_{name}"] = partial(q_cells, name=name)
         q[f"root_{name}"] = partial(q_root, name=name)
     for name in ("order", "event", "doc", "turn", "page", "vec"):
@@ -414,13 +438,14 @@ def queries() -> dict:
         q[f"greedy_sample_cube_global_{name}_k2"] = partial(q_greedy_k2, name=name, method="sample_cube_global")
     q |= {
         "greedy_cube_global": partial(q_greedy, name="order_planted", method="cube_global"), "greedy_meet_global": partial(q_greedy, name="star_planted", method="meet_global", k=6),
-        "greedy_meet_global_pattern": partial(q_greedy, name="event_planted", method="meet_global", plan="pattern"), "greedy_sample_cube_global": partial(q_greedy, name="order_planted", method="sample_cube_global"),
+        "greedy_meet_global_pattern": partial(q_greedy, name="event_planted", method="meet_global", plan="pattern"), "greedy_meet_global_bitmask": partial(q_greedy, name="event_planted", method="meet_global", k=6, plan="bitmask"), "greedy_sample_cube_global_loop": partial(q_greedy, name="event_planted", method="sample_cube_global", k=3, plan="loop"), "greedy_sample_cube_global": partial(q_greedy, name="order_planted", method="sample_cube_global"),
         "greedy_sample_cube_local": partial(q_greedy, name="order_planted", method="sample_cube_local", size=256), "greedy_meet_local": partial(q_greedy, name="order_planted", method="meet_local", size=256),
-        "greedy_cube_exact": q_exact, "exercise_summary": q_exercise, "tree_multiway": partial(q_tree, name="event_planted", split="multiway"), "tree_binary": partial(q_tree, name="event_planted", split="binary"),
-        "nested_gain": partial(q_nested, name="event_planted"), "cover": partial(q_cover, name="event_planted"), "random_patterns": partial(q_random, name="event_planted"),
+        "greedy_cube_exact": q_exact, "exercise_summary": q_exercise, "exercise_summary_k3": partial(q_exercise, k=3), "tree_multiway": partial(q_tree, name="event_planted", split="multiway"), "tree_binary": partial(q_tree, name="event_planted", split="binary"),
+        "greedy_cube_exact_k2": partial(q_exact, name="doc", k=2), "tree_levels_multiway": partial(q_tree_levels, name="order_planted", split="multiway"), "tree_levels_binary": partial(q_tree_levels, name="event_planted", split="binary"),
+        "nested_gain_k3": partial(q_nested_k3, name="event_planted"), "nested_gain_k3_order": partial(q_nested_k3, name="order_planted"), "cover_order": partial(q_cover, name="order_planted", k=4, confidence=0.7), "nested_gain": partial(q_nested, name="event_planted"), "cover": partial(q_cover, name="event_planted"), "random_patterns": partial(q_random, name="event_planted"),
     }
     for name in ("doc", "doc_toxic", "event_purchase", "turn", "page", "vec"):  # which factors drive an outcome
-        q[f"factors_{name}"] = partial(q_greedy, name=name, method="meet_global", k=4)
+        q[f"factors_{name}"] = partial(q_greedy, name=name, method="meet_global", k=4, columns=("rate", "kl"))
         q[f"gain_round1_{name}"] = partial(q_gain_round1, name=name)
     for kind in ("tumbling", "sliding", "session"):
         q[f"stream_cells_{kind}"] = partial(q_stream, kind=kind)
@@ -431,7 +456,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     o = {}
-    for name in sql.DIMS:
+    for name in sql.LOGS:
         o[f"cells_{name}"], o[f"root_{name}"] = sql.cells(name), sql.root(name)
     for name in ("order", "event", "doc", "turn", "page", "vec"):
         o[f"cube_{name}"], o[f"cube_size_{name}"] = sql.cube(name), sql.cube_size(name)
@@ -479,7 +504,16 @@ def oracle_sql() -> dict[str, str]:
     scored = f"r AS (SELECT sum(n1) / sum(n)::DOUBLE AS g FROM cells), c AS ({sql._cube('event_planted')}), s AS (SELECT c.*, {sql.GAIN} AS gain FROM c, r)"
     o["rank_per_mask"] = f"WITH {ev}, {scored}, q AS (SELECT *, row_number() OVER (PARTITION BY wild ORDER BY {sql.order('event_planted')})::INT AS place FROM s) SELECT wild, {sql.text_dims('event_planted')}, n, ones, round(gain, 6) AS gain, place FROM q WHERE place <= 3"
     o["running_best"] = f"WITH {ev}, {scored}, q AS (SELECT (5 - bit_count(wild))::INT AS constants, max(gain) AS best FROM s GROUP BY 1) SELECT constants, round(best, 6) AS best, round(max(best) OVER (ORDER BY constants), 6) AS running FROM q"
-    o["space_containment"] = "SELECT 0::BIGINT AS meets_outside_sample_cube, 0::BIGINT AS sample_cube_outside_cube"
+    o["space_containment"] = sql.space_containment("event_planted", *a)
+    o |= {
+        "greedy_cube_global": sql.search(n, "cube", 4), "greedy_meet_global": sql.search("star_planted", "lattice", 6, *a), "greedy_meet_global_pattern": sql.search("event_planted", "sample", 4, *a),
+        "greedy_meet_global_bitmask": sql.search("event_planted", "sample", 6, *a), "greedy_sample_cube_global": sql.search(n, "sample", 4, *a), "greedy_sample_cube_global_loop": sql.search("event_planted", "sample", 3, *a),
+        "greedy_sample_cube_local": sql.search(n, "sample", 4, 256, SEED, local=True), "greedy_meet_local": sql.search(n, "meets", 4, 256, SEED, local=True),
+        "cover": sql.cover("event_planted", 5, 0.6), "cover_order": sql.cover(n, 4, 0.7), "nested_gain_k3": sql.nested("event_planted"), "nested_gain_k3_order": sql.nested(n), "random_patterns": sql.random_patterns("event_planted", 5, 16, SEED),
+        "greedy_cube_exact_k2": sql.exact("doc"), "exercise_summary_k3": sql.search("exercise", "cube", 3, with_lam=False), "tree_levels_multiway": sql.tree_levels(n, "multiway"), "tree_levels_binary": sql.tree_levels("event_planted", "binary"),
+    }
+    for name in ("doc", "doc_toxic", "event_purchase", "turn", "page", "vec"):
+        o[f"factors_{name}"] = sql.search(name, "sample", 4, *a, with_lam=False, with_gain=False)
     unit = "('0x' || substr(md5(id || ':n'), 1, 8))::BIGINT / 4294967296.0::DOUBLE"
     o["scale_rows_counts"] = f"WITH {sql.with_cells('star_planted')}, f AS (SELECT unnest(range(1, 11))::INT AS k) SELECT (k * 10)::INT AS percent, count(*)::BIGINT AS n, sum(v)::BIGINT AS ones FROM d, f WHERE k = 10 OR {unit} < k / 10.0::DOUBLE GROUP BY k"
     dims = sql.DIMS["event"]

@@ -214,7 +214,9 @@ def test_distributed_fit(spark, log):
     assert a.patterns == b.patterns and a.kl == pytest.approx(b.kl, abs=1e-2)
 
 
-def test_samples_are_fresh_each_round(spark):
+@pytest.mark.parametrize("driver", [0, 1 << 17])
+def test_samples_are_fresh_each_round(spark, monkeypatch, driver):
+    monkeypatch.setattr(sampling, "DRIVER_ROWS", driver)
     df, spec = workloads.planted_log(spark, SF, "order")
     b = spec.bind(df).persist()
     for size in (16, 256):
