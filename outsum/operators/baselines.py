@@ -8,6 +8,7 @@ from dataclasses import dataclass, field
 from functools import reduce
 from statistics import NormalDist
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -15,9 +16,11 @@ from ..functions import gain as gains
 from ..functions.pattern import Pattern, matches
 from ..plans import candidates as cand
 from ..plans import cells as cell_plans
-from ..plans import sampling
+from ..plans import sampling, store
 from ..spec import FitOptions, Sampler, Stop, SummarySpec
-from .greedy import Search
+from ..plans.local import Rows
+from . import methods
+from .greedy import Search, pick_local
 from .summary import Summary, entropy
 
 # --- decision trees -------------------------------------------------------------------------------
@@ -102,64 +105,123 @@ def _best_split(groups: dict, node: Leaf, spec: SummarySpec, split: str, min_lea
     return d, values
 
 
-def grow(cells: DataFrame, spec: SummarySpec, split: str = "multiway", min_leaf: int = 2, max_depth: int | None = None, max_nodes: int | None = None) -> Leaf:
-    """A tree grown level by level: one grouped count of (node, dimension, value) a level.
-
-    Each cell carries the number of its open node.  A level's splits are a small table that is broadcast against it (its size is
-    the number of new nodes), and the numbered cells are kept for the next level.  Nothing limits the growth unless asked to; a limit that
-    was met shows in ``Leaf.cut`` of the root.
+class _CellLevels:
+    """Counts by open node over the cells table.  Each cell carries the number of its node; a level's moves are a small table that is
+    broadcast against the cells, which are stored anew, so plans stay short."""
+
+    def __init__(self, cells: DataFrame, spec: SummarySpec) -> None:
+        self.spec, self.spark, self.path = spec, cells.sparkSession, None
+        kinds = {d: cells.schema[d].dataType.typeName() for d in spec.dims}
+        self.typed = [(lambda v: v) if kinds[d] == "string" else (lambda v: v if v is None else int(v)) if kinds[d] in ("integer", "long", "short", "byte") else (lambda v: v) for d in spec.dims]
+        self.texts = [f"t{j}" for j in range(len(spec.dims))]
+        self.at = cells.select(F.lit(0).alias("node"), *[F.col(d).cast("string").alias(t) for d, t in zip(spec.dims, self.texts)], "n", "n1")
+
+    def counts(self, number: int) -> list[dict]:
+        pairs = F.explode(F.array(*[F.struct(F.lit(j).alias("dim"), F.col(t).alias("value")) for j, t in enumerate(self.texts)]))
+        got = self.at.select("node", pairs.alias("p"), "n", "n1").groupBy("node", "p.dim", "p.value").agg(F.sum("n").alias("n"), F.sum("n1").alias("ones")).collect()
+        out: list[dict] = [{} for _ in range(number)]
+        for r in sorted(got, key=lambda r: (r["node"], r["dim"], r["value"] is not None, r["value"] or "")):
+            out[r["node"]].setdefault(self.spec.dims[r["dim"]], []).append((self.typed[r["dim"]](r["value"]), float(r["n"]), float(r["ones"])))
+        return out
+
+    def move(self, moves: list[tuple]) -> None:
+        """moves: (node, dimension number, value, whether it must be equal, new node); other cells are done."""
+        rows = [(k, j, None if v is None else str(v), equal, to) for k, j, v, equal, to in moves]
+        move = F.broadcast(self.spark.createDataFrame(rows, "m_node int, m_dim int, m_value string, m_equal boolean, m_to int"))
+        own = F.coalesce(*[F.when(F.col("m_dim") == j, F.struct(F.col(t).alias("v"))) for j, t in enumerate(self.texts)])["v"]
+        moved = self.at.join(move, (F.col("node") == F.col("m_node")) & (own.eqNullSafe(F.col("m_value")) == F.col("m_equal")))
+        old = self.path
+        self.at, self.path = store.stored(moved.select(F.col("m_to").alias("node"), *self.texts, "n", "n1"), "tree")
+        store.drop(self.spark, old)
+
+    def close(self) -> None:
+        store.drop(self.spark, self.path)
+
+
+class _RowLevels:
+    """The same for a table in arrays of the driver."""
+
+    def __init__(self, rows: Rows, spec: SummarySpec) -> None:
+        self.rows, self.spec, self.node = rows, spec, np.zeros(len(rows), np.int64)
+        self.order = [sorted(range(len(v)), key=lambda i: (v[i] is not None, str(v[i]))) for v in rows.values]
+
+    def counts(self, number: int) -> list[dict]:
+        live = np.flatnonzero(self.node >= 0)
+        out: list[dict] = [{} for _ in range(number)]
+        for j, d in enumerate(self.spec.dims):
+            values, size = self.rows.values[j], len(self.rows.values[j])
+            key = self.node[live] * size + self.rows.codes[j][live]
+            n, ones = (np.bincount(key, weights=w[live], minlength=number * size).reshape(number, size) for w in (self.rows.n, self.rows.n1))
+            for k in range(number):
+                if groups := [(values[i], float(n[k, i]), float(ones[k, i])) for i in self.order[j] if n[k, i]]:
+                    out[k][d] = groups
+        return out
+
+    def move(self, moves: list[tuple]) -> None:
+        targets: dict[int, tuple[int, np.ndarray]] = {}
+        for k, j, v, equal, to in moves:
+            _, target = targets.setdefault(k, (j, np.full(len(self.rows.values[j]), -1)))
+            code = self.rows.code[j][v]
+            if equal:
+                target[code] = to
+            else:
+                target[np.arange(len(target)) != code] = to
+        new = np.full(len(self.rows), -1)
+        by = np.argsort(self.node, kind="stable")
+        edges = np.searchsorted(self.node[by], np.arange(self.node.max(initial=0) + 2))
+        for k, (j, target) in targets.items():
+            here = by[edges[k] : edges[k + 1]]
+            new[here] = target[self.rows.codes[j][here]]
+        self.node = new
+
+    def close(self) -> None:
+        pass
+
+
+def grow(cells: DataFrame, spec: SummarySpec, split: str = "multiway", min_leaf: int = 2, max_depth: int | None = None, max_nodes: int | None = None, rows: Rows | None = None) -> Leaf:
+    """A tree grown level by level: one grouped count of (node, dimension, value) a level, over the cells or over ``rows`` of the driver.
+
+    Nothing limits the growth unless asked to; a limit that was met shows in ``Leaf.cut`` of the root.
     """
-    first = cells.agg(F.sum("n"), F.sum("n1")).first()
-    root = Leaf((), float(first[0] or 0), float(first[1] or 0))
-    text = [F.col(d).cast("string").alias(f"t{j}") for j, d in enumerate(spec.dims)]
-    kinds = {d: cells.schema[d].dataType.typeName() for d in spec.dims}
-    typed = lambda d, v: v if v is None or kinds[d] == "string" else int(v) if kinds[d] in ("integer", "long", "short", "byte") else v
+    levels = _CellLevels(cells, spec) if rows is None else _RowLevels(rows, spec)
+    total = cells.agg(F.sum("n"), F.sum("n1")).first() if rows is None else (rows.n.sum(), rows.n1.sum())
+    root = Leaf((), float(total[0] or 0), float(total[1] or 0))
     is_open = lambda x: 0 < x.ones < x.n and x.n >= 2 * min_leaf
     open_, nodes, depth = [root] if is_open(root) else [], 1, 0
-    at, kept = cells.select(F.lit(0).alias("node"), *text, "n", "n1"), None
     while open_:
         if max_depth is not None and depth >= max_depth or max_nodes is not None and nodes >= max_nodes:
             root.cut = True
             break
         depth += 1
-        pairs = F.explode(F.array(*[F.struct(F.lit(j).alias("dim"), F.col(f"t{j}").alias("value")) for j in range(len(spec.dims))]))
-        counts = at.select("node", pairs.alias("p"), "n", "n1").groupBy("node", "p.dim", "p.value").agg(F.sum("n").alias("n"), F.sum("n1").alias("ones")).collect()
-        by_node: list[dict] = [{} for _ in open_]
-        for r in sorted(counts, key=lambda r: (r["node"], r["dim"], r["value"] is not None, r["value"] or "")):
-            d = spec.dims[r["dim"]]
-            by_node[r["node"]].setdefault(d, []).append((typed(d, r["value"]), float(r["n"]), float(r["ones"])))
-        moves, level = [], []  # (node, dimension, value, new node): rows of other values follow value None of the move's rest
-        for k, (x, groups) in enumerate(zip(open_, by_node)):
+        moves, level = [], []
+        for k, (x, groups) in enumerate(zip(open_, levels.counts(len(open_)))):
             best = _best_split(groups, x, spec, split, min_leaf)
             if not best:
                 continue
             d, values = best
-            j = spec.dims.index(d)
             x.kids = [Leaf((*x.tests, (d, v, True)), n, o) for v, n, o in values]
             if split == "binary":
                 v, n, o = values[0]
                 x.kids.append(Leaf((*x.tests, (d, v, False)), x.n - n, x.ones - o))
             nodes += len(x.kids)
-            for kid in x.kids:
-                if is_open(kid):
-                    _, v, equal = kid.tests[-1]
-                    moves.append((k, j, None if v is None else str(v), equal, len(level)))
-                    level.append(kid)
+            for kid in filter(is_open, x.kids):
+                moves.append((k, spec.dims.index(d), *kid.tests[-1][1:], len(level)))
+                level.append(kid)
         if level:
-            move = F.broadcast(cells.sparkSession.createDataFrame(moves, "m_node int, m_dim int, m_value string, m_equal boolean, m_to int"))
-            own = F.coalesce(*[F.when(F.col("m_dim") == j, F.struct(F.col(f"t{j}").alias("v"))) for j in range(len(spec.dims))])["v"]
-            moved = at.join(move, (F.col("node") == F.col("m_node")) & (own.eqNullSafe(F.col("m_value")) == F.col("m_equal")))
-            at, last = moved.select(F.col("m_to").alias("node"), *[f"t{j}" for j in range(len(spec.dims))], "n", "n1").persist(), kept
-            at.count()
-            if last is not None:
-                last.unpersist()
-            kept = at
+            levels.move(moves)
         open_ = level
-    if kept is not None:
-        kept.unpersist()
+    levels.close()
     return root
 
 
+def small_rows(cells: DataFrame, spec: SummarySpec) -> Rows | None:
+    """The cells in arrays of the driver, if they are few."""
+    if cells.count() > methods.DRIVER_CELLS:
+        return None
+    got = cells.toPandas()
+    return Rows(spec, {d: got[d] for d in spec.dims}, got["n"], got["n1"])
+
+
 def _pessimistic(n: float, wrong: float, confidence: float) -> float:
     """Upper confidence limit of the errors at a leaf."""
     if n <= 0:
@@ -190,7 +252,7 @@ def prune(node: Leaf, confidence: float) -> Leaf:
 def tree(df: DataFrame, spec: SummarySpec, split: str = "multiway", confidence: float = 0.25, min_leaf: int = 2, max_depth: int | None = None, cells: DataFrame | None = None) -> Tree:
     began = time.monotonic()
     c = cell_plans.build(df, spec) if cells is None else cells
-    return Tree(prune(grow(c, spec, split, min_leaf, max_depth), confidence), spec, time.monotonic() - began)
+    return Tree(prune(grow(c, spec, split, min_leaf, max_depth, rows=small_rows(c, spec)), confidence), spec, time.monotonic() - began)
 
 
 def tree_grid(df: DataFrame, spec: SummarySpec, split: str, confidences, min_leaves, max_depth: int | None = None, cells: DataFrame | None = None) -> tuple[list[tuple], float]:
@@ -198,8 +260,9 @@ def tree_grid(df: DataFrame, spec: SummarySpec, split: str, confidences, min_lea
     began = time.monotonic()
     c = cell_plans.build(df, spec).persist() if cells is None else cells
     out = []
+    rows = small_rows(c, spec)
     for m in min_leaves:
-        root = grow(c, spec, split, m, max_depth)
+        root = grow(c, spec, split, m, max_depth, rows=rows)
         for q in confidences:
             t = Tree(prune(root, q), spec)
             out.append((q, m, t.size, t.information_gain))
@@ -332,38 +395,71 @@ def eps_best(df, spec, stop: Stop, ladder=(0.02, 0.05, 0.08, 0.1, 0.2, 0.5, 1.0)
 # --- covering patterns ----------------------------------------------------------------------------
 
 
-def cover(df: DataFrame, spec: SummarySpec, stop: Stop, confidence: float = 0.9, coverage: float = 1.0, include_root: bool = True, fit: FitOptions | None = None, cells: DataFrame | None = None) -> Summary:
-    """Fewest patterns of a rate of at least ``confidence`` that cover the ones, greedily; then the max-entropy belief."""
-    c = cell_plans.build(df, spec).persist() if cells is None else cells
-    began = time.monotonic()
-    eligible = cand.full_cube(c, spec, F.lit(0.0)).filter(F.col("ones") >= F.lit(confidence) * F.col("n")).select("wild", *spec.dims, "n", "ones").persist()
-    total = c.agg(F.sum("n1")).first()[0] or 0
+def cover(df: DataFrame, spec: SummarySpec, stop: Stop, confidence: float = 0.9, coverage: float = 1.0, include_root: bool = True, fit: FitOptions | None = None, cells: DataFrame | None = None, plan: str = "auto") -> Summary:
+    """Fewest patterns of a rate of at least ``confidence`` that cover the ones, greedily; then the max-entropy belief.
+
+    The cube is made once.  Plan 'cube' keeps the uncovered ones of each eligible pattern as a table and takes off, each round, the cube of the
+    cells that the last pattern covers anew; plan 'driver' does so in arrays, for tables that 'auto' finds small enough.
+    """
+    s = Search(df, spec, stop, None, fit, cells=cells)
+    c, began = s.cells, time.monotonic()
+    limit = (stop.max_patterns or 10**9) - int(include_root)
+    rows = s.local_rows({"auto": min(methods.DRIVER_CELLS, methods.DRIVER_CUBE >> len(spec.dims)), "cube": 0, "driver": 1 << 31}[plan])
+    total = int(c.agg(F.sum("n1")).first()[0] or 0)
     pats: list[Pattern] = []
     covered, seconds = 0, [0.0]
-    limit = (stop.max_patterns or 10**9) - int(include_root)
-    while covered < coverage * total and len(pats) < limit:
-        left = c
-        for p in pats:
-            left = left.filter(~matches(spec, p))
-        live = left.filter("n1 > 0")
-        now = cand.full_cube(live, spec, F.lit(0.0)).select(F.col("wild").alias("w_"), *[F.col(x).alias("c_" + x) for x in spec.dims], F.col("ones").alias("fresh"))
-        same = reduce(lambda a, b: a & b, [F.col(x).eqNullSafe(F.col("c_" + x)) for x in spec.dims], F.col("wild") == F.col("w_"))
-        best = eligible.join(now, same).withColumn("gain", F.col("fresh").cast("double")).orderBy(*gains.order_by(spec)).limit(1).collect()
-        if not best or best[0]["fresh"] <= 0:
-            break
-        pats.append(Pattern(best[0]["wild"], tuple(best[0][x] for x in spec.dims)))
-        covered += best[0]["fresh"]
+    best_of = _cover_rows(rows, confidence) if rows is not None else _cover_cube(c, spec, confidence)
+    best = next(best_of)
+    while best is not None and covered < coverage * total and len(pats) < limit:
+        p, fresh = best
+        pats.append(p)
+        covered += fresh
         seconds.append(time.monotonic() - began)
         if stop.seconds is not None and seconds[-1] > stop.seconds:
             break
-    eligible.unpersist()
-    out = Summary.of(c, spec, ([Pattern.root(spec)] if include_root else []) + pats, fit, method="cover")
+        best = best_of.send(p) if covered < coverage * total and len(pats) < limit else None
+    best_of.close()
+    every = ([Pattern.root(spec)] if include_root else []) + pats
+    out = Summary.of(c, spec, every, fit, rows.signatures(every) if rows is not None else None, method="cover")
     out.seconds = seconds
-    if cells is None:
-        c.unpersist()
+    s.close()
     return out
 
 
+def _cover_rows(rows: Rows, confidence: float):
+    """Gives (pattern, uncovered ones) of the best pattern, and after each that is sent back the next; None at the end."""
+    cube = rows.cube(np.zeros(1))
+    able = np.flatnonzero(cube["ones"].to_numpy() >= confidence * cube["n"].to_numpy())
+    few = cube.iloc[able].reset_index(drop=True)
+    live = np.ones(len(rows), bool)
+    name = lambda r: rows.patterns(few["wild"].to_numpy()[r : r + 1], few["row"].to_numpy()[r : r + 1])[0]
+    while True:
+        ones = rows.n1 * live
+        fresh = np.concatenate([np.bincount(g[0], weights=ones, minlength=len(g[1])) for g in rows.groups])[able]
+        best = pick_local(few, name, [], fresh) if len(few) else None
+        last = yield (best[0], int(round(best[1]))) if best is not None and best[1] > 0 else None
+        live &= ~rows.matches(last)
+
+
+def _cover_cube(c: DataFrame, spec: SummarySpec, confidence: float):
+    """The same over tables."""
+    keys = ["wild", *spec.dims]
+    state = cand.full_cube(c, spec, F.lit(0.0)).filter(F.col("ones") >= F.lit(confidence) * F.col("n")).select(*keys, "n", F.col("ones").alias("fresh")).persist()
+    left = c.filter("n1 > 0")
+    try:
+        while True:
+            best = state.filter("fresh > 0").withColumn("gain", F.col("fresh").cast("double")).orderBy(*gains.order_by(spec)).limit(1).collect()
+            last = yield (Pattern(best[0]["wild"], tuple(best[0][x] for x in spec.dims)), best[0]["fresh"]) if best else None
+            here = cand.full_cube(left.filter(matches(spec, last)), spec, F.lit(0.0)).select(*[F.col(x).alias("c_" + x) for x in keys], F.col("ones").alias("lost"))
+            same = reduce(lambda a, b: a & b, [F.col(x).eqNullSafe(F.col("c_" + x)) for x in keys])
+            old, state = state, state.join(here, same, "left").select(*keys, "n", (F.col("fresh") - F.coalesce("lost", F.lit(0))).alias("fresh")).persist()
+            state.count()
+            old.unpersist()
+            left = left.filter(~matches(spec, last))
+    finally:
+        state.unpersist()
+
+
 def cover_grid(df, spec, stop: Stop, confidences=(0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 0.95, 0.99), cells=None) -> list[tuple[float, Summary]]:
     """Every confidence with its summary, best gain first."""
     return sorted(((q, cover(df, spec, stop, q, cells=cells)) for q in confidences), key=lambda x: -x[1].information_gain)

@@ -30,9 +30,9 @@ def pick(cands: DataFrame, spec: SummarySpec, chosen: list[Pattern], top: int =
     return d.orderBy(*gains.order_by(spec)).limit(top).collect()
 
 
-def pick_local(local: pd.DataFrame, pattern_of, chosen: list[Pattern]) -> tuple[Pattern, float, int] | None:
+def pick_local(local: pd.DataFrame, pattern_of, chosen: list[Pattern], gain: np.ndarray | None = None) -> tuple[Pattern, float, int] | None:
     """pick() for candidates (n, ones, sum_u, wild, ...) that are on the driver: (pattern, gain, row).  pattern_of(row) names one."""
-    g = np.round(gains.estimated_np(local["n"], local["ones"], local["sum_u"]), 9)
+    g = np.round(gains.estimated_np(local["n"], local["ones"], local["sum_u"]) if gain is None else gain, 9)
     n, wild = local["n"].to_numpy(), local["wild"].to_numpy()
     few = -np.bitwise_count(wild.astype(np.uint64)).astype(np.int64)
     order = np.lexsort((wild, few, -n, -g))

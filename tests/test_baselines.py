@@ -68,6 +68,26 @@ def test_cover(spark):
     assert best[0][1].information_gain >= best[1][1].information_gain
 
 
+def test_cover_plans_agree(spark):
+    df, spec = workloads.planted_log(spark, SF, "event")
+    a, b = (baselines.cover(df, spec, Stop(max_patterns=6), 0.6, plan=p) for p in ("driver", "cube"))
+    assert a.patterns == b.patterns and a.size == 6 and a.kl == pytest.approx(b.kl)
+
+
+def test_trees_grow_without_limits_and_tell_those_they_met(spark):
+    df, spec = workloads.planted_log(spark, SF, "event")
+    cells = cell_plans.build(df, spec)
+    whole, cut = (baselines.grow(cells, spec, "binary", 2, max_depth=m, rows=baselines.small_rows(cells, spec)) for m in (None, 3))
+    for split, m in (("binary", 32), ("multiway", 8)):  # the same tree over the table and over arrays
+        one, two = (baselines.grow(cells, spec, split, m, max_depth=4, rows=r) for r in (None, baselines.small_rows(cells, spec)))
+        assert [(x.tests, x.n, x.ones) for x in one.leaves()] == [(x.tests, x.n, x.ones) for x in two.leaves()]
+    assert not whole.cut and cut.cut and len(whole.leaves()) > 4 * len(cut.leaves())
+    assert max(len(x.tests) for x in whole.leaves()) > 12
+    for x in whole.leaves()[::25]:
+        got = cells.filter(x.condition()).agg(F.sum("n"), F.sum("n1")).first()
+        assert (got[0], got[1]) == (x.n, x.ones)
+
+
 def test_random_is_the_floor(spark):
     df, spec = workloads.planted_log(spark, SF, "order")
     floor = baselines.random_patterns(df, spec, 4, 1)
