@@ -165,20 +165,27 @@ def _sorted_buckets(packs: DataFrame, window: int) -> DataFrame:
 
 
 def _dealt_windows(packs: DataFrame, window: int) -> DataFrame:
-    """The same as _sorted_buckets for hot minimisers: least doc_id of each window by a grouped minimum, joined back."""
+    """The same as _sorted_buckets for hot minimisers: least doc_id of each window by a grouped minimum, joined back.
+
+    Equal windows in a row, as in a text of one word, go as one.
+    """
 
     def emit(batches):
         for b in batches:
             w = wh.words(b.column("packed"))
             at, n, x, y = _window_hashes(w, window)
+            if not len(at):
+                continue
             span = np.repeat(np.arange(len(n)), n)
-            own = pa.Table.from_batches([b]).select(["mini", "pk", "nwin", "d0"]).take(pa.array(span))
-            own = own.append_column("off", pa.array((at - w.bounds[span]).astype(np.int32)))
-            yield from own.append_column("w1", pa.array(x.view(np.int64))).append_column("w2", pa.array(y.view(np.int64))).to_batches()
+            new = np.append(True, (span[1:] != span[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1]))
+            first = np.flatnonzero(new)
+            own = pa.Table.from_batches([b]).select(["mini", "pk", "nwin", "d0"]).take(pa.array(span[first]))
+            own = own.append_column("off", pa.array((at - w.bounds[span])[first].astype(np.int32))).append_column("len", pa.array(np.diff(np.append(first, len(at))).astype(np.int32)))
+            yield from own.append_column("w1", pa.array(x[first].view(np.int64))).append_column("w2", pa.array(y[first].view(np.int64))).to_batches()
 
-    rows = packs.mapInArrow(emit, "mini long, pk long, nwin int, d0 long, off int, w1 long, w2 long")
+    rows = packs.mapInArrow(emit, "mini long, pk long, nwin int, d0 long, off int, len int, w1 long, w2 long")
     least = rows.groupBy("w1", "w2").agg(F.min("d0").alias("least"))
-    return rows.join(least, ["w1", "w2"]).filter("least < d0").select("mini", "pk", "nwin", "off", F.lit(1).alias("len"))
+    return rows.join(least, ["w1", "w2"]).filter("least < d0").select("mini", "pk", "nwin", "off", "len")
 
 
 def repeated_stretches(docs: DataFrame, window: int = WINDOW, m: int = MINIMISER, hot_windows: int = HOT_WINDOWS) -> DataFrame:
