@@ -1,7 +1,8 @@
 """The experiment workloads on the given tables; every function gives a table of measurements.
 
-Natural outcomes of the tables are noise, so planted outcomes are used.  Grids are small by default
-(the registered queries run them at a small scale); pass wider ones for full curves.
+Natural outcomes of the tables are noise, so planted outcomes are used.  The defaults are the published grids: sizes, numbers of
+patterns, five samples, all logs.  Times stand in columns of their own (``seconds``), which ``without_times`` drops: the rest is
+the same in every run.
 """
 
 from __future__ import annotations
@@ -17,7 +18,18 @@ from .plans import candidates as cand
 from .plans import cells as cell_plans
 from .plans import sampling
 from .sources import workloads
-from .spec import Sampler, Stop, SummarySpec
+from .spec import FitOptions, Sampler, Stop, SummarySpec
+
+#: Samples that a sampled method is averaged over.
+SEEDS = tuple(range(5))
+#: Patterns by log.
+PATTERNS = {"order": 50, "line": 50, "star": 20, "event": 50}
+POWERS = tuple(1 << i for i in range(1, 14))
+CONFIDENCES, MIN_LEAVES = (0.01, 0.05, 0.1, 0.15, 0.2, 0.25, 0.3, 0.35, 0.4, 0.45, 0.5, 0.55, 0.59), (2, 8, 32, 128)
+COVER = (0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 0.95, 0.99)
+EPS = (0.02, 0.08, 0.1, 0.2)
+#: Residual at which scaling stops (the published one).
+FIT = FitOptions(tol=0.01)
 
 
 def timed(fn):
@@ -34,11 +46,16 @@ def guarded(fn):
         return None, 0.0, f"N/A: {type(e).__name__}"
 
 
-def repeat(fn, seeds=range(5)) -> list:
+def repeat(fn, seeds=SEEDS) -> list:
     """fn(seed) for each seed: sampled methods are judged by their mean."""
     return [fn(s) for s in seeds]
 
 
+def mean(values) -> float:
+    values = list(values)
+    return sum(values) / len(values) if values else 0.0
+
+
 class Prepared:
     """A planted log with its rows and cells kept in memory, so that methods are timed on equal terms."""
 
@@ -49,10 +66,16 @@ class Prepared:
             spec = SummarySpec(spec.dims[:dims])
         self.df, self.spec = df.select("id", *spec.dims, "v").persist(), spec
         self.cells = cell_plans.build(self.df, spec).persist()
+        self.rows = self.df.count()
         self.cells.count()
 
     def run(self, method: str, k: int, size: int = 16, seed: int = 0, **more) -> tuple[Summary, float]:
-        return timed(lambda: methods.run(method, self.df, self.spec, Stop(max_patterns=k), Sampler(size, seed), cells=self.cells, **more))
+        return timed(lambda: methods.run(method, self.df, self.spec, Stop(max_patterns=k), Sampler(min(size, self.rows), seed), fit=FIT, cells=self.cells, **more))
+
+    def average(self, method: str, k: int, size: int, seeds=SEEDS, **more) -> tuple[float, float]:
+        """Mean information gain and mean seconds over samples."""
+        runs = repeat(lambda s: self.run(method, k, size, s, **more), seeds)
+        return mean(r.information_gain for r, _ in runs), mean(t for _, t in runs)
 
     def close(self) -> None:
         self.cells.unpersist()
@@ -63,80 +86,102 @@ def _frame(spark, rows: list, schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def sample_size_curve(spark, sf_dir, sizes=(16, 128, 1024), seeds=(0,), k: int = 5, log: str = "order") -> DataFrame:
-    """Gain and time of the local cube method by sample size, beside the cube of the table."""
+def without_times(df: DataFrame, digits: int = 3) -> DataFrame:
+    """The columns that do not depend on the clock, rounded."""
+    kept = [f for f in df.schema.fields if "seconds" not in f.name]
+    return df.select(*[F.round(f.name, digits).alias(f.name) if f.dataType.typeName() == "double" else F.col(f.name) for f in kept])
+
+
+def sample_size_curve(spark, sf_dir, sizes=(128, 256, 512, 1024, 2048, 4096, None), seeds=SEEDS, k: int = 50, log: str = "order") -> DataFrame:
+    """Gain and time of the local cube method by sample size (None: all rows), beside the cube of the table."""
     p = Prepared(spark, sf_dir, log)
     full, full_s = p.run("cube_global", k)
     rows = []
     for size in sizes:
-        for seed in seeds:
-            s, sec = p.run("sample_cube_local", k, size, seed)
-            rows.append((size, seed, s.information_gain, measures.gain_ratio(s, full), sec, full.information_gain, full_s))
+        gain, sec = p.average("sample_cube_local", k, size or p.rows, seeds if size else seeds[:1])
+        rows.append((size or p.rows, gain, gain / full.information_gain, sec, full.information_gain, full_s))
     p.close()
-    return _frame(spark, rows, "size int, seed int, gain double, retained double, seconds double, full_gain double, full_seconds double")
+    return _frame(spark, rows, "size int, gain double, retained double, seconds double, full_gain double, full_seconds double")
 
 
-def gain_source_ablation(spark, sf_dir, sizes=(2, 16, 128), seeds=(0,), k: int = 4, log: str = "order") -> DataFrame:
+def gain_source_ablation(spark, sf_dir, sizes=POWERS[:10], seeds=SEEDS, k: int = 50, log: str = "order") -> DataFrame:
     """The same samples and candidates, with the gain over the sample or over the table."""
     p = Prepared(spark, sf_dir, log)
-    rows = []
-    for size in sizes:
-        for seed in seeds:
-            local, _ = p.run("sample_cube_local", k, size, seed)
-            whole, _ = p.run("meet_global", k, size, seed)
-            rows.append((size, seed, local.information_gain, whole.information_gain))
+    rows = [(size, p.average("sample_cube_local", k, size, seeds)[0], p.average("meet_global", k, size, seeds)[0]) for size in sizes]
     p.close()
-    return _frame(spark, rows, "size int, seed int, local_gain double, global_gain double").groupBy("size").agg(F.avg("local_gain").alias("local_gain"), F.avg("global_gain").alias("global_gain"))
+    return _frame(spark, rows, "size int, local_gain double, global_gain double")
 
 
-def redundancy_curve(spark, sf_dir, sizes=(4, 16, 64, 256), log: str = "order") -> DataFrame:
+def redundancy_curve(spark, sf_dir, sizes=POWERS[:12], log: str = "order") -> DataFrame:
     """Patterns of the sample's cube, distinct supports among them, and meets of the sample with itself."""
     df, spec = workloads.planted_log(spark, sf_dir, log)
-    bound = spec.bind(df)
+    bound = spec.bind(df).persist()
     out = []
     for size in sizes:
         s = sampling.frame(spark, spec, sampling.bottom_k(bound, spec, size, 0, 0).collect(), bound.schema)
         out.append((size, cand.cube_patterns(s, spec).count(), cand.unique_supports(s, spec).count(), cand.self_meets(s, spec).count()))
+    bound.unpersist()
     return _frame(spark, out, "size int, patterns long, supports long, meets long")
 
 
-def method_comparison(spark, sf_dir, logs=("order",), k: int = 6, seeds=(0,), trees: bool = True) -> DataFrame:
-    """Gain by number of patterns, and time, for every method; trees pay for their whole grid."""
+def method_comparison(spark, sf_dir, logs=("order", "line"), k: int | None = None, seeds=SEEDS, confidences=CONFIDENCES, min_leaves=MIN_LEAVES, covers=COVER, eps=EPS) -> DataFrame:
+    """Gain by number of patterns, and time, for every method; sampled ones are means over samples, the others pay for their whole grid."""
     rows = []
     for log in logs:
         p = Prepared(spark, sf_dir, log)
+        top = k or PATTERNS[log]
         for method, size in (("cube_global", 0), ("meet_global", 16), ("sample_cube_local", 256), ("meet_local", 256)):
-            for seed in seeds if size else (0,):
-                s, sec = p.run(method, k, size or 16, seed)
-                rows += [(log, method, seed, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)]
-        for name, fn in (("nested_gain", lambda p=p: baselines.nested_gain(p.df, p.spec, Stop(max_patterns=k), 0.1, p.cells)), ("cover", lambda p=p: baselines.cover(p.df, p.spec, Stop(max_patterns=k), 0.6, cells=p.cells))):
-            s, sec, status = guarded(fn)
-            rows += [(log, name, 0, i + 1, s.kl[0] - x, sec) for i, x in enumerate(s.kl)] if s else [(log, f"{name} {status}", 0, 0, None, None)]
-        for split in ("multiway", "binary") if trees else ():
-            points, sec = baselines.tree_grid(p.df, p.spec, split, (0.01, 0.25), (64,), max_depth=3, cells=p.cells)
-            rows += [(log, f"tree_{split}", 0, leaves, gain, sec) for _, _, leaves, gain in points]
-        s = baselines.random_patterns(p.df, p.spec, k, 0, p.cells)
-        rows += [(log, "random", 0, i + 1, s.kl[0] - x, 0.0) for i, x in enumerate(s.kl)]
+            runs = [guarded(lambda s=s: p.run(method, top, size or 16, s)) for s in (seeds if size else seeds[:1])]
+            good = [r[0][0] for r in runs if r[0]]
+            if not good:
+                rows.append((log, method, 0, None, None, runs[0][2]))
+            sec = mean(r[1] for r in runs)
+            for i in range(min((s.size for s in good), default=0)):
+                rows.append((log, method, i + 1, mean(s.kl[0] - s.kl[i] for s in good), sec, "ok"))
+        grids = {
+            "nested_gain": lambda: [baselines.nested_gain(p.df, p.spec, Stop(max_patterns=top), e, p.cells) for e in eps],
+            "cover": lambda: [s for _, s in baselines.cover_grid(p.df, p.spec, Stop(max_patterns=top), covers, p.cells)],
+        }
+        for name, fn in grids.items():
+            found, sec, status = guarded(fn)
+            if not found:
+                rows.append((log, name, 0, None, None, status))
+                continue
+            best = max(found, key=lambda s: s.information_gain)
+            rows += [(log, name, i + 1, best.kl[0] - x, sec, "ok") for i, x in enumerate(best.kl)]
+        for split in ("multiway", "binary"):
+            got, sec, status = guarded(lambda split=split: baselines.tree_grid(p.df, p.spec, split, confidences, min_leaves, cells=p.cells)[0])
+            rows += [(log, f"tree_{split}", leaves, gain, sec, "ok") for leaves, gain in sorted({(n, g) for _, _, n, g in got})] if got else [(log, f"tree_{split}", 0, None, None, status)]
+        s = baselines.random_patterns(p.df, p.spec, top, 0, p.cells, FIT)
+        rows += [(log, "random", i + 1, s.kl[0] - x, 0.0, "ok") for i, x in enumerate(s.kl)]
         p.close()
-    return _frame(spark, rows, "log string, method string, seed int, patterns int, gain double, seconds double")
+    return _frame(spark, rows, "log string, method string, patterns int, gain double, seconds double, status string")
+
 
+def running_times(spark, sf_dir, logs=("order", "line", "star"), k: int | None = None, seeds=SEEDS, **grids) -> DataFrame:
+    """One row a log and method: time to the full number of patterns (or of the whole grid), the patterns and their gain."""
+    d = method_comparison(spark, sf_dir, logs, k, seeds, **grids).filter("method <> 'random'")
+    return d.groupBy("log", "method").agg(F.max("seconds").alias("seconds"), F.max("patterns").alias("patterns"), F.max("gain").alias("gain"), F.max("status").alias("status"))
 
-def plan_race(spark, sf_dir, sizes=(2, 8, 16), k: int = 3, logs=("order",)) -> DataFrame:
+
+def plan_race(spark, sf_dir, sizes=POWERS, k: int | None = None, logs=("order", "line", "star"), seeds=SEEDS, plans=("meet_global/bitmask", "meet_global/pattern", "sample_cube_global/by_mask", "sample_cube_global/loop")) -> DataFrame:
     """Time of the meets against the two join plans and the cube of the table, by sample size."""
     rows = []
     for log in logs:
         p = Prepared(spark, sf_dir, log)
-        _, full = p.run("cube_global", k)
+        top = k or PATTERNS[log]
+        full, full_s, status = guarded(lambda: p.run("cube_global", top, plan="cube"))
+        rows.append((log, 0, "cube_global", full_s, full[0].information_gain if full else None, status))
         for size in sizes:
-            for method, plan in (("meet_global", "bitmask"), ("meet_global", "pattern"), ("sample_cube_global", "by_mask"), ("sample_cube_global", "loop")):
-                s, sec = p.run(method, k, size, 0, plan=plan)
-                rows.append((log, size, f"{method}_{plan}", sec, s.information_gain))
-            rows.append((log, size, "cube_global", full, 0.0))
+            for name in plans:
+                method, plan = name.split("/")
+                got, _, status = guarded(lambda: p.average(method, top, size, seeds, plan=plan))
+                rows.append((log, size, name, got[1] if got else None, got[0] if got else None, status))
         p.close()
-    return _frame(spark, rows, "log string, size int, plan string, seconds double, gain double")
+    return _frame(spark, rows, "log string, size int, plan string, seconds double, gain double, status string")
 
 
-def local_race(spark, sf_dir, sizes=(64, 256), k: int = 3, log: str = "order") -> DataFrame:
+def local_race(spark, sf_dir, sizes=(64, 128, 256, 512, 1000), k: int = 50, log: str = "order", seeds=SEEDS) -> DataFrame:
     """Time and operations of the two local methods."""
     p = Prepared(spark, sf_dir, log)
     rows = []
@@ -144,57 +189,62 @@ def local_race(spark, sf_dir, sizes=(64, 256), k: int = 3, log: str = "order") -
         s = sampling.frame(spark, p.spec, sampling.bottom_k(p.spec.bind(p.df), p.spec, size, 0, 0).collect(), p.df.schema)
         ops = measures.op_counts(cand.cube_patterns(s, p.spec).count(), size, cand.self_meets(s, p.spec).count(), p.cells.count())
         for method in ("meet_local", "sample_cube_local"):
-            r, sec = p.run(method, k, size)
-            rows.append((size, method, sec, r.information_gain, float(ops[method])))
+            gain, sec = p.average(method, k, size, seeds)
+            rows.append((size, method, sec, gain, float(ops[method])))
     p.close()
     return _frame(spark, rows, "size int, method string, seconds double, gain double, operations double")
 
 
-def budget_frontier(spark, sf_dir, sizes=(16, 128), k: int = 4, log: str = "order", seeds=(0,)) -> DataFrame:
-    """Best gain reached by each time: running maximum over all settings, and the method that holds it."""
-    p = Prepared(spark, sf_dir, log)
+def budget_frontier(spark, sf_dir, sizes=POWERS, k: int | None = None, logs=("order", "line", "star"), seeds=SEEDS) -> DataFrame:
+    """Gain of every method, sample size and number of patterns, and the best gain reached by each time (a running maximum)."""
     rows = []
-    for method in ("meet_global", "meet_local", "sample_cube_local"):
-        for size in sizes:
-            for seed in seeds:
-                s, _ = p.run(method, k, size, seed)
-                rows += [(method, size, i + 1, float(t), s.kl[0] - x) for i, (t, x) in enumerate(zip(s.seconds, s.kl))]
-    p.close()
-    d = _frame(spark, rows, "method string, size int, patterns int, seconds double, gain double")
-    return d.withColumn("best", F.max("gain").over(Window.orderBy("seconds", "method", "size").rowsBetween(Window.unboundedPreceding, 0)))
+    for log in logs:
+        p = Prepared(spark, sf_dir, log)
+        top = k or PATTERNS[log]
+        for method in ("meet_global", "meet_local", "sample_cube_local"):
+            for size in sizes:
+                runs = repeat(lambda s: p.run(method, top, size, s)[0], seeds)
+                for i in range(min(s.size for s in runs)):
+                    rows.append((log, method, size, i + 1, mean(s.seconds[i] for s in runs), mean(s.kl[0] - s.kl[i] for s in runs)))
+        p.close()
+    d = _frame(spark, rows, "log string, method string, size int, patterns int, seconds double, gain double")
+    return d.withColumn("best_by_seconds", F.max("gain").over(Window.partitionBy("log").orderBy("seconds", "method", "size", "patterns").rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def scale_rows(spark, sf_dir, percents=(25, 50, 100), k: int = 3, log: str = "star") -> DataFrame:
+def scale_rows(spark, sf_dir, percents=tuple(range(10, 101, 10)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS) -> DataFrame:
     """Time by number of rows, over nested fractions of one log."""
     rows = []
     for pc in percents:
         p = Prepared(spark, sf_dir, log, fraction=pc / 100)
-        n = p.df.count()
-        for method, size in (("meet_global", 16), ("meet_local", 128)):
-            s, sec = p.run(method, k, size)
-            rows.append((pc, n, method, sec, s.information_gain))
+        for method, size in zip(("meet_global", "meet_local"), sizes):
+            gain, sec = p.average(method, k, size, seeds)
+            rows.append((pc, p.rows, method, sec, gain))
         p.close()
     return _frame(spark, rows, "percent int, n long, method string, seconds double, gain double")
 
 
-def scale_dims(spark, sf_dir, dims=(9, 6, 3), k: int = 3, log: str = "star") -> DataFrame:
-    """Time by number of dimensions, dropping the last ones."""
+def scale_dims(spark, sf_dir, dims=tuple(range(9, 1, -1)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS) -> DataFrame:
+    """Time by number of dimensions, dropping the last one after the other, and the size of the cube that is left."""
     rows = []
     for d in dims:
         p = Prepared(spark, sf_dir, log, dims=d)
-        for method, size in (("meet_global", 16), ("meet_local", 128)):
-            s, sec = p.run(method, k, size)
-            rows.append((d, method, sec, s.information_gain))
+        patterns = measures.cube_size(p.cells, p.spec).first()[0]
+        for method, size in zip(("meet_global", "meet_local"), sizes):
+            gain, sec = p.average(method, k, size, seeds)
+            rows.append((d, patterns, method, sec, gain))
         p.close()
-    return _frame(spark, rows, "dims int, method string, seconds double, gain double")
+    return _frame(spark, rows, "dims int, patterns long, method string, seconds double, gain double")
 
 
-def full_cube_round(spark, sf_dir, log: str = "order") -> DataFrame:
-    """One round of the full-cube candidate query: number of candidates and time."""
+def full_cube_round(spark, sf_dir, log: str = "star") -> DataFrame:
+    """One round of the full-cube candidate query: number of candidates, the best gain and time."""
     p = Prepared(spark, sf_dir, log)
-    n, sec = timed(lambda: cand.full_cube(p.cells, p.spec, F.lit(0.5)).count())
+    f = p.cells.agg(F.sum("n1") / F.sum("n")).first()[0]
+    from .functions import gain as gains
+
+    (n, best), sec = timed(lambda: tuple(cand.full_cube(p.cells, p.spec, F.lit(float(f))).select(gains.estimated().alias("gain")).agg(F.count(F.lit(1)), F.max("gain")).first()))
     p.close()
-    return _frame(spark, [(log, n, sec)], "log string, patterns long, seconds double")
+    return _frame(spark, [(log, n, float(best), sec)], "log string, patterns long, gain double, seconds double")
 
 
 def report(df: DataFrame) -> str:

@@ -283,12 +283,86 @@ def _h(n: Column, ones: Column, eps: float) -> Column:
     return F.when(n > 0, -ones * F.log(q) - (n - ones) * F.log(1 - q)).otherwise(F.lit(0.0))
 
 
-def nested_gain(df: DataFrame, spec: SummarySpec, stop: Stop, eps: float = 0.0, cells: DataFrame | None = None) -> Summary:
+class _Nested:
+    """Candidates of a table in arrays, and their relations to the chosen patterns, which only grow."""
+
+    def __init__(self, rows: Rows, spec: SummarySpec) -> None:
+        self.rows = rows
+        self.cube = rows.cube(np.zeros(1))
+        wild, row = self.cube["wild"].to_numpy(), self.cube["row"].to_numpy()
+        self.codes = np.stack([np.where(wild & spec.bit(j), -1, c[row]) for j, c in enumerate(rows.codes)], axis=1)
+        self.n, self.ones = self.cube["n"].to_numpy(float), self.cube["ones"].to_numpy(float)
+        self.allowed = np.ones(len(self.cube), bool)
+        self.inside: list[np.ndarray] = []
+        self.holds: list[np.ndarray] = []
+
+    def add(self, p: Pattern) -> None:
+        own = np.array([-1 if p.is_wild(j) else self.rows.code[j].get(v, -2) for j, v in enumerate(p.values)])
+        same = self.codes == own
+        inside, holds = (same | (own == -1)).all(1), (same | (self.codes == -1)).all(1)
+        apart = ((self.codes >= 0) & (own >= 0) & ~same).any(1)
+        self.allowed &= (inside | holds | apart) & ~(inside & holds)
+        self.inside.append(inside)
+        self.holds.append(holds)
+
+    def best(self, chosen: list, eps: float):
+        below = _outermost(chosen)
+        n, ones = self.n.copy(), self.ones.copy()
+        for k, (p, m, o) in enumerate(chosen):
+            top = self.holds[k].copy()
+            for i, (q, _, _) in enumerate(chosen):
+                if _is_inside(p, q):
+                    top &= ~self.holds[i]
+            n -= top * m
+            ones -= top * o
+        par_n, par_o = np.zeros(len(n)), np.zeros(len(n))
+        for k in sorted(range(len(chosen)), key=lambda k: -chosen[k][0].wild.bit_count()):
+            p, m, o = chosen[k]
+            par_n[self.inside[k]] = m - sum(x for _, x, _ in below(p))
+            par_o[self.inside[k]] = o - sum(x for _, _, x in below(p))
+        h = lambda n, o, e: _h_np(n, o, e)
+        with np.errstate(all="ignore"):
+            gain = np.where(self.allowed & (n > 0), h(par_n, par_o, 0.0) - h(n, ones, eps) - h(par_n - n, par_o - ones, eps), -np.inf)
+        wild, row = self.cube["wild"].to_numpy(), self.cube["row"].to_numpy()
+        found = pick_local(self.cube, lambda r: self.rows.patterns(wild[r : r + 1], row[r : r + 1])[0], [p for p, _, _ in chosen], gain)
+        return None if found is None or not np.isfinite(found[1]) else (found[0], float(self.n[found[2]]), float(self.ones[found[2]]), found[1])
+
+
+def _h_np(n: np.ndarray, ones: np.ndarray, eps: float) -> np.ndarray:
+    f = np.clip(ones / n, 1e-12, 1 - 1e-12)
+    q = np.clip(1 / (1 + np.exp(-np.round(np.log(f / (1 - f)) / eps) * eps)), 1e-12, 1 - 1e-12) if eps > 0 else f
+    return np.where(n > 0, -ones * np.log(q) - (n - ones) * np.log(1 - q), 0.0)
+
+
+def nested_gain(df: DataFrame, spec: SummarySpec, stop: Stop, eps: float = 0.0, cells: DataFrame | None = None, plan: str = "auto") -> Summary:
     """Greedy patterns that nest or are disjoint, by exact gain; beliefs are the rates of the regions.
 
     eps is our reading of an accuracy threshold: rates are compared on a grid of step eps in log odds, and
-    the search ends when the best gain is not over eps.
+    the search ends when the best gain is not over eps.  plan: 'cube' scores a table of candidates each round, 'driver' arrays of them, 'auto'
+    by the checked size.
     """
+    s = Search(df, spec, stop, None, None, cells=cells)
+    rows = s.local_rows({"auto": min(methods.DRIVER_CELLS, methods.DRIVER_CUBE >> len(spec.dims)), "cube": 0, "driver": 1 << 31}[plan])
+    if rows is not None:
+        began, space = time.monotonic(), _Nested(rows, spec)
+        chosen = [(Pattern.root(spec), float(rows.n.sum()), float(rows.n1.sum()))]
+        space.add(chosen[0][0])
+        divergence, gain, seconds = [float(entropy(chosen[0][1], chosen[0][2]))], [0.0], [0.0]
+        while not s._over(len(chosen), divergence[-1], began):
+            best = space.best(chosen, eps)
+            if best is None or best[3] <= max(eps, stop.min_gain, 1e-9):
+                break
+            chosen.append(best[:3])
+            space.add(best[0])
+            gain.append(best[3])
+            below = _outermost(chosen)
+            divergence.append(float(sum(entropy(n - sum(m for _, m, _ in below(p)), o - sum(k for _, _, k in below(p))) for p, n, o in chosen)))
+            seconds.append(time.monotonic() - began)
+        pats = [p for p, _, _ in chosen]
+        out = Summary(spec, pats, [int(n) for _, n, _ in chosen], [int(o) for _, _, o in chosen], [0.0] * len(pats), divergence, gain, "nested_gain", seconds, schema=s.cells.schema)
+        s.close()
+        return out
+    s.close()
     c = cell_plans.build(df, spec).persist() if cells is None else cells
     began = time.monotonic()
     cube = cand.full_cube(c, spec, F.lit(0.0)).select("wild", *spec.dims, "n", "ones").persist()

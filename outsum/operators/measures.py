@@ -4,12 +4,15 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+import pandas as pd
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..functions.pattern import Pattern, matches
 from ..plans import candidates as cand
 from ..plans import scaling
+from ..plans.local import Rows
 from ..spec import SummarySpec
 from .summary import Summary, entropy
 
@@ -97,3 +100,25 @@ def recovery(summary: Summary, planted: list[tuple[dict, float]]) -> dict[str, f
     got = {p: x for p, x in zip(summary.patterns[1:], summary.lam[1:])}
     hit = set(want) & set(got)
     return {"precision": len(hit) / max(len(got), 1), "recall": len(hit) / max(len(want), 1), "lambda_error": max((abs(want[p] - got[p]) for p in hit), default=0.0)}
+
+
+def kl_grouped(df: DataFrame, keys: list[str], v: str = "v", u: str = "u") -> DataFrame:
+    """(keys, kl): kl_rows for each group, by a grouped pandas aggregate; a cross-check of the native form."""
+
+    @F.pandas_udf("double")
+    def loss(outcome: pd.Series, belief: pd.Series) -> float:
+        c = np.clip(belief.to_numpy(float), 1e-12, 1 - 1e-12)
+        return float(np.where(outcome.to_numpy() == 1, -np.log(c), -np.log1p(-c)).sum())
+
+    return df.groupBy(*keys).agg(loss(F.col(v), F.col(u)).alias("kl"))
+
+
+def observed_counts(cells: DataFrame, spec: SummarySpec, rows: list) -> dict[str, int]:
+    """Operations of a round that were counted while they ran, beside those of op_counts: rows met by the sample, groups that left the
+    scan, candidates of the lattice, meets of the sample and rows they were matched with."""
+    seen = Observation("meet_round")
+    met = cand.agreement_counts(cells.observe(seen, F.count(F.lit(1)).alias("rows")), rows, spec, F.lit(0.5)).toPandas()
+    n = int(seen.get["rows"])
+    local = Rows.of_sample(spec, rows)
+    wild, _ = local.meets()
+    return {"rows_scanned": n, "pairs_met": n * len(rows), "groups": len(met), "candidates": len(cand.lattice_sum(met, rows, spec)), "meets": len(wild), "meet_matches": len(wild) * len(local)}

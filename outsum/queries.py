@@ -10,18 +10,20 @@ from pyspark.sql import functions as F
 
 from . import oracles as sql
 from .functions import gain as gains
-from .functions.pattern import Pattern
+from .functions.pattern import Pattern, joined_match, relation
 from .operators import baselines, measures, methods
 from .operators.summary import Summary, drill
 from .plans import candidates as cand
 from .plans import cells as cell_plans
 from .plans import sampling, scaling
+from .sources import io
 from .sources import workloads as w
 from .spec import FitOptions, Sampler, Stop, SummarySpec
 from .streaming import cells as streams
 
 SIZE, SEED = 16, 3
 FIT = FitOptions(tol=1e-12, max_sweeps=400)
+RELATED = [{}, {"weekday": 6}, {"weekday": 5}, {"event_type": "click"}, {"event_type": "click", "day_part": 2}, {"event_type": "click", "weekday": 6}]
 RULES = {"order_planted": [{}, {"priority": "1-URGENT"}, {"status": "F"}, {"order_year": 1997}, {"region": "ASIA"}], "event_planted": [{}, {"weekday": 6}, {"event_type": "click", "day_part": 2}]}
 
 
@@ -293,6 +295,97 @@ def q_sql_gain(spark, sf_dir):
     return d.withColumn("gain", F.round("gain", 6))
 
 
+def q_rank_bands(spark, sf_dir):
+    """Orders of a nation in ten bands of equal numbers by price."""
+    o = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_orderkey", "o_custkey", "o_totalprice")
+    c = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey")
+    d = io.rank_bands(o.join(c, "o_custkey"), "o_totalprice", 10, ["c_nationkey"], ["o_orderkey"])
+    out = d.groupBy("c_nationkey", F.col("o_totalprice_band").cast("int").alias("band")).agg(F.count(F.lit(1)).alias("n"), F.min("o_totalprice").alias("low"), F.max("o_totalprice").alias("high"), F.round(F.max("o_totalprice_rank"), 6).alias("top_rank"))
+    return out
+
+
+def q_as_of(spark, sf_dir):
+    """Each purchase with the latest click of the same user bucket at or before it."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts", "event_type", (F.col("user_id") % 50).cast("int").alias("bucket"))
+    buy, click = e.filter("event_type = 'purchase'").select("event_id", "ts", "bucket"), e.filter("event_type = 'click'").select(F.col("event_id").alias("click_id"), "ts", "bucket")
+    return io.as_of(buy, click, "ts", ["bucket"], "click_id", ["click_id"]).select("event_id", "bucket", F.coalesce("last_click_id", F.lit(-1)).alias("last_click_id"))
+
+
+def q_band_join(spark, sf_dir):
+    """Order prices in bands of a table: a join on a range."""
+    o = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_totalprice", "o_orderstatus")
+    bands = spark.createDataFrame([(i, 50000.0 * i, 50000.0 * (i + 1)) for i in range(12)], "band int, low double, high double")
+    return io.in_bands(o, "o_totalprice", bands, "low", "high").groupBy("band", "o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
+
+
+def q_left_outer(spark, sf_dir):
+    """Documents with their labels where they have any."""
+    d, lab = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "lang", "source"), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    j = d.join(lab, "doc_id", "left").groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.count("quality").alias("labelled"), F.coalesce(F.sum("quality"), F.lit(0)).cast("long").alias("good"))
+    return j
+
+
+def _pattern_rows(spark, spec, name):
+    pats = [Pattern.of(spec, **r) for r in RULES[name]][1:]
+    return pats, spark.createDataFrame([(p.wild, *[None if v is None else v for v in p.values]) for p in pats], "p_wild long, " + ", ".join(f"`p_{d}` {'string' if any(isinstance(r.get(d), str) for r in RULES[name]) else 'int'}" for d in spec.dims))
+
+
+def q_semi_anti(spark, sf_dir, name):
+    """Cells that some pattern matches and cells that none does, by semi and anti joins with the table of patterns."""
+    c, spec = cells_of(spark, sf_dir, name)
+    _, p = _pattern_rows(spark, spec, name)
+    total = lambda how: c.join(F.broadcast(p), joined_match(spec), how).agg(F.lit(how).alias("kind"), F.count(F.lit(1)).alias("cells"), F.sum("n").alias("n"), F.sum("n1").alias("ones"))
+    return total("left_semi").unionByName(total("left_anti"))
+
+
+def q_relations(spark, sf_dir):
+    """How every two patterns of a list lie to each other."""
+    spec = log(spark, sf_dir, "event_planted")[1]
+    pats = [Pattern.of(spec, **r) for r in RELATED]
+    return spark.createDataFrame([(i + 1, j + 1, relation(p, q)) for i, p in enumerate(pats) for j, q in enumerate(pats)], "i int, j int, relation string")
+
+
+def q_grouped_kl(spark, sf_dir, native: bool):
+    """Divergence of the planted patterns' summary by region, by a native sum or a pandas aggregate."""
+    df, spec = log(spark, sf_dir, "order_planted")
+    _, _, s = _fixed(spark, sf_dir, "order_planted")
+    d = s.predict(spec.bind(df))
+    if native:
+        gains.register_sql(spark)
+        d = d.groupBy("region").agg(F.sum(F.call_function("outsum_kl", F.col("v").cast("double"), "u")).alias("kl"))
+    else:
+        d = measures.kl_grouped(d, ["region"])
+    return d.select("region", F.round("kl", 3).alias("kl"))
+
+
+def q_ancestors(spark, sf_dir):
+    """The table function on every mask of three dimensions."""
+    gains.register_udtf(spark)
+    return spark.sql("SELECT w.id AS wild, a.mask FROM range(8) w, LATERAL outsum_ancestors(CAST(w.id AS INT), 3) a")
+
+
+def q_compare(spark, sf_dir):
+    """Patterns that the sampled search and the full one share."""
+    df, spec = log(spark, sf_dir, "event_planted")
+    a, b = methods.meet_global(df, spec, Stop(max_patterns=4), Sampler(SIZE, SEED), FIT), methods.cube_global(df, spec, Stop(max_patterns=4), FIT)
+    got = a.compare(b)
+    return spark.createDataFrame([(got["both"], got["only_this"], got["only_other"], round(got["gain_difference"], 3))], "both int, only_this int, only_other int, gain_difference double")
+
+
+def q_kl_floor(spark, sf_dir, name):
+    """Divergence that no summary gets below, beside that of the root."""
+    c, _ = cells_of(spark, sf_dir, name)
+    return spark.createDataFrame([(round(measures.kl_floor(c), 3), round(measures.root(c).first()["kl"], 3))], "floor double, root double")
+
+
+def q_op_counts(spark, sf_dir):
+    """Operations of a round of each sampled method by the cost model, and those observed."""
+    c, spec, s, rows, _ = _sampled(spark, sf_dir, "event_planted")
+    cube_s, meets = cand.cube_patterns(s, spec).count(), cand.self_meets(s, spec).count()
+    told = {**measures.op_counts(cube_s, SIZE, meets, c.count()), **measures.observed_counts(c, spec, rows)}
+    return spark.createDataFrame([(k, int(v)) for k, v in told.items()], "operation string, times long")
+
+
 # --- baselines, first steps ---
 
 
@@ -431,6 +524,11 @@ def queries() -> dict:
         for fn in ("rates", "fit", "belief", "kl", "info_gain", "marginal_gain", "coverage", "uncovered", "overlap", "explain_row", "reconstruction"):
             q[f"{fn}_{name}"] = partial(globals()[f"q_{fn}"], name=name)
     q |= {"drill_rollup": q_drill, "grouping_sets_max2": q_grouping_sets, "rank_per_mask": q_rank_per_mask, "running_best": q_running_best, "space_containment": q_space_containment, "scale_rows_counts": q_scale_rows, "dims_dropped_counts": q_dims_dropped, "turn_pivot": q_pivot, "sql_gain": q_sql_gain}
+    q |= {
+        "rank_bands": q_rank_bands, "as_of_join": q_as_of, "band_join": q_band_join, "left_outer_join": q_left_outer, "relations": q_relations, "kl_by_region_native": partial(q_grouped_kl, native=True), "kl_by_region_pandas": partial(q_grouped_kl, native=False),
+        "sql_ancestors": q_ancestors, "compare": q_compare, "op_counts": q_op_counts, "kl_floor_event_planted": partial(q_kl_floor, name="event_planted"), "kl_floor_doc": partial(q_kl_floor, name="doc"),
+        "semi_anti_order_planted": partial(q_semi_anti, name="order_planted"), "semi_anti_event_planted": partial(q_semi_anti, name="event_planted"),
+    }
     for name in ("order_planted", "event_planted"):
         q |= {f"cover_r1_{name}": partial(q_cover_r1, name=name), f"nested_r1_{name}": partial(q_nested_r1, name=name), f"tree_root_{name}": partial(q_tree_root, name=name), f"root_only_{name}": partial(q_root_only, name=name)}
         q[f"greedy_cube_global_{name}_k2"] = partial(q_greedy_k2, name=name, method="cube_global")
@@ -512,6 +610,7 @@ def oracle_sql() -> dict[str, str]:
         "cover": sql.cover("event_planted", 5, 0.6), "cover_order": sql.cover(n, 4, 0.7), "nested_gain_k3": sql.nested("event_planted"), "nested_gain_k3_order": sql.nested(n), "random_patterns": sql.random_patterns("event_planted", 5, 16, SEED),
         "greedy_cube_exact_k2": sql.exact("doc"), "exercise_summary_k3": sql.search("exercise", "cube", 3, with_lam=False), "tree_levels_multiway": sql.tree_levels(n, "multiway"), "tree_levels_binary": sql.tree_levels("event_planted", "binary"),
     }
+    o |= sql.relational(RULES, RELATED, *a)
     for name in ("doc", "doc_toxic", "event_purchase", "turn", "page", "vec"):
         o[f"factors_{name}"] = sql.search(name, "sample", 4, *a, with_lam=False, with_gain=False)
     unit = "('0x' || substr(md5(id || ':n'), 1, 8))::BIGINT / 4294967296.0::DOUBLE"

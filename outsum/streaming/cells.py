@@ -7,9 +7,10 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators import methods
 from ..operators.summary import Summary
 from ..plans import sampling
-from ..spec import FitOptions, SummarySpec
+from ..spec import FitOptions, Stop, SummarySpec
 
 #: Fixed schema of the event files.
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
@@ -49,19 +50,33 @@ def stored_cells(spark: SparkSession, store: str, dims: list[str]) -> DataFrame:
     return spark.read.parquet(store).groupBy(*dims).agg(F.sum("n").alias("n"), F.sum("n1").alias("n1"))
 
 
-def windowed_summaries(spec: SummarySpec, patterns_of: Callable[[DataFrame], list], out: list, fit: FitOptions | None = None):
-    """foreachBatch sink: a summary for each closed window of an append-mode cell stream."""
+def windowed_summaries(spec: SummarySpec, out: list, search: Callable[[DataFrame], Summary] | None = None, patterns_of: Callable[[DataFrame], list] | None = None, fit: FitOptions | None = None, k: int = 4):
+    """foreachBatch sink: a summary for each closed window of an append-mode cell stream, as (window start, summary).
+
+    search(cells of the window) makes it; without one the cube of the window's cells is searched for ``k`` patterns, or given patterns
+    (patterns_of) are scored.  Windows of one batch are few; the cells of each stay distributed.
+    """
+
+    def whole(cells: DataFrame) -> Summary:
+        if patterns_of is not None:
+            return Summary.of(cells, spec, patterns_of(cells), fit)
+        return methods.cube_global(cells.withColumn("v", F.lit(None).cast("int")), spec, Stop(max_patterns=k), fit, cells=cells)
 
     def sink(batch: DataFrame, number: int) -> None:
         batch.persist()
         for r in batch.select("w").distinct().orderBy("w.start").collect():
-            cells = batch.filter(F.col("w.start") == r["w"]["start"])
-            out.append((r["w"]["start"], Summary.of(cells, spec, patterns_of(cells), fit)))
+            cells = batch.filter(F.col("w.start") == r["w"]["start"]).select(*spec.dims, "n", F.col("n1").cast("long").alias("n1"))
+            out.append((r["w"]["start"], (search or whole)(cells)))
         batch.unpersist()
 
     return sink
 
 
+def late_rows(query) -> int:
+    """Rows that a running or ended streaming query dropped because their window was closed."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def rescore(rows: DataFrame, summary: Summary, size: str = "1 day") -> DataFrame:
     """Divergence of a fixed summary by window: its rise shows drift."""
     d = summary.predict(rows)

@@ -48,6 +48,13 @@ def test_nested_patterns(spark):
     assert baselines.nested_gain(df, spec, Stop(max_patterns=5), eps=5.0).size <= s.size
 
 
+def test_nested_plans_agree(spark):
+    df, spec = workloads.planted_log(spark, SF, "event")
+    for eps in (0.0, 0.2):
+        a, b = (baselines.nested_gain(df, spec, Stop(max_patterns=6), eps, plan=p) for p in ("driver", "cube"))
+        assert a.patterns == b.patterns and a.gain == pytest.approx(b.gain, abs=1e-6) and a.kl == pytest.approx(b.kl)
+
+
 def test_nested_on_the_worked_log(spark):
     df, spec = workloads.exercise_log(spark)
     s = baselines.nested_gain(df, spec, Stop(max_patterns=2))
