@@ -5,8 +5,9 @@ mx_copy, the number of a document's copy in the mix.  run() writes each stage's
 scratch folder and reads it again, so a lost executor costs one stage at most.
 
 Edge cases: empty inputs give empty outputs with the same columns; null texts have no letter, so the
-first stage rejects them; nulls in other columns and extra columns pass through; of rows that are
-repeated in full, the second stage keeps one.
+first stage rejects them; nulls in other columns and extra columns pass through (of columns named like an operator's own
+outputs, those of the mix, mx_..., give way); of rows that are repeated in full, the second stage keeps one.  Scratch tables of a
+stage are removed once its result is stored.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from outsum.llm import decontaminate, langid, mixing, pii, shinglejoin
-from outsum.llm.common import table, written
+from outsum.llm.common import discard, scratch_scope, table, written
 
 #: Share of its letters that a document's main language must have.
 MIN_LANGUAGE_SCORE = 0.4
@@ -58,5 +59,8 @@ ORACLE_SQL = None
 def run(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        docs = written(stage(spark, docs, sf_dir), name)
+        before = docs
+        with scratch_scope(spark, keep=lambda: {docs._scratch}):
+            docs = written(stage(spark, before, sf_dir), name)
+        discard(before)
     return docs

@@ -59,7 +59,8 @@ def mean(values) -> float:
 class Prepared:
     """A planted log with its rows and cells kept in memory, so that methods are timed on equal terms."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, name: str, dims: int | None = None, fraction: float = 1.0) -> None:
+    def __init__(self, spark: SparkSession, sf_dir: str, name: str, dims: int | None = None, fraction: float = 1.0, fit: FitOptions = FIT) -> None:
+        self.fit = fit
         df, spec = workloads.planted_log(spark, sf_dir, name)
         df = sampling.nested_fraction(df, fraction)
         if dims:
@@ -70,7 +71,7 @@ class Prepared:
         self.cells.count()
 
     def run(self, method: str, k: int, size: int = 16, seed: int = 0, **more) -> tuple[Summary, float]:
-        return timed(lambda: methods.run(method, self.df, self.spec, Stop(max_patterns=k), Sampler(min(size, self.rows), seed), fit=FIT, cells=self.cells, **more))
+        return timed(lambda: methods.run(method, self.df, self.spec, Stop(max_patterns=k), Sampler(min(size, self.rows), seed), fit=self.fit, cells=self.cells, **more))
 
     def average(self, method: str, k: int, size: int, seeds=SEEDS, **more) -> tuple[float, float]:
         """Mean information gain and mean seconds over samples."""
@@ -164,11 +165,11 @@ def running_times(spark, sf_dir, logs=("order", "line", "star"), k: int | None =
     return d.groupBy("log", "method").agg(F.max("seconds").alias("seconds"), F.max("patterns").alias("patterns"), F.max("gain").alias("gain"), F.max("status").alias("status"))
 
 
-def plan_race(spark, sf_dir, sizes=POWERS, k: int | None = None, logs=("order", "line", "star"), seeds=SEEDS, plans=("meet_global/bitmask", "meet_global/pattern", "sample_cube_global/by_mask", "sample_cube_global/loop")) -> DataFrame:
+def plan_race(spark, sf_dir, sizes=POWERS, k: int | None = None, logs=("order", "line", "star"), seeds=SEEDS, plans=("meet_global/bitmask", "meet_global/pattern", "sample_cube_global/by_mask", "sample_cube_global/loop"), fit: FitOptions = FIT) -> DataFrame:
     """Time of the meets against the two join plans and the cube of the table, by sample size."""
     rows = []
     for log in logs:
-        p = Prepared(spark, sf_dir, log)
+        p = Prepared(spark, sf_dir, log, fit=fit)
         top = k or PATTERNS[log]
         full, full_s, status = guarded(lambda: p.run("cube_global", top, plan="cube"))
         rows.append((log, 0, "cube_global", full_s, full[0].information_gain if full else None, status))
@@ -211,11 +212,11 @@ def budget_frontier(spark, sf_dir, sizes=POWERS, k: int | None = None, logs=("or
     return d.withColumn("best_by_seconds", F.max("gain").over(Window.partitionBy("log").orderBy("seconds", "method", "size", "patterns").rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def scale_rows(spark, sf_dir, percents=tuple(range(10, 101, 10)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS) -> DataFrame:
+def scale_rows(spark, sf_dir, percents=tuple(range(10, 101, 10)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS, fit: FitOptions = FIT) -> DataFrame:
     """Time by number of rows, over nested fractions of one log."""
     rows = []
     for pc in percents:
-        p = Prepared(spark, sf_dir, log, fraction=pc / 100)
+        p = Prepared(spark, sf_dir, log, fraction=pc / 100, fit=fit)
         for method, size in zip(("meet_global", "meet_local"), sizes):
             gain, sec = p.average(method, k, size, seeds)
             rows.append((pc, p.rows, method, sec, gain))
@@ -223,11 +224,11 @@ def scale_rows(spark, sf_dir, percents=tuple(range(10, 101, 10)), k: int = 20, l
     return _frame(spark, rows, "percent int, n long, method string, seconds double, gain double")
 
 
-def scale_dims(spark, sf_dir, dims=tuple(range(9, 1, -1)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS) -> DataFrame:
+def scale_dims(spark, sf_dir, dims=tuple(range(9, 1, -1)), k: int = 20, log: str = "star", sizes=(16, 512), seeds=SEEDS, fit: FitOptions = FIT) -> DataFrame:
     """Time by number of dimensions, dropping the last one after the other, and the size of the cube that is left."""
     rows = []
     for d in dims:
-        p = Prepared(spark, sf_dir, log, dims=d)
+        p = Prepared(spark, sf_dir, log, dims=d, fit=fit)
         patterns = measures.cube_size(p.cells, p.spec).first()[0]
         for method, size in zip(("meet_global", "meet_local"), sizes):
             gain, sec = p.average(method, k, size, seeds)

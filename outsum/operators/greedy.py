@@ -34,22 +34,31 @@ def pick_local(local: pd.DataFrame, pattern_of, chosen: list[Pattern], gain: np.
     """pick() for candidates (n, ones, sum_u, wild, ...) that are on the driver: (pattern, gain, row).  pattern_of(row) names one."""
     g = np.round(gains.estimated_np(local["n"], local["ones"], local["sum_u"]) if gain is None else gain, 9)
     n, wild = local["n"].to_numpy(), local["wild"].to_numpy()
-    few = -np.bitwise_count(wild.astype(np.uint64)).astype(np.int64)
-    order = np.lexsort((wild, few, -n, -g))
-    at = 0
-    while at < len(order):
-        end = at + 1
-        key = (g[order[at]], n[order[at]], wild[order[at]])
-        while end < len(order) and (g[order[end]], n[order[end]], wild[order[end]]) == key:
-            end += 1
-        tied = [(gains.value_order(p), p, int(r)) for r in order[at:end] if (p := pattern_of(int(r))) not in chosen]
-        if tied:
-            _, p, r = min(tied, key=lambda x: x[0])
-            return p, float(g[r]), r
-        at = end
+    for top in _falling(g):
+        tied = np.flatnonzero(g == top)
+        few = -np.bitwise_count(wild[tied].astype(np.uint64)).astype(np.int64)
+        tied = tied[np.lexsort((wild[tied], few, -n[tied]))]
+        at = 0
+        while at < len(tied):
+            end = at + 1
+            while end < len(tied) and (n[tied[end]], wild[tied[end]]) == (n[tied[at]], wild[tied[at]]):
+                end += 1
+            found = [(gains.value_order(p), p, int(r)) for r in tied[at:end] if (p := pattern_of(int(r))) not in chosen]
+            if found:
+                _, p, r = min(found, key=lambda x: x[0])
+                return p, float(g[r]), r
+            at = end
     return None
 
 
+def _falling(g: np.ndarray):
+    """The different values from the greatest down; few are asked for, so nothing is sorted."""
+    top = np.inf
+    while len(rest := g[g < top]):
+        top = rest.max()
+        yield top
+
+
 class Search:
     """State of one search over one table."""
 

@@ -22,7 +22,7 @@ MAX_CUBE_ROWS = 200_000_000
 MAX_LATTICE = 1 << 22
 #: Cells up to which a search keeps the table in arrays of the driver (plan 'auto'), as a broadcast join would, and cells times
 #: grouping sets up to which it does so for a cube.
-DRIVER_CELLS, DRIVER_CUBE = 1 << 17, 1 << 24
+DRIVER_CELLS, DRIVER_CUBE = 1 << 17, 1 << 25
 
 
 def root_only(df: DataFrame, spec: SummarySpec) -> Summary:

@@ -280,7 +280,7 @@ def _counted(name: str, space: str, base: str, sample: str) -> str:
     return f"SELECT p.wild, {own}, sum(b.n)::BIGINT AS n, sum(b.n1)::BIGINT AS ones, sum(b.nu) AS nu FROM ({pats}) p JOIN {base} b ON {match(name, 'b', 'p')} GROUP BY p.wild, {own}"
 
 
-def _summary_rows(name: str, k: int, prefix: str = "t", with_gain: bool = True, with_lam: bool = True) -> str:
+def _summary_rows(name: str, k: int, prefix: str = "t", with_gain: bool = True, with_lam: bool = True, digits: int = 3) -> str:
     """Rows of a summary from pick1.. and the fits of its prefixes over the cells."""
     d = dims_of(name)
     full = (1 << len(d)) - 1
@@ -290,10 +290,10 @@ def _summary_rows(name: str, k: int, prefix: str = "t", with_gain: bool = True,
         out.append(f"SELECT r.*, (SELECT kl FROM kl_{prefix}{j + 1}) AS kl, (SELECT sum(n * b{j})::BIGINT FROM g_{prefix}{k}) AS support, (SELECT sum(n1 * b{j})::BIGINT FROM g_{prefix}{k}) AS ones, (SELECT lam[{j + 1}] FROM f_{prefix}{k}) AS lam FROM ({row}) r")
     more = (", round(lam, 4) AS lam" if with_lam else "") + (", round(gain, 4) AS gain" if with_gain else "")
     rows = " UNION ALL ".join(out[1:] + out[:1])
-    return f"SELECT wild, {text_dims(name)}, rank::INT AS rank, support, ones, round(ones / support::DOUBLE, 6) AS rate, round(kl, 3) AS kl{more} FROM ({rows})"
+    return f"SELECT wild, {text_dims(name)}, rank::INT AS rank, support, ones, round(ones / support::DOUBLE, 6) AS rate, round(kl, {digits}) AS kl{more} FROM ({rows})"
 
 
-def search(name: str, space: str, k: int, size: int = 0, seed: int = 0, local: bool = False, with_lam: bool = True, with_gain: bool = True) -> str:
+def search(name: str, space: str, k: int, size: int = 0, seed: int = 0, local: bool = False, with_lam: bool = True, with_gain: bool = True, digits: int = 3) -> str:
     """A greedy search of k patterns.  space: cube, sample, lattice or meets; local: gains and fits over the sample of the round."""
     d = dims_of(name)
     cols, full = ", ".join(d), (1 << len(d)) - 1
@@ -318,7 +318,7 @@ def search(name: str, space: str, k: int, size: int = 0, seed: int = 0, local: b
         picks = [*picks, f"pick{r + 1}"]
     if local:
         ctes += [_fitted(name, f"t{j + 1}", "cells", picks[:j]) for j in range(k)]
-    return f"WITH RECURSIVE {', '.join(ctes)} {_summary_rows(name, k, with_lam=with_lam, with_gain=with_gain)}"
+    return f"WITH RECURSIVE {', '.join(ctes)} {_summary_rows(name, k, with_lam=with_lam, with_gain=with_gain, digits=digits)}"
 
 
 def picked(name: str, select: list[str], with_lam: bool = True, extra: str = "") -> str:
@@ -483,3 +483,63 @@ def relational(rules: dict, related: list[dict], size: int, seed: int) -> dict[s
         SELECT unnest(['sample_cube_global', 'meet_global', 'sample_cube_local', 'meet_local', 'rows_scanned', 'pairs_met', 'groups', 'candidates', 'meets', 'meet_matches']) AS operation,
           unnest([cube_s * n, s * n + cube_s * s, cube_s * s, s * s + meets * s, n, n * s, groups, cube_s, meets, meets * kinds])::BIGINT AS times FROM t"""
     return out
+
+
+def redundancy(name: str, sizes, seed: int) -> str:
+    """Patterns, distinct supports and meets of samples of some sizes."""
+    d = dims_of(name)
+    cols = ", ".join(d)
+    ctes, parts = [f"d AS MATERIALIZED ({rows_sql(name)})"], []
+    meet = ", ".join(f"CASE WHEN a.{x} IS NOT DISTINCT FROM b.{x} THEN b.{x} END AS {x}" for x in d)
+    wild = " + ".join(f"CASE WHEN a.{x} IS NOT DISTINCT FROM b.{x} THEN 0 ELSE {1 << (len(d) - 1 - j)} END" for j, x in enumerate(d))
+    for n in sizes:
+        ctes.append(f"s{n} AS MATERIALIZED (SELECT {cols}, id FROM d ORDER BY md5(id || ':{seed}:0'), id LIMIT {n})")
+        ctes.append(f"k{n} AS MATERIALIZED (SELECT GROUPING({cols}) AS w, {cols}, list_sort(list(id)) AS rows FROM s{n} GROUP BY CUBE ({cols}))")
+        parts.append(f"SELECT {n} AS size, (SELECT count(*) FROM k{n})::BIGINT AS patterns, (SELECT count(DISTINCT rows) FROM k{n})::BIGINT AS supports, (SELECT count(*) FROM (SELECT DISTINCT {wild} AS w, {meet} FROM s{n} a, s{n} b))::BIGINT AS meets")
+    return f"WITH {', '.join(ctes)} {' UNION ALL '.join(parts)}"
+
+
+def full_cube(name: str) -> str:
+    return f"""WITH {with_cells(name)}, r AS (SELECT sum(n1) / sum(n)::DOUBLE AS g FROM cells), c AS ({_cube(name)}), s AS (SELECT {GAIN} AS gain FROM c, r)
+        SELECT '{name.removesuffix('_planted')}' AS log, count(*)::BIGINT AS patterns, round(max(gain), 3) AS gain FROM s"""
+
+
+def _gain_of(name: str, k: int, *space, **more) -> str:
+    """Information gain of a whole search, as a scalar subquery."""
+    return f"(SELECT round(max(kl) - min(kl), 3) FROM ({search(name, *space[:1], k, *space[1:], with_lam=False, with_gain=False, digits=6, **more)}))"
+
+
+def plan_race(logs, sizes, k: int) -> str:
+    """All plans of one size must reach the same gain."""
+    plans = ("meet_global/bitmask", "meet_global/pattern", "sample_cube_global/by_mask", "sample_cube_global/loop")
+    parts = []
+    for log in logs:
+        name = f"{log}_planted"
+        parts.append(f"SELECT '{log}' AS log, 0 AS size, 'cube_global' AS plan, {_gain_of(name, k, 'cube')} AS gain, 'ok' AS status")
+        for n in sizes:
+            parts.append(f"SELECT '{log}', {n}, unnest([{', '.join(repr(p) for p in plans)}]), g, 'ok' FROM (SELECT {_gain_of(name, k, 'sample', n, 0)} AS g)")
+    return " UNION ALL ".join(parts)
+
+
+def scale_rows(log: str, percents, k: int, sizes=(16, 512)) -> str:
+    parts = []
+    for pc in percents:
+        name = f"{log}@{pc}"
+        DIMS[name] = DIMS[log]
+        unit = "('0x' || substr(md5(id || ':n'), 1, 8))::BIGINT / 4294967296.0::DOUBLE"
+        ROWS[name] = f"SELECT * FROM ({rows_sql(log + '_planted')}) WHERE {pc} = 100 OR {unit} < {pc} / 100.0::DOUBLE"
+        n = f"(SELECT count(*) FROM ({ROWS[name]}))::BIGINT"
+        parts += [f"SELECT {pc} AS percent, {n} AS n, 'meet_global' AS method, {_gain_of(name, k, 'lattice', sizes[0], 0)} AS gain", f"SELECT {pc}, {n}, 'meet_local', {_gain_of(name, k, 'meets', sizes[1], 0, local=True)}"]
+    return " UNION ALL ".join(parts)
+
+
+def scale_dims(log: str, dims, k: int, sizes=(16, 512)) -> str:
+    parts = []
+    for d in dims:
+        name = f"{log}#{d}d"
+        DIMS[name] = DIMS[log][:d]
+        cols = ", ".join(DIMS[name])
+        ROWS[name] = f"SELECT id, {cols}, v FROM ({rows_sql(log + '_planted')})"
+        size = f"(SELECT count(*) FROM (SELECT {cols}, GROUPING({cols}) FROM ({ROWS[name]}) GROUP BY CUBE ({cols})))::BIGINT"
+        parts += [f"SELECT {d} AS dims, {size} AS patterns, 'meet_global' AS method, {_gain_of(name, k, 'lattice', sizes[0], 0)} AS gain", f"SELECT {d}, {size}, 'meet_local', {_gain_of(name, k, 'meets', sizes[1], 0, local=True)}"]
+    return " UNION ALL ".join(parts)

@@ -79,14 +79,23 @@ class Rows:
         values = [[self.values[j][c] for c in self.codes[j][row]] for j in range(len(self.codes))]
         return [Pattern(int(w), tuple(None if w & self.spec.bit(j) else values[j][k] for j in range(len(values)))) for k, w in enumerate(wild.tolist())]
 
-    def _names(self, wild: np.ndarray, row: np.ndarray) -> np.ndarray:
-        """A number for each pattern (row under a wildcard mask)."""
-        name = np.zeros(len(wild), np.int64)
+    def _names(self, wild, row: np.ndarray) -> np.ndarray:
+        """A number for each pattern (row under a wildcard mask), by mixed radix where that fits."""
+        name, width = np.zeros(len(row), np.int64), 1
         for j, c in enumerate(self.codes):
-            own = np.where(wild & self.spec.bit(j), 0, c[row] + 1)
-            name = np.unique(name * (len(self.values[j]) + 1) + own, return_inverse=True)[1]
+            size = len(self.values[j]) + 1
+            if width * size >= 1 << 62:
+                name = np.unique(name, return_inverse=True)[1]
+                width = len(name) + 1
+            name = name * size + np.where(wild & self.spec.bit(j), 0, c[row] + 1)
+            width *= size
         return name
 
+    def _groups(self, wild: int) -> tuple[np.ndarray, np.ndarray]:
+        """Group number of every row under a mask, and a row of each group."""
+        _, first, name = np.unique(self._names(wild, np.arange(len(self))), return_index=True, return_inverse=True)
+        return name, first
+
     def cube(self, u: np.ndarray) -> pd.DataFrame:
         """(wild, row, n, ones, sum_u): every pattern of the rows' cube once, named by a row under a mask.
 
@@ -94,9 +103,8 @@ class Rows:
         """
         if not self.groups:
             for wild in range(self.spec.full + 1):
-                name = self._names(np.full(len(self), wild), np.arange(len(self))).astype(np.int32)
-                first = np.unique(name, return_index=True)[1]
-                self.groups.append((name, np.full(len(first), wild), first, np.bincount(name, weights=self.n), np.bincount(name, weights=self.n1)))
+                name, first = self._groups(wild)
+                self.groups.append((name.astype(np.int32), np.full(len(first), wild), first, np.bincount(name, weights=self.n), np.bincount(name, weights=self.n1)))
         nu = self.n * u[self.sig]
         wild, row, n, ones = (np.concatenate(x) for x in list(zip(*self.groups))[1:])
         sum_u = np.concatenate([np.bincount(g[0], weights=nu, minlength=len(g[1])) for g in self.groups])
@@ -115,7 +123,7 @@ class Rows:
             wilds.append(pair & ((1 << (len(self.codes) + 1)) - 1))
             rows.append(pair >> (len(self.codes) + 1))
         wild, row = np.concatenate(wilds), np.concatenate(rows)
-        first = np.sort(np.unique(self._names(wild, row) * (self.spec.full + 1) + wild, return_index=True)[1])
+        first = np.sort(np.unique(self._names(wild, row), return_index=True)[1])
         return wild[first], row[first]
 
     def counted(self, wild: np.ndarray, row: np.ndarray, u: np.ndarray) -> pd.DataFrame:
@@ -123,7 +131,7 @@ class Rows:
         out = np.zeros((3, len(wild)))
         for w in np.unique(wild):
             here = np.flatnonzero(wild == w)
-            name = self._names(np.full(len(self), w), np.arange(len(self)))
+            name, _ = self._groups(int(w))
             for t, x in enumerate((self.n, self.n1, self.n * u[self.sig])):
                 out[t, here] = np.bincount(name, weights=x)[name[row[here]]]
         return pd.DataFrame({"wild": wild, "row": row, "n": out[0].round().astype(np.int64), "ones": out[1].round().astype(np.int64), "sum_u": out[2]})

@@ -480,15 +480,34 @@ def q_random(spark, sf_dir, name):
     return told(baselines.random_patterns(df, spec, 5, SEED, fit=FIT), spark, "rate", "lam", "kl")
 
 
-def q_exercise(spark, sf_dir, k=4):
+def q_exercise(spark, sf_dir, k=4, columns=("rate", "gain")):
     df, spec = w.exercise_log(spark)
-    return told(methods.cube_global(df, spec, Stop(max_patterns=k), FIT), spark, "rate", "gain", "kl")
-
-
-def q_experiment(spark, sf_dir, fn):
+    return told(methods.cube_global(df, spec, Stop(max_patterns=k), FIT), spark, *columns)
+
+
+#: Grids of the registered experiment queries: those of experiments.py are the published ones, which run for hours over all logs.
+GRIDS = {
+    "x1_sample_size": ("sample_size_curve", {"sizes": (128, 512, 2048, 4096), "k": 12}),
+    "x2_gain_source": ("gain_source_ablation", {"sizes": (2, 4, 16, 64, 256), "k": 12}),
+    "x3_redundancy": ("redundancy_curve", {"sizes": tuple(1 << i for i in range(1, 11))}),
+    "x4_methods": ("method_comparison", {"logs": ("order", "event"), "k": 20, "confidences": (0.01, 0.25, 0.59), "min_leaves": (8, 64), "covers": (0.6, 0.8, 0.95), "eps": (0.08, 0.2)}),
+    "x5_times": ("running_times", {"logs": ("order", "line"), "k": 10, "seeds": (0, 1), "confidences": (0.05, 0.59), "min_leaves": (32,), "covers": (0.6, 0.9), "eps": (0.1,)}),
+    "x6_plans": ("plan_race", {"logs": ("event", "order"), "sizes": (4, 16), "k": 3, "seeds": (0,), "fit": FIT}),
+    "x7_local": ("local_race", {"sizes": (64, 256, 1000), "k": 12}),
+    "x8_budget": ("budget_frontier", {"logs": ("order",), "sizes": (4, 16, 64, 256), "k": 12, "seeds": (0, 1, 2)}),
+    "x9_rows": ("scale_rows", {"percents": (10, 40, 70, 100), "k": 4, "seeds": (0,), "fit": FIT}),
+    "x10_dims": ("scale_dims", {"k": 3, "seeds": (0,), "fit": FIT}),
+    "x11_full_cube": ("full_cube_round", {}),
+}
+
+
+def q_experiment(spark, sf_dir, name):
+    """The columns of an experiment that do not depend on the clock."""
     from . import experiments
 
-    return getattr(experiments, fn)(spark, sf_dir)
+    fn, grid = GRIDS[name]
+    out = experiments.without_times(getattr(experiments, fn)(spark, sf_dir, **grid))
+    return out
 
 
 # --- streams ---
@@ -536,9 +555,9 @@ def queries() -> dict:
         q[f"greedy_sample_cube_global_{name}_k2"] = partial(q_greedy_k2, name=name, method="sample_cube_global")
     q |= {
         "greedy_cube_global": partial(q_greedy, name="order_planted", method="cube_global"), "greedy_meet_global": partial(q_greedy, name="star_planted", method="meet_global", k=6),
-        "greedy_meet_global_pattern": partial(q_greedy, name="event_planted", method="meet_global", plan="pattern"), "greedy_meet_global_bitmask": partial(q_greedy, name="event_planted", method="meet_global", k=6, plan="bitmask"), "greedy_sample_cube_global_loop": partial(q_greedy, name="event_planted", method="sample_cube_global", k=3, plan="loop"), "greedy_sample_cube_global": partial(q_greedy, name="order_planted", method="sample_cube_global"),
+        "greedy_meet_global_pattern": partial(q_greedy, name="event_planted", method="meet_global", plan="pattern"), "greedy_meet_global_bitmask": partial(q_greedy, name="event_planted", method="meet_global", plan="bitmask"), "greedy_sample_cube_global_loop": partial(q_greedy, name="event_planted", method="sample_cube_global", k=3, plan="loop"), "greedy_sample_cube_global": partial(q_greedy, name="order_planted", method="sample_cube_global"),
         "greedy_sample_cube_local": partial(q_greedy, name="order_planted", method="sample_cube_local", size=256), "greedy_meet_local": partial(q_greedy, name="order_planted", method="meet_local", size=256),
-        "greedy_cube_exact": q_exact, "exercise_summary": q_exercise, "exercise_summary_k3": partial(q_exercise, k=3), "tree_multiway": partial(q_tree, name="event_planted", split="multiway"), "tree_binary": partial(q_tree, name="event_planted", split="binary"),
+        "greedy_cube_exact": q_exact, "exercise_summary": q_exercise, "exercise_summary_k3": partial(q_exercise, k=3, columns=("rate", "gain", "kl")), "tree_multiway": partial(q_tree, name="event_planted", split="multiway"), "tree_binary": partial(q_tree, name="event_planted", split="binary"),
         "greedy_cube_exact_k2": partial(q_exact, name="doc", k=2), "tree_levels_multiway": partial(q_tree_levels, name="order_planted", split="multiway"), "tree_levels_binary": partial(q_tree_levels, name="event_planted", split="binary"),
         "nested_gain_k3": partial(q_nested_k3, name="event_planted"), "nested_gain_k3_order": partial(q_nested_k3, name="order_planted"), "cover_order": partial(q_cover, name="order_planted", k=4, confidence=0.7), "nested_gain": partial(q_nested, name="event_planted"), "cover": partial(q_cover, name="event_planted"), "random_patterns": partial(q_random, name="event_planted"),
     }
@@ -547,8 +566,8 @@ def queries() -> dict:
         q[f"gain_round1_{name}"] = partial(q_gain_round1, name=name)
     for kind in ("tumbling", "sliding", "session"):
         q[f"stream_cells_{kind}"] = partial(q_stream, kind=kind)
-    for name, fn in (("x1_sample_size", "sample_size_curve"), ("x2_gain_source", "gain_source_ablation"), ("x3_redundancy", "redundancy_curve"), ("x4_methods", "method_comparison"), ("x6_plans", "plan_race"), ("x7_local", "local_race"), ("x8_budget", "budget_frontier"), ("x9_rows", "scale_rows"), ("x10_dims", "scale_dims"), ("x11_full_cube", "full_cube_round")):
-        q[name] = partial(q_experiment, fn=fn)
+    for name in GRIDS:
+        q[name] = partial(q_experiment, name=name)
     return q
 
 
@@ -605,11 +624,14 @@ def oracle_sql() -> dict[str, str]:
     o["space_containment"] = sql.space_containment("event_planted", *a)
     o |= {
         "greedy_cube_global": sql.search(n, "cube", 4), "greedy_meet_global": sql.search("star_planted", "lattice", 6, *a), "greedy_meet_global_pattern": sql.search("event_planted", "sample", 4, *a),
-        "greedy_meet_global_bitmask": sql.search("event_planted", "sample", 6, *a), "greedy_sample_cube_global": sql.search(n, "sample", 4, *a), "greedy_sample_cube_global_loop": sql.search("event_planted", "sample", 3, *a),
+        "greedy_meet_global_bitmask": sql.search("event_planted", "sample", 4, *a), "greedy_sample_cube_global": sql.search(n, "sample", 4, *a), "greedy_sample_cube_global_loop": sql.search("event_planted", "sample", 3, *a),
         "greedy_sample_cube_local": sql.search(n, "sample", 4, 256, SEED, local=True), "greedy_meet_local": sql.search(n, "meets", 4, 256, SEED, local=True),
         "cover": sql.cover("event_planted", 5, 0.6), "cover_order": sql.cover(n, 4, 0.7), "nested_gain_k3": sql.nested("event_planted"), "nested_gain_k3_order": sql.nested(n), "random_patterns": sql.random_patterns("event_planted", 5, 16, SEED),
-        "greedy_cube_exact_k2": sql.exact("doc"), "exercise_summary_k3": sql.search("exercise", "cube", 3, with_lam=False), "tree_levels_multiway": sql.tree_levels(n, "multiway"), "tree_levels_binary": sql.tree_levels("event_planted", "binary"),
+        "greedy_cube_exact_k2": sql.exact("doc"), "exercise_summary_k3": sql.search("exercise", "cube", 3, with_lam=False), "exercise_summary": f"SELECT * EXCLUDE (kl) FROM ({sql.search('exercise', 'cube', 4, with_lam=False)})", "tree_levels_multiway": sql.tree_levels(n, "multiway"), "tree_levels_binary": sql.tree_levels("event_planted", "binary"),
     }
+    grid = {name: g for name, (_, g) in GRIDS.items()}
+    o |= {"x6_plans": sql.plan_race(grid["x6_plans"]["logs"], grid["x6_plans"]["sizes"], grid["x6_plans"]["k"]), "x9_rows": sql.scale_rows("star", grid["x9_rows"]["percents"], grid["x9_rows"]["k"]), "x10_dims": sql.scale_dims("star", range(9, 1, -1), grid["x10_dims"]["k"])}
+    o |= {"x3_redundancy": sql.redundancy("order_planted", GRIDS["x3_redundancy"][1]["sizes"], 0), "x11_full_cube": sql.full_cube("star_planted")}
     o |= sql.relational(RULES, RELATED, *a)
     for name in ("doc", "doc_toxic", "event_purchase", "turn", "page", "vec"):
         o[f"factors_{name}"] = sql.search(name, "sample", 4, *a, with_lam=False, with_gain=False)

@@ -35,12 +35,34 @@ def test_cells_merge_over_batches(spark, tmp_path):
 def test_append_mode_closes_windows(spark):
     out = []
     spec = SummarySpec(("event_type",))
-    sink = streams.windowed_summaries(spec, lambda c: [Pattern.root(spec)], out)
+    sink = streams.windowed_summaries(spec, out, patterns_of=lambda c: [Pattern.root(spec)])
     q = streams.stream_cells(streams.event_stream(spark, SF), ["event_type"]).writeStream.outputMode("append").foreachBatch(sink).trigger(availableNow=True).start()
     q.awaitTermination()
     assert len(out) > 10 and all(s.size == 1 for _, s in out)
 
 
+def test_every_closed_window_is_searched(spark):
+    out = []
+    spec = SummarySpec(("event_type", "user_bucket"))
+    rows = streams.event_stream(spark, SF).withColumn("user_bucket", (F.col("user_id") % 3).cast("int"))
+    q = streams.stream_cells(rows, list(spec.dims), size="7 days").writeStream.outputMode("append").foreachBatch(streams.windowed_summaries(spec, out, k=3)).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert len(out) > 2 and all(s.kl[-1] <= s.kl[0] for _, s in out) and any(s.size == 3 for _, s in out)
+    start, first = out[0]
+    e = spark.read.parquet(f"{SF}/events.parquet").filter(F.col("ts").cast("timestamp").between(start, start + dt.timedelta(days=7, microseconds=-1)))
+    assert first.support[0] == e.count()
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    day = lambda d, h=0: dt.datetime(2024, 1, d, h)
+    for k, stamps in enumerate([[day(1), day(1, 5)], [day(9)], [day(9, 1)], [day(1, 6), day(9, 2)]]):
+        spark.createDataFrame([(t, 1, "x") for t in stamps], "ts timestamp, v int, kind string").coalesce(1).write.parquet(str(tmp_path / "in" / str(k)))
+    rows = spark.readStream.schema("ts timestamp, v int, kind string").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    q = streams.stream_cells(rows, ["kind"]).writeStream.format("memory").queryName("late_cells").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert streams.late_rows(q) == 1
+
+
 def test_rescore_and_reservoir(spark, tmp_path):
     df, spec = workloads.event_log(spark, SF)
     s = Summary.of(cell_plans.build(df, spec), spec, [Pattern.root(spec)])
