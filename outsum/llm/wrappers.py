@@ -455,8 +455,11 @@ def _holds(root: Node, paths: Paths) -> bool:
 # --- on tables ------------------------------------------------------------------------------------
 
 
-def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html", salts: tuple[int, ...] = (4096, 64)) -> DataFrame:
-    """(host, model): the wrapper of every host, as the JSON of its regions.  Partial wrappers of a host merge by fewer and fewer salts."""
+def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html", fan_in: int = 64) -> DataFrame:
+    """(host, model): the wrapper of every host, as the JSON of its regions.
+
+    Partial wrappers of a host merge about ``fan_in`` at a time, in as many levels as the host with most of them needs.
+    """
 
     def fold(batches):
         held: dict[str, list] = {}
@@ -484,7 +487,10 @@ def infer(pages: DataFrame, host_col: str = "host", html_col: str = "html", salt
         return pd.DataFrame({"host": [rows["host"].iloc[0]], "model": [json.dumps(regions(merge(rows)))]})
 
     parts = bounded_batches(pages).select(F.col(host_col).alias("host"), F.col(html_col).alias("html")).mapInArrow(fold, "host string, w string")
-    for n in salts:
+    parts = written(parts, "partial-wrappers")
+    n = parts.groupBy("host").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    while n > fan_in:
+        n = -(-n // fan_in)
         parts = parts.groupBy("host", F.pmod(F.xxhash64("w"), F.lit(n)).alias("salt")).applyInPandas(some, "host string, w string")
     return parts.groupBy("host").applyInPandas(last, "host string, model string")
 

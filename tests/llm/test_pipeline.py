@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline as cp
-from outsum.llm import decontaminate, pii
+from outsum.llm import common, decontaminate, pii
 
 from .test_text_ops import DOCS, EDGE, join_brute, near_copies, words
 
@@ -49,6 +49,16 @@ def test_stages(spark, tmp_path):
     assert all(r["extra"] == "kept" for r in mix)
 
 
+def test_run_leaves_only_its_result(spark):
+    before = set(common._left)
+    out = cp.run(spark, SF)
+    assert out.count() > 100 and set(common._left) - before == {out._scratch}
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    assert out.columns == [*docs.columns, "mx_copy"] and out.join(docs, "doc_id", "left_anti").count() == 0
+    common.discard(out)
+    assert set(common._left) == before
+
+
 def test_empty_table(spark):
     docs, _ = table_of(spark)
     none = docs.filter("doc_id = -1")

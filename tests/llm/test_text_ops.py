@@ -241,6 +241,14 @@ def test_names_do_not_cost_main_text():
     assert wrappers.extract(f'<body><article class="{many} entry"><p>{body}</p></article><div class="{many} sidebar">side</div></body>', None) == body.strip()
 
 
+def test_merging_in_levels_gives_the_same_wrapper(spark):
+    page = '<html><body><div class="top">Shop of {}</div><div class="content"><p>{}</p></div></body></html>'
+    rows = [(i, f"http://h{i % 2}.example/", page.format(i % 2, " ".join(words(30, i)))) for i in range(40)]
+    d = spark.createDataFrame(rows, "page_id long, host string, html string").repartition(8)
+    one, two = ({r["host"]: r["model"] for r in wrappers.infer(d, fan_in=n).collect()} for n in (64, 2))
+    assert one == two and len(one) == 2
+
+
 def letters_of(w):
     return w[wrappers.CHARS] + sum(letters_of(k) for k in w[wrappers.KIDS])
 
