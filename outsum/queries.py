@@ -487,14 +487,14 @@ def q_exercise(spark, sf_dir, k=4, columns=("rate", "gain")):
 
 #: Grids of the registered experiment queries: those of experiments.py are the published ones, which run for hours over all logs.
 GRIDS = {
-    "x1_sample_size": ("sample_size_curve", {"sizes": (128, 512, 2048, 4096), "k": 12}),
-    "x2_gain_source": ("gain_source_ablation", {"sizes": (2, 4, 16, 64, 256), "k": 12}),
+    "x1_sample_size": ("sample_size_curve", {"sizes": (128, 1024, 4096), "k": 8}),
+    "x2_gain_source": ("gain_source_ablation", {"sizes": (2, 16, 128), "k": 8}),
     "x3_redundancy": ("redundancy_curve", {"sizes": tuple(1 << i for i in range(1, 11))}),
-    "x4_methods": ("method_comparison", {"logs": ("order", "event"), "k": 20, "confidences": (0.01, 0.25, 0.59), "min_leaves": (8, 64), "covers": (0.6, 0.8, 0.95), "eps": (0.08, 0.2)}),
-    "x5_times": ("running_times", {"logs": ("order", "line"), "k": 10, "seeds": (0, 1), "confidences": (0.05, 0.59), "min_leaves": (32,), "covers": (0.6, 0.9), "eps": (0.1,)}),
+    "x4_methods": ("method_comparison", {"logs": ("order",), "k": 12, "confidences": (0.01, 0.25, 0.59), "min_leaves": (8, 64), "covers": (0.6, 0.95), "eps": (0.1,)}),
+    "x5_times": ("running_times", {"logs": ("event", "order"), "k": 8, "seeds": (0, 1), "confidences": (0.05, 0.59), "min_leaves": (32,), "covers": (0.6,), "eps": (0.1,)}),
     "x6_plans": ("plan_race", {"logs": ("event", "order"), "sizes": (4, 16), "k": 3, "seeds": (0,), "fit": FIT}),
-    "x7_local": ("local_race", {"sizes": (64, 256, 1000), "k": 12}),
-    "x8_budget": ("budget_frontier", {"logs": ("order",), "sizes": (4, 16, 64, 256), "k": 12, "seeds": (0, 1, 2)}),
+    "x7_local": ("local_race", {"sizes": (64, 256), "k": 8, "seeds": (0, 1, 2)}),
+    "x8_budget": ("budget_frontier", {"logs": ("order",), "sizes": (4, 16, 256), "k": 8, "seeds": (0, 1)}),
     "x9_rows": ("scale_rows", {"percents": (10, 40, 70, 100), "k": 4, "seeds": (0,), "fit": FIT}),
     "x10_dims": ("scale_dims", {"k": 3, "seeds": (0,), "fit": FIT}),
     "x11_full_cube": ("full_cube_round", {}),
