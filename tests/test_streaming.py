@@ -2,6 +2,7 @@ import datetime as dt
 
 from pyspark.sql import functions as F
 
+from outsum import queries
 from outsum.functions import sqlapi
 from outsum.functions.pattern import Pattern
 from outsum.operators.summary import Summary
@@ -21,6 +22,17 @@ def test_tumbling_equals_batch(spark):
     assert got.exceptAll(want).count() == 0 == want.exceptAll(got).count()
 
 
+def test_stream_queries_write_in_tasks(spark):
+    """The result is a table of files, equal to that of a sink on the driver."""
+    for kind in ("session", "sliding"):
+        got = queries.queries()[f"stream_cells_{kind}"](spark, SF)
+        assert got.inputFiles()
+        keys = ["user_id"] if kind == "session" else []
+        d = streams.run_to_memory(streams.stream_cells(streams.event_stream(spark, SF), ["event_type"], kind), f"t_{kind}")
+        want = d.select(F.col("w.start").cast("timestamp_ntz").alias("w_start"), F.col("w.end").cast("timestamp_ntz").alias("w_end"), "event_type", *keys, "n", "n1")
+        assert got.count() > 0 and got.exceptAll(want).count() == 0 == want.exceptAll(got).count()
+
+
 def test_cells_merge_over_batches(spark, tmp_path):
     store = str(tmp_path / "cells")
     e = streams.event_stream(spark, SF)
