@@ -235,29 +235,58 @@ def _softmax(lex: Lexicon, weights: np.ndarray, node: np.ndarray, rows: np.ndarr
     return z
 
 
+def _put(table: np.ndarray, at: np.ndarray, rows: np.ndarray) -> None:
+    """table[at] = rows, each row as one item, which numpy copies several times faster than its numbers."""
+    whole = f"V{rows.itemsize * rows.shape[1]}"
+    table.view(whole)[at, 0] = rows.view(whole)[:, 0]
+
+
+#: Members of a run that _run_sums adds one after the other; the sums of longer runs are taken by runs.
+SHORT = 6
+
+
+def _run_sums(g: np.ndarray, owner: np.ndarray, head: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Sums of the rows of g that ``owner`` names, by runs that start at ``head`` and have ``n`` members."""
+    sums = g.take(owner.take(head), axis=0)
+    long = n > SHORT
+    some = np.flatnonzero((n > 1) & ~long)
+    for k in range(1, SHORT):
+        some = some[n[some] > k]
+        if not len(some):
+            break
+        sums[some] += g.take(owner.take(head[some] + k), axis=0)
+    some = np.flatnonzero(long)
+    if len(some):
+        start = np.cumsum(n[some]) - n[some]
+        member = np.arange(start[-1] + n[some[-1]]) + np.repeat(head[some] - start, n[some])
+        sums[some] = np.add.reduceat(g.take(owner.take(member), axis=0), start, axis=0)
+    return sums
+
+
 def _step(lex: Lexicon, weights, squares, seen, node, place, rows) -> None:
     """One mini-batch of gradient ascent with per-weight rates, in place."""
     if not len(node):
         return
-    g = -_softmax(lex, weights, node, rows)
-    g[np.arange(len(g)), place] += 1
+    g = _softmax(lex, weights, node, rows)
+    np.negative(g, out=g)
+    g.reshape(-1)[np.arange(0, g.size, WAYS) + place] += 1
     flat = rows.ravel()
     order = np.argsort(flat.astype(np.uint16), kind="stable")  # two passes of 16 bits sort by radix
     order = order[np.argsort((flat >> 16).astype(np.int16).take(order), kind="stable")]
     keys = flat.take(order)
     head = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
-    runs = np.cumsum(g.take(order % len(node), axis=0), axis=0, dtype=np.float64)[np.append(head[1:], len(keys)) - 1]
-    runs[1:] -= runs[:-1].copy()
-    n, at = np.diff(np.append(head, len(keys))), keys[head]
-    sums = (runs / np.sqrt(n)[:, None]).astype(np.float32)
+    n, at = np.diff(np.append(head, len(keys))), keys.take(head).astype(np.int64)
+    owner = order if len(rows) == 1 else np.tile(np.arange(len(node)), len(rows)).take(order)
+    sums = _run_sums(g, owner, head, n)
+    sums *= (1 / np.sqrt(n)).astype(np.float32)[:, None]
     norm = squares.take(at, axis=0)
     norm += sums * sums
-    squares[at] = norm
+    _put(squares, at, norm)
     norm += 1
     sums *= RATE
     sums /= np.sqrt(norm, out=norm)
     sums += weights.take(at, axis=0)
-    weights[at] = sums
+    _put(weights, at, sums)
     seen[at] += n
 
 

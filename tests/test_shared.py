@@ -79,3 +79,19 @@ def test_splits_of_a_level_are_those_of_its_nodes():
             average = sum(x[0] for x in options) / max(len(options), 1)
             best = max((x for x in options if x[0] >= average - 1e-9), key=lambda x: (round(x[0] / max(x[1], 1e-9), 12), *x[2:4]), default=None)
             assert got.get(k) == (None if best is None else (spec.dims[-best[2]], best[4]))
+
+
+def test_run_sums_and_rows_put_are_those_of_plain_loops():
+    from outsum.llm import maxent
+
+    rng = np.random.default_rng(2)
+    g = rng.standard_normal((500, maxent.WAYS)).astype(np.float32)
+    n = np.array([1, 1, 2, maxent.SHORT, maxent.SHORT + 1, 3, 200, 1, 40])
+    head, owner = np.cumsum(n) - n, rng.integers(0, 500, n.sum())
+    want = np.stack([g[owner[a : a + k]].astype(float).sum(0) for a, k in zip(head, n)])
+    got = maxent._run_sums(g, owner, head, n)
+    assert got.dtype == np.float32 and np.allclose(got, want, atol=1e-4)
+    table = np.zeros((50, maxent.WAYS), np.float32)
+    at = np.array([3, 7, 49, 0, 11, 12, 13, 20, 21])
+    maxent._put(table, at, got)
+    assert (table[at] == got).all() and np.count_nonzero(table.any(1)) == len(at)
