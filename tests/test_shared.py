@@ -141,3 +141,20 @@ def test_run_sums_and_rows_put_are_those_of_plain_loops():
     at = np.array([3, 7, 49, 0, 11, 12, 13, 20, 21])
     maxent._put(table, at, got)
     assert (table[at] == got).all() and np.count_nonzero(table.any(1)) == len(at)
+
+
+def test_groups_by_a_table_are_those_by_a_sort(monkeypatch):
+    rng = np.random.default_rng(9)
+    spec = SummarySpec(("a", "b", "c"))
+    for n in (0, 1, 700):
+        columns = {d: [[None, "x", "y", "z", "w"][i] for i in rng.integers(0, 5, n)] for d in spec.dims}
+        rows = local.Rows(spec, columns, np.ones(n), np.zeros(n))
+        for wild in range(8):
+            monkeypatch.setattr(local, "DENSE", 1 << 20)
+            with monkeypatch.context() as m:
+                m.setattr(np, "unique", None)  # no sort, but for an empty table
+                got = rows._groups(wild) if n else ([], [])
+            monkeypatch.setattr(local, "DENSE", 0)
+            _, first, name = np.unique(rows._names(wild, np.arange(n)), return_index=True, return_inverse=True)
+            for found in (got, rows._groups(wild)):
+                assert list(found[0]) == list(name) and list(found[1]) == list(first)
