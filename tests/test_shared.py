@@ -7,11 +7,12 @@ from hashlib import md5
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import functions as F
 
 from outsum import experiments
 from outsum.operators import baselines, methods
 from outsum.operators.summary import entropy
-from outsum.plans import digest, local, sampling
+from outsum.plans import candidates, cells, digest, local, sampling
 from outsum.sources import workloads
 from outsum.spec import Sampler, Stop, SummarySpec
 
@@ -158,3 +159,17 @@ def test_groups_by_a_table_are_those_by_a_sort(monkeypatch):
             _, first, name = np.unique(rows._names(wild, np.arange(n)), return_index=True, return_inverse=True)
             for found in (got, rows._groups(wild)):
                 assert list(found[0]) == list(name) and list(found[1]) == list(first)
+
+
+def test_a_cube_by_numbers_is_that_by_values(spark):
+    rows = [(str(i), ["x", None, "", "ü"][i % 4], i % 3 if i % 5 else None, i % 7 == 0 if i % 2 else None, None, i % 2) for i in range(400)]
+    for some in (rows, rows[:1], []):
+        spec = SummarySpec(("a", "b", "c", "d"))
+        made = cells.build(spark.createDataFrame(some, "id string, a string, b int, c boolean, d long, v int"), spec)
+        u = F.when(F.col("b") == 1, F.lit(0.25)).otherwise(F.lit(0.5))
+        plain, coded = candidates.full_cube(made, spec, u), candidates.full_cube(made, spec, u, values=candidates.values_of(made, spec))
+        assert plain.dtypes == coded.dtypes
+        key = lambda d: sorted(map(repr, map(tuple, d.collect())))
+        assert some == [] or key(plain) == key(coded)
+    assert candidates.values_of(made.withColumn("a", F.lit(1.5)), spec) is None
+    assert key(coded) in ([], key(plain))
