@@ -173,3 +173,14 @@ def test_a_cube_by_numbers_is_that_by_values(spark):
         assert some == [] or key(plain) == key(coded)
     assert candidates.values_of(made.withColumn("a", F.lit(1.5)), spec) is None
     assert key(coded) in ([], key(plain))
+
+
+def test_plans_over_the_cells_of_a_prepared_log_are_scans(spark, monkeypatch):
+    monkeypatch.setattr(methods, "DRIVER_CELLS", 100)
+    p = experiments.Prepared(spark, SF, "order", pool=(16, 2))
+    plan = p.cells._jdf.queryExecution().executedPlan().toString()
+    assert "parquet" in plan and "Join" not in plan and "InMemoryRelation" not in plan
+    counted = []
+    monkeypatch.setattr(type(p.cells), "count", lambda self: counted.append(self))
+    assert local.of_cells(p.cells, p.spec, 100) is None and not counted
+    p.close()
